@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from . import decontamination, line_dedup, resharding
+from . import decontamination, line_dedup, resharding, sentencepiece_codec, simhash
 
 QUERIES = {
+    "op1_sentencepiece": sentencepiece_codec.op1_sentencepiece,
+    "op6_simhash": simhash.op6_simhash,
     "op3_decontamination": decontamination.op3_decontamination,
     "op7_line_dedup": line_dedup.op7_line_dedup,
     "op10_resharding": resharding.op10_resharding,
