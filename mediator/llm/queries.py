@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import decontamination, line_dedup, resharding, sentencepiece_codec, simhash
+from . import decontamination, line_dedup, resharding, sentencepiece_codec, simhash, substring_dedup
 
 QUERIES = {
     "op1_sentencepiece": sentencepiece_codec.op1_sentencepiece,
     "op6_simhash": simhash.op6_simhash,
     "op3_decontamination": decontamination.op3_decontamination,
+    "op9_substring_dedup": substring_dedup.op9_substring_dedup,
     "op7_line_dedup": line_dedup.op7_line_dedup,
     "op10_resharding": resharding.op10_resharding,
 }
-SQL = decontamination.SQL | line_dedup.SQL
+SQL = decontamination.SQL | line_dedup.SQL | substring_dedup.SQL
