@@ -114,7 +114,7 @@ _KEPT: dict[int, np.ndarray] = {}
 
 def _powers(base: int, n: int) -> np.ndarray:
     if base not in _KEPT or len(_KEPT[base]) < n:
-        _KEPT[base] = powers(base, max(n, 1 << 21))
+        _KEPT[base] = powers(base, max(n, 1 << 18))
     return _KEPT[base]
 
 

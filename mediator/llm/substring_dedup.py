@@ -49,12 +49,17 @@ def _in_docs(first: np.ndarray, n: int, total: int) -> np.ndarray:
     return ok[: max(0, total - n + 1)]
 
 
+def _chunk_key(keys: np.ndarray) -> int:
+    """Of the documents in a chunk; a task that runs again gives the same."""
+    return int.from_bytes(hashlib.blake2b(keys.tobytes(), digest_size=8).digest(), "little", signed=True)
+
+
 def _block_probe(n: int, block: int, buckets: int):
-    """For each chunk and bucket: the documents, and the hashes and places of reference blocks, then of all other rolling windows."""
+    """For each chunk and bucket the hashes and places of reference blocks, then of all other rolling windows; for each chunk a row with its documents."""
 
     def run(batches):
-        for batch in chunks(batches, 1, 4_000_000):
-            keys = batch.column(0).to_numpy(zero_copy_only=False)
+        for batch in chunks(batches, 1, CHUNK):
+            keys = batch.column(0).to_numpy(zero_copy_only=False).astype("<i8")
             words = Words(as_bytes(batch.column(1)), NOT_SPACE)
             total = len(words.start)
             if total < n:
@@ -70,39 +75,40 @@ def _block_probe(n: int, block: int, buckets: int):
             h = rolled[at]
             reference = (at - words.first[of]) % block == 0
             order, starts = _packed((h >> np.uint64(32)).astype(np.int64) % buckets * 2 + ~reference, 2 * buckets)
-            low = h.astype(np.uint32)
-            docs = keys.astype("<i8").tobytes()
-            first = words.first.astype("<u4").tobytes()
-            rows = [(b, starts[2 * b], starts[2 * b + 1], starts[2 * b + 2]) for b in range(buckets)]
-            rows = [r for r in rows if r[3] > r[1]]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([b for b, *_ in rows], pa.int32()), pa.array([docs] * len(rows), pa.binary()), pa.array([first] * len(rows), pa.binary()), pa.array([int(m - a) for _, a, m, _ in rows], pa.int32()),
-                 pa.array([low[order[a:z]].tobytes() for _, a, _, z in rows], pa.binary()), pa.array([_gaps(at[order[a:m]]) + _gaps(at[order[m:z]]) for _, a, m, z in rows], pa.binary())],
-                names=["bucket", "docs", "first", "n_reference", "hashes", "places"],
-            )
+            low = h.astype("<u4")
+            some = [(b, int(starts[2 * b]), int(starts[2 * b + 1]), int(starts[2 * b + 2])) for b in range(buckets) if starts[2 * b + 2] > starts[2 * b]]
+            yield _rows(_chunk_key(keys), keys, keys[:0], words.first, [(b, m - x, low[order[x:z]].tobytes(), b"", _gaps(at[order[x:m]]) + _gaps(at[order[m:z]])) for b, x, m, z in some], buckets, False)
 
     return run
 
 
-PROBES = "bucket int, docs binary, first binary, n_reference int, hashes binary, places binary"
+#: Bytes of text in a chunk. Rows of a chunk: bucket >= 0 has hashes; the one of a negative bucket lists the documents.
+CHUNK = 1_500_000
+PROBES = "bucket int, chunk long, docs binary, ids binary, first binary, n_reference int, hashes binary, more binary, places binary"
+
+
+def _rows(chunk: int, docs, ids, first, some: list[tuple], buckets: int, in_all: bool) -> pa.RecordBatch:
+    size = len(some)
+    lists = [x.tobytes() for x in (docs.astype("<i8"), ids.astype("<i8"), first.astype("<u4"))]
+    columns = [
+        pa.array([x[0] for x in some] + [-1 - chunk % buckets], pa.int32()), pa.array([chunk] * (size + 1), pa.int64()), *(pa.array([x if in_all else b""] * size + [x], pa.binary()) for x in lists), pa.array([x[1] for x in some] + [0], pa.int32()), pa.array([x[2] for x in some] + [b""], pa.binary()), pa.array([x[3] for x in some] + [b""], pa.binary()), pa.array([x[4] for x in some] + [b""], pa.binary()),
+    ]
+    return pa.RecordBatch.from_arrays(columns, names=[c.split()[0] for c in PROBES.split(", ")])
 
 
 def _gaps(places: np.ndarray) -> bytes:
-    """Ascending places as 16-bit steps; a step of 65,535 or more is written as 65,535s and the rest."""
+    """Ascending places as 8-bit steps; a step of 255 or more is written as 255s and the rest."""
     steps = np.diff(places, prepend=0)
-    long = steps // 65535
-    if long.any():
-        out = np.full(int(len(steps) + long.sum()), 65535, dtype="<u2")
-        out[np.cumsum(long + 1) - 1] = steps % 65535
-        return out.tobytes()
-    return steps.astype("<u2").tobytes()
-
-
-def _places(data: bytes, n_reference: int, n: int) -> np.ndarray:
-    steps = np.frombuffer(data, dtype="<u2").astype(np.int64)
-    last = np.flatnonzero(steps != 65535)
-    ends = np.cumsum(steps)[last]
-    if n_reference < n and n_reference:
+    long = steps // 255
+    out = np.full(int(len(steps) + long.sum()), 255, dtype=np.uint8)
+    out[np.cumsum(long + 1) - 1] = steps % 255
+    return out.tobytes()
+
+
+def _places(data: bytes, n_reference: int) -> np.ndarray:
+    steps = np.frombuffer(data, dtype=np.uint8).astype(np.int64)
+    ends = np.cumsum(steps)[steps != 255]
+    if 0 < n_reference < len(ends):
         ends[n_reference:] -= ends[n_reference - 1]
     return ends
 
@@ -121,9 +127,12 @@ def _by_bucket(batches, work):
 
 
 def _hits(batches):
-    """Per document the places of rolling windows that some other occurrence of a reference block, or of them, has hit."""
+    """Per chunk the places of rolling windows that some other occurrence of a reference block, or of them, has hit."""
 
     def work(rows):
+        if rows[0]["bucket"] < 0:
+            yield from map(_listed, rows)
+            return
         hashes = [np.frombuffer(r["hashes"], dtype="<u4") for r in rows]
         index = np.unique(np.concatenate([h[: r["n_reference"]] for h, r in zip(hashes, rows, strict=True)]))
         if not len(index):
@@ -133,27 +142,47 @@ def _hits(batches):
         for h in hashes:
             near = np.minimum(np.searchsorted(index, h), len(index) - 1)
             near[index[near] != h] = -1
-            found.append(near)
+            found.append(near.astype(np.int32))
             counts += np.bincount(near[near >= 0], minlength=len(index))
         for r, near in zip(rows, found, strict=True):
             repeated = (near >= 0) & (counts[near] >= 2)
             if repeated.any():
-                yield from _per_document(r, _places(r["places"], r["n_reference"], len(near))[repeated])
+                yield _found(r["chunk"], _places(r["places"], r["n_reference"])[repeated])
 
     yield from _by_bucket(batches, work)
 
 
-def _per_document(row: dict, places: np.ndarray):
-    first = np.frombuffer(row["first"], dtype="<u4").astype(np.int64)
-    docs = np.frombuffer(row["docs"], dtype="<i8")
-    places = np.sort(places)
-    of = np.searchsorted(first, places, side="right") - 1
-    cut = np.concatenate([[0], np.flatnonzero(np.diff(of)) + 1, [len(of)]])
-    ids = of[cut[:-1]]
-    yield pa.RecordBatch.from_arrays([pa.array(docs[ids], pa.int64()), pa.array([(places[a:b] - first[d]).astype("<u4").tobytes() for a, b, d in zip(cut[:-1].tolist(), cut[1:].tolist(), ids.tolist(), strict=True)], pa.binary())], names=["hit_row", "hit_at"])
+MARKS = "chunk long, docs binary, first binary, places binary"
+
+
+def _listed(row: dict) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([row["chunk"]], pa.int64()), pa.array([row["docs"]], pa.binary()), pa.array([row["first"]], pa.binary()), pa.array([None], pa.binary())], names=["chunk", "docs", "first", "places"])
+
+
+def _found(chunk: int, places: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array([chunk], pa.int64()), pa.array([None], pa.binary()), pa.array([None], pa.binary()), pa.array([_gaps(np.sort(places))], pa.binary())], names=["chunk", "docs", "first", "places"])
 
 
-HITS = "hit_row long, hit_at binary"
+def _to_documents(batches):
+    """The marked places of a chunk, document by document."""
+    for batch in batches:
+        for row in batch.to_pylist():
+            if not row["places"]:
+                continue
+            first = np.frombuffer(row["first"], dtype="<u4").astype(np.int64)
+            docs = np.frombuffer(row["docs"], dtype="<i8")
+            places = np.sort(np.concatenate([_places(p, 0) for p in row["places"]]))
+            of = np.searchsorted(first, places, side="right") - 1
+            cut = np.concatenate([[0], np.flatnonzero(np.diff(of)) + 1, [len(of)]])
+            ids = of[cut[:-1]]
+            yield pa.RecordBatch.from_arrays([pa.array(docs[ids], pa.int64()), pa.array([(places[a:b] - first[d]).astype("<u4").tobytes() for a, b, d in zip(cut[:-1].tolist(), cut[1:].tolist(), ids.tolist(), strict=True)], pa.binary())], names=["hit_row", "hit_at"])
+
+
+def _by_document(marks: DataFrame) -> DataFrame:
+    """(hit_row, hit_at): a chunk's rows are few and bounded by its size; rows with one key have the same text and marks."""
+    by_chunk = marks.groupBy("chunk").agg(F.first("docs", True).alias("docs"), F.first("first", True).alias("first"), F.collect_list("places").alias("places"))
+    found = by_chunk.mapInArrow(_to_documents, "hit_row long, hit_at binary")
+    return found.groupBy("hit_row").agg(F.collect_set("hit_at").alias("hit_at"))
 
 
 def _flags(parts: list[bytes] | None, size: int) -> np.ndarray:
@@ -171,11 +200,11 @@ def _near(flags: np.ndarray, width: int) -> np.ndarray:
 
 
 def _candidates(n: int, block: int, buckets: int):
-    """For each chunk and bucket: the documents, and the 96-bit hashes and places of whole windows around hits."""
+    """For each chunk and bucket the 96-bit hashes and places of whole windows around hits; the documents with such windows in each row and in one of their own."""
 
     def run(batches):
-        for batch in chunks(batches, 2, 4_000_000):
-            rows_, ids = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
+        for batch in chunks(batches, 2, CHUNK):
+            keys, ids = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
             words = Words(as_bytes(batch.column(2)), NOT_SPACE)
             hits = batch.column(3).to_pylist()
             size = np.diff(words.first)
@@ -190,43 +219,42 @@ def _candidates(n: int, block: int, buckets: int):
             at = np.flatnonzero(near)
             if not len(at):
                 continue
-            a, b = rolling(words.hashes(3), n, 4)[at], rolling(words.hashes(5), n, 6)[at].astype(np.uint32)
+            a, b = rolling(words.hashes(1), n, 2)[at], rolling(words.hashes(3), n, 2)[at].astype("<u4")
             order, starts = _packed((mixed(a) >> np.uint64(20)).astype(np.int64) % buckets, buckets)
-            docs, own, first = rows_.astype("<i8").tobytes(), ids.astype("<i8").tobytes(), words.first.astype("<u4").tobytes()
-            some = [(k, starts[k], starts[k + 1]) for k in range(buckets) if starts[k + 1] > starts[k]]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([k for k, *_ in some], pa.int32()), pa.array([docs] * len(some), pa.binary()), pa.array([own] * len(some), pa.binary()), pa.array([first] * len(some), pa.binary()),
-                 pa.array([a[order[x:y]].tobytes() for _, x, y in some], pa.binary()), pa.array([b[order[x:y]].tobytes() for _, x, y in some], pa.binary()), pa.array([_gaps(at[order[x:y]]) for _, x, y in some], pa.binary())],
-                names=["bucket", "docs", "ids", "first", "hashes", "more", "places"],
-            )
+            some = [(k, int(starts[k]), int(starts[k + 1])) for k in range(buckets) if starts[k + 1] > starts[k]]
+            own = np.unique(np.searchsorted(words.first, at, side="right") - 1)
+            yield _rows(_chunk_key(keys), keys[own], ids[own], words.first[own], [(k, 0, a[order[x:y]].tobytes(), b[order[x:y]].tobytes(), _gaps(at[order[x:y]])) for k, x, y in some], buckets, True)
 
     return run
 
 
-CANDIDATES = "bucket int, docs binary, ids binary, first binary, hashes binary, more binary, places binary"
-
-
 def _repeats(batches):
-    """Per document the starts of windows that also start earlier."""
+    """Per chunk the starts of windows that also start earlier. A window's order is (id, document, start)."""
 
     def work(rows):
+        if rows[0]["bucket"] < 0:
+            yield from map(_listed, rows)
+            return
         a = np.concatenate([np.frombuffer(r["hashes"], dtype="<u8") for r in rows])
-        b = np.concatenate([np.frombuffer(r["more"], dtype="<u4") for r in rows])
-        places = [_places(r["places"], 0, 0) for r in rows]
-        ids, docs, starts = [], [], []
-        for r, p in zip(rows, places, strict=True):
-            first = np.frombuffer(r["first"], dtype="<u4").astype(np.int64)
-            of = np.searchsorted(first, p, side="right") - 1
-            ids.append(np.frombuffer(r["ids"], dtype="<i8")[of])
-            docs.append(np.frombuffer(r["docs"], dtype="<i8")[of])
-            starts.append(p - first[of])
-        ids, docs, starts = map(np.concatenate, (ids, docs, starts))
         order = np.argsort(a, kind="stable")
         same = np.diff(a[order]) == 0
         twice = np.concatenate([same, [False]]) | np.concatenate([[False], same])
         order = order[twice]
         if not len(order):
             return
+        b = np.concatenate([np.frombuffer(r["more"], dtype="<u4") for r in rows])
+        sizes = [len(r["hashes"]) // 8 for r in rows]
+        some = np.zeros(len(a), dtype=bool)
+        some[order] = True
+        ids, docs, starts = (np.zeros(len(a), dtype=np.int64) for _ in range(3))
+        at = 0
+        for r, size in zip(rows, sizes, strict=True):
+            own = slice(at, at + size)
+            at += size
+            if some[own].any():
+                first, place = np.frombuffer(r["first"], dtype="<u4").astype(np.int64), _places(r["places"], 0)
+                of = np.searchsorted(first, place, side="right") - 1
+                ids[own], docs[own], starts[own] = np.frombuffer(r["ids"], dtype="<i8")[of], np.frombuffer(r["docs"], dtype="<i8")[of], place - first[of]
         order = order[np.lexsort((starts[order], docs[order], ids[order], b[order], a[order]))]
         new = np.concatenate([[True], (np.diff(a[order]) != 0) | (np.diff(b[order].astype(np.int64)) != 0)])
         lead = np.maximum.accumulate(np.where(new, np.arange(len(order)), 0))
@@ -234,11 +262,11 @@ def _repeats(batches):
         repeated = np.zeros(len(a), dtype=bool)
         repeated[order[later]] = True
         at = 0
-        for r, p in zip(rows, places, strict=True):
-            mine = repeated[at : at + len(p)]
-            at += len(p)
+        for r, size in zip(rows, sizes, strict=True):
+            mine = repeated[at : at + size]
+            at += size
             if mine.any():
-                yield from _per_document(r, p[mine])
+                yield _found(r["chunk"], _places(r["places"], 0)[mine])
 
     yield from _by_bucket(batches, work)
 
@@ -254,14 +282,15 @@ def repeats(rows: DataFrame, n: int = 20, bucket_bytes: int = 8_000_000) -> Data
     total = rows.agg(F.coalesce(F.sum(F.octet_length("text").cast("long")), F.lit(0))).first()[0]
     buckets = max(64, -(-total // bucket_bytes))
     probes = rows.select("row", "text").mapInArrow(_block_probe(n, block, buckets), PROBES)
-    hits = written(_dealt(probes, buckets).mapInArrow(_hits, HITS), "hits")
+    marks = written(_dealt(probes, buckets).mapInArrow(_hits, MARKS), "hits")
+    del probes
     _released(spark)
-    by_row = hits.groupBy("hit_row").agg(F.collect_list("hit_at").alias("hit_at"))
-    around = rows.join(by_row, rows["row"] == by_row["hit_row"]).select("row", "id", "text", "hit_at")
-    windows = around.mapInArrow(_candidates(n, block, buckets), CANDIDATES)
-    found = written(_dealt(windows, buckets).mapInArrow(_repeats, HITS), "repeats")
+    around = rows.join(_by_document(marks), F.col("row") == F.col("hit_row")).select("row", "id", "text", "hit_at")
+    windows = around.mapInArrow(_candidates(n, block, buckets), PROBES)
+    marks = written(_dealt(windows, buckets).mapInArrow(_repeats, MARKS), "repeats")
+    del around, windows
     _released(spark)
-    return found.groupBy("hit_row").agg(F.collect_list("hit_at").alias("hit_at"))
+    return _by_document(marks)
 
 
 def _with_key(docs: DataFrame, text: str = "text") -> DataFrame:
