@@ -92,14 +92,16 @@ class Pieces:
 
 
 class Codec:
-    KEPT = 200_000
+    KEPT = 300_000
 
     def __init__(self, model: bytes):
         self.pieces = Pieces(model)
         self.bpe = self.pieces.model_kind == BPE
         self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
-        self.pairs: dict[tuple[int, int], bool] = {}
+        self.pairs: dict[int, bool] = {}
+        self.heads = {t[:k] for t in self.pieces.ids for k in range(1, len(t) + 1)}
+        self.names, self.states, self.next = [""], {"": 0}, [{}]
 
     def merged(self, text: str) -> list[str]:
         """Symbols after all merges, best score first and leftmost among equals."""
@@ -117,62 +119,76 @@ class Codec:
         return parts
 
     def follows(self, a: int, b: int) -> bool:
-        known = self.pairs.get((a, b))
-        if known is None:
-            if len(self.pairs) >= 500_000:
-                self.pairs.clear()
-            x, y = self.pieces.text[a], self.pieces.text[b]
-            known = self.pairs[a, b] = self.merged(x + y) == [x, y]
+        if len(self.pairs) >= 1_000_000:
+            self.pairs.clear()
+        x, y = self.pieces.text[a], self.pieces.text[b]
+        known = self.pairs[a << 32 | b] = self.merged(x + y) == [x, y]
         return known
 
+    def _step(self, state: int, c: str) -> tuple[int, tuple]:
+        """The automaton of all pieces, made as it is walked: the next state, and the pieces that end here, longest first, with their lengths."""
+        text = self.names[state] + c
+        while text and text not in self.heads:
+            text = text[1:]
+        new = self.states.get(text)
+        if new is None:
+            new = self.states[text] = len(self.names)
+            self.names.append(text)
+            self.next.append({})
+        ids = self.pieces.ids
+        found = self.next[state][c] = new, tuple((ids[text[k:]], len(text) - k) for k in range(len(text)) if text[k:] in ids)
+        return found
+
     def search(self, stream, commit) -> None:
         """Search a stream of characters; commit gets (id, character) in order, id UNKNOWN for a character without a piece."""
-        ids, scores, longest, bpe, follows, pairs = self.pieces.ids, self.pieces.score, self.pieces.longest, self.bpe, self.follows, self.pairs
-        text: list[str] = []
-        last, back, best = [UNKNOWN], [0], [0.0]
-        window = ""
+        step, follows, pairs, scores, bpe, longest = self.next, self.follows, self.pairs, self.pieces.score, self.bpe, self.pieces.longest
+        limit = 8 * longest
+        text: list[str] = []  # of the window; boundary 0 is the last one that is final
+        last, size, best = [UNKNOWN], [0], [0.0]
+        state = n = 0
+        path: list[tuple] = []
 
         def release(to: int) -> None:
-            path, at = [], to
+            at = to
             while at:
                 path.append((last[at], text[at - 1]))
-                at = back[at]
-            for x in reversed(path):
-                commit(*x)
+                at -= size[at]
+            while path:
+                commit(*path.pop())
 
         for c in stream:
             text.append(c)
-            n = len(text)
-            window = (window + c)[-longest:]
-            found, start, top = UNKNOWN, n - 1, best[n - 1] + self.pieces.floor
-            for k in range(len(window)):
-                t = ids.get(window[k:])
-                if t is None:
-                    continue
-                j = n - len(window) + k
-                if bpe:
-                    a = last[j]
-                    if a < 0 or ((a, t) in pairs and pairs[a, t]) or follows(a, t):
-                        found, start = t, j
-                        break
-                elif (value := best[j] + scores[t]) > top or found < 0:
-                    found, start, top = t, j, value
-            last.append(found)
-            back.append(start)
+            n += 1
+            found = step[state].get(c)
+            state, ends = found if found is not None else self._step(state, c)
+            t, length, top = UNKNOWN, 1, 0.0
+            if bpe:
+                for piece, k in ends:
+                    if k <= n:
+                        a = last[n - k]
+                        ok = True if a < 0 else pairs.get(a << 32 | piece)
+                        if ok or (ok is None and follows(a, piece)):
+                            t, length = piece, k
+                            break
+            else:
+                top = best[n - 1] + self.pieces.floor
+                for piece, k in ends:
+                    if k <= n and (value := best[n - k] + scores[piece]) > top:
+                        t, length, top = piece, k, value
+            last.append(t)
+            size.append(length)
             best.append(top)
-            if n >= 8 * longest:
+            if n >= limit:
                 live = set(range(n - longest + 1, n + 1))
                 while len(live) > 1:
                     high = max(live)
                     live.remove(high)
-                    live.add(back[high])
+                    live.add(high - size[high])
                 if to := live.pop():
                     release(to)
-                    del text[:to]
-                    last, best, back = last[to:], best[to:], [max(0, b - to) for b in back[to:]]
-                    window = window[-len(text) :] if text else ""
-                    last[0] = last[0] if bpe else UNKNOWN
-        release(len(text))
+                    del text[:to], last[:to], size[:to], best[:to]
+                    n -= to
+        release(n)
 
     def chunk(self, text: str) -> bytes:
         out = array("i")
