@@ -5,8 +5,8 @@ query visits cells by the sum of its two half distances (negative inner products
 product), taken from a heap that grows along the two sorted lists, until the cells visited hold a share of all vectors;
 what they hold is then reranked by exact inner products in double precision.
 
-The default share, 0.5, suits vectors with little structure, as the given ones: there a cell tells little, and half of
-the rows hold 0.9 of the true neighbours and more. Structured vectors do with far less.
+The default share, 0.6, suits vectors with little structure, as the given ones: there a cell tells little, and 0.6 of
+the rows hold about 0.95 of the true neighbours. Structured vectors do with far less.
 
 Equal vectors are one entry, with its k + 1 smallest ids: no list of k needs more, so a vector that a third
 of the rows share costs one. Queries are equal vectors too, then fan out. They come in waves of at most wave vectors,
@@ -79,7 +79,7 @@ def _matrix(column: pa.Array) -> np.ndarray:
     return values.reshape(len(column), -1)
 
 
-def search(vectors: DataFrame, is_query, k: int = 20, cells: int = 32, share: float = 0.5, sample: int = 20_000, wave: int = 20_000) -> DataFrame:
+def search(vectors: DataFrame, is_query, k: int = 20, cells: int = 32, share: float = 0.6, sample: int = 20_000, wave: int = 20_000) -> DataFrame:
     """query_id, rank, vec_id, score for the rows of vectors that the expression is_query (of vec_id) picks."""
     spark = vectors.sparkSession
     index = written(entries(vectors, k), "entries")
@@ -105,7 +105,7 @@ def search(vectors: DataFrame, is_query, k: int = 20, cells: int = 32, share: fl
     counts = np.zeros((len(one), len(two)), dtype=np.int64)
     for r in placed.groupBy("cell").count().collect():
         counts[r["cell"] // len(two), r["cell"] % len(two)] = r["count"]
-    wanted = max(share * counts.sum(), 4 * (k + 1))
+    wanted = max(share * counts.sum(), 100 * (k + 1))
 
     def plan(batches):
         c1, c2 = books.value
