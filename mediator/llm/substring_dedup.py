@@ -2,10 +2,10 @@ r"""Substring dedup by fixed-block anchors.
 
 Words are runs of anything but ASCII white space, unchanged. A window is n (20) consecutive words of one document.
 Every block of b = n/2 words at a multiple of b goes into the reference index; every rolling window of b words probes it.
-A window of n words always holds a whole block, so if it occurs elsewhere, both occurrences hold, at the same place
-in them, a block that some other rolling window hit. Runs of windows around such hits (the hits extended by up to
-n - b words to both sides) are the candidates; only these are compared as whole windows, by 96 bits of hash,
-and each occurrence but the first (smallest doc_id, then start) is a repeat. Adjacent repeats together are the maximal repeats.
+A window of n words always holds a whole block, so if it occurs elsewhere, the other occurrence's rolling windows hit each
+of its own blocks. Runs of words whose blocks were all hit, extended by up to b - 1 words to both sides, give the candidates; only these are
+compared as whole windows, by 80 bits of hash, and each occurrence but the first (smallest doc_id, then start) is a repeat.
+Adjacent repeats together are the maximal repeats.
 
 The index is never broadcast: block and window hashes meet in buckets, packed by the chunk of documents they come from,
 so a passage that a third of all documents hold costs four bytes an occurrence and no pairs are formed.
@@ -17,6 +17,7 @@ from __future__ import annotations
 
 import gc
 import hashlib
+import time
 
 import numpy as np
 import pyarrow as pa
@@ -29,9 +30,11 @@ LOWEST = -(2**63)
 
 
 def _released(spark: SparkSession) -> None:
-    """Lets Spark delete the shuffle files of a step whose result is written."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    """Lets Spark delete the shuffle files of a step whose result is written; what the first round frees, the second finds."""
+    for _ in range(2):
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(0.5)
 
 
 def _packed(bucket_of: np.ndarray, buckets: int):
@@ -83,15 +86,16 @@ def _block_probe(n: int, block: int, buckets: int):
 
 
 #: Bytes of text in a chunk. Rows of a chunk: bucket >= 0 has hashes; the one of a negative bucket lists the documents.
-CHUNK = 1_500_000
+CHUNK = 750_000
 PROBES = "bucket int, chunk long, docs binary, ids binary, first binary, n_reference int, hashes binary, more binary, places binary"
 
 
 def _rows(chunk: int, docs, ids, first, some: list[tuple], buckets: int, in_all: bool) -> pa.RecordBatch:
     size = len(some)
     lists = [x.tobytes() for x in (docs.astype("<i8"), ids.astype("<i8"), first.astype("<u4"))]
+    short = [docs.astype("<u8").astype("<u4").tobytes(), *lists[1:]] if in_all else [b""] * 3  # half a key is enough to tell texts of one id apart
     columns = [
-        pa.array([x[0] for x in some] + [-1 - chunk % buckets], pa.int32()), pa.array([chunk] * (size + 1), pa.int64()), *(pa.array([x if in_all else b""] * size + [x], pa.binary()) for x in lists), pa.array([x[1] for x in some] + [0], pa.int32()), pa.array([x[2] for x in some] + [b""], pa.binary()), pa.array([x[3] for x in some] + [b""], pa.binary()), pa.array([x[4] for x in some] + [b""], pa.binary()),
+        pa.array([x[0] for x in some] + [-1 - chunk % buckets], pa.int32()), pa.array([chunk] * (size + 1), pa.int64()), *(pa.array([y] * size + [x], pa.binary()) for x, y in zip(lists, short, strict=True)), pa.array([x[1] for x in some] + [0], pa.int32()), pa.array([x[2] for x in some] + [b""], pa.binary()), pa.array([x[3] for x in some] + [b""], pa.binary()), pa.array([x[4] for x in some] + [b""], pa.binary()),
     ]
     return pa.RecordBatch.from_arrays(columns, names=[c.split()[0] for c in PROBES.split(", ")])
 
@@ -192,15 +196,18 @@ def _flags(parts: list[bytes] | None, size: int) -> np.ndarray:
     return flags
 
 
-def _near(flags: np.ndarray, width: int) -> np.ndarray:
-    """Starts p with a flag in p to p + width - 1."""
-    total = np.concatenate([[0], np.cumsum(flags)])
-    upto = np.minimum(np.arange(len(flags)) + width, len(flags))
-    return total[upto] > total[:-1]
+def _whole(flags: np.ndarray, n: int, block: int) -> np.ndarray:
+    """Starts of windows in which every reference block was hit: a repeated window's own blocks are hit by its other occurrence."""
+    count = len(flags) - n + 1
+    missed = np.zeros(len(flags) + 1, dtype=np.int64)
+    own = ~flags
+    own[np.arange(len(flags)) % block != 0] = False
+    np.cumsum(own, out=missed[1:])
+    return missed[n - block + 1 : n - block + 1 + count] == missed[:count]
 
 
 def _candidates(n: int, block: int, buckets: int):
-    """For each chunk and bucket the 96-bit hashes and places of whole windows around hits; the documents with such windows in each row and in one of their own."""
+    """For each chunk and bucket the 80-bit hashes and places of whole windows around hits; the documents with such windows in each row and in one of their own."""
 
     def run(batches):
         for batch in chunks(batches, 2, CHUNK):
@@ -215,11 +222,11 @@ def _candidates(n: int, block: int, buckets: int):
             for d, parts in enumerate(hits):
                 if size[d] >= n:
                     s = words.first[d]
-                    near[s : s + size[d] - n + 1] = _near(_flags(parts, size[d]), n - block + 1)[: size[d] - n + 1]
+                    near[s : s + size[d] - n + 1] = _whole(_flags(parts, size[d]), n, block)
             at = np.flatnonzero(near)
             if not len(at):
                 continue
-            a, b = rolling(words.hashes(1), n, 2)[at], rolling(words.hashes(3), n, 2)[at].astype("<u4")
+            a, b = rolling(words.hashes(1), n, 2)[at], rolling(words.hashes(3), n, 2)[at].astype("<u2")
             order, starts = _packed((mixed(a) >> np.uint64(20)).astype(np.int64) % buckets, buckets)
             some = [(k, int(starts[k]), int(starts[k + 1])) for k in range(buckets) if starts[k + 1] > starts[k]]
             own = np.unique(np.searchsorted(words.first, at, side="right") - 1)
@@ -242,7 +249,7 @@ def _repeats(batches):
         order = order[twice]
         if not len(order):
             return
-        b = np.concatenate([np.frombuffer(r["more"], dtype="<u4") for r in rows])
+        b = np.concatenate([np.frombuffer(r["more"], dtype="<u2") for r in rows])
         sizes = [len(r["hashes"]) // 8 for r in rows]
         some = np.zeros(len(a), dtype=bool)
         some[order] = True
@@ -254,7 +261,7 @@ def _repeats(batches):
             if some[own].any():
                 first, place = np.frombuffer(r["first"], dtype="<u4").astype(np.int64), _places(r["places"], 0)
                 of = np.searchsorted(first, place, side="right") - 1
-                ids[own], docs[own], starts[own] = np.frombuffer(r["ids"], dtype="<i8")[of], np.frombuffer(r["docs"], dtype="<i8")[of], place - first[of]
+                ids[own], docs[own], starts[own] = np.frombuffer(r["ids"], dtype="<i8")[of], np.frombuffer(r["docs"], dtype="<u4")[of], place - first[of]
         order = order[np.lexsort((starts[order], docs[order], ids[order], b[order], a[order]))]
         new = np.concatenate([[True], (np.diff(a[order]) != 0) | (np.diff(b[order].astype(np.int64)) != 0)])
         lead = np.maximum.accumulate(np.where(new, np.arange(len(order)), 0))
@@ -275,7 +282,7 @@ def _dealt(df: DataFrame, buckets: int) -> DataFrame:
     return df.repartition(buckets, "bucket").sortWithinPartitions("bucket")
 
 
-def repeats(rows: DataFrame, n: int = 20, bucket_bytes: int = 8_000_000) -> DataFrame:
+def repeats(rows: DataFrame, n: int = 20, bucket_bytes: int = 16_000_000) -> DataFrame:
     """(hit_row, hit_at): for rows (row long, id long, text), the starts of windows that also start earlier, as arrays of packed pieces."""
     block = n // 2
     spark = rows.sparkSession
