@@ -116,7 +116,8 @@ def _waiting(pairs: DataFrame, merges: DataFrame, both: DataFrame) -> DataFrame:
 def match_blocks(candidates: DataFrame, attributes: DataFrame, edges: DataFrame, theta: float = 0.75, constraints: DataFrame | None = None, stop: str = "fixpoint") -> DataFrame:
     """match_many with freezing and single linkage, one candidate to a task: for many candidates each of which fits one."""
     members = seed(candidates, attributes, constraints)
-    near = edges.filter(F.col("sim") >= theta).join(members.select(F.col("attr_id").alias("a"), "cand"), "a").join(members.select(F.col("attr_id").alias("b"), "cand"), ["cand", "b"]).select("cand", "a", "b", "sim")
+    left, right = members.select(F.col("attr_id").alias("a"), F.col("cand").alias("k")), members.select(F.col("attr_id").alias("b"), F.col("cand").alias("k"))
+    near = edges.filter(F.col("sim") >= theta).join(left, "a").join(right, ["k", "b"]).select("k", "a", "b", "sim")
 
     def run(own, pairs):
         import pandas as pd
@@ -127,7 +128,7 @@ def match_blocks(candidates: DataFrame, attributes: DataFrame, edges: DataFrame,
         cand = own["cand"].iloc[0] if len(own) else 0
         return pd.DataFrame([(cand, m[0], a, sources[a], s) for m, s in found for a in m], columns=["cand", "ga_id", "attr_id", "source_id", "from_constraint"])
 
-    return members.groupBy("cand").cogroup(near.groupBy("cand")).applyInPandas(run, "cand long, ga_id long, attr_id long, source_id string, from_constraint boolean")
+    return members.groupBy("cand").cogroup(near.groupBy("k")).applyInPandas(run, "cand long, ga_id long, attr_id long, source_id string, from_constraint boolean")
 
 
 MAX_TASK_EDGES = 1_000_000

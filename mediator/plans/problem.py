@@ -46,11 +46,11 @@ class Problem:
         if exact:
             k = F.col("tuple_key").cast("long")
             rows = universe.tuples.groupBy("source_id", F.bitmap_bucket_number(k).alias("n")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(k)).alias("bits"))
-            count = universe.tuples.agg(F.max(F.bitmap_bucket_number(k))).first()[0] or 1
+            count = universe.tuples.agg(F.max(F.bitmap_bucket_number(k))).first()[0] + 1
             cls._check(len(ids) * count * 4096)
             words = np.zeros((len(ids), count * 512), dtype=np.uint64)
             for r in rows.collect():
-                words[at[r["source_id"]], (r["n"] - 1) * 512 : r["n"] * 512] = np.frombuffer(bytes(r["bits"]), dtype=np.uint64)
+                words[at[r["source_id"]], r["n"] * 512 : (r["n"] + 1) * 512] = np.frombuffer(bytes(r["bits"]), dtype=np.uint64)
         else:
             cls._check(len(ids) * fold * 8)
             built = universe.extra.get("signatures")

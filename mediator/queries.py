@@ -72,7 +72,7 @@ def similarity_combined(spark, sf_dir):
 def value_overlap_columns(spark, sf_dir):
     t = lambda name, c: table(spark, sf_dir, name).select(c)
     columns = {"orders.o_custkey": t("orders", "o_custkey"), "customer.c_custkey": t("customer", "c_custkey"), "lineitem.l_suppkey": t("lineitem", "l_suppkey"), "supplier.s_suppkey": t("supplier", "s_suppkey"), "lineitem.l_partkey": t("lineitem", "l_partkey"), "part.p_partkey": t("part", "p_partkey")}
-    return similarity_join.value_overlap(columns).select("x", "y", "both", R6("sim").alias("sim"))
+    return similarity_join.value_overlap(columns).select("x", "y", F.col("both").alias("n_both"), R6("sim").alias("sim"))
 
 
 def match_native(spark, sf_dir):
