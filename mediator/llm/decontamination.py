@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import as_bytes, chunks, table, written
+from .common import as_bytes, chunks, packed, table, written
 
 WORD = re.compile(rb"[0-9a-z\x80-\xff]+")
 
@@ -130,19 +130,19 @@ def contamination(docs: DataFrame, items: DataFrame, n: int = 13, **bounds) -> D
 
 def decontaminate(docs: DataFrame, items: DataFrame, n: int = 13, mode: str = "documents", **bounds) -> DataFrame:
     """mode "documents": drop contaminated documents. mode "spans": cut the hit words, with what separates them, out of them."""
-    columns = docs.columns
-    marked = _measures(scan(docs, items, columns, n, **bounds))
+    marked = _measures(scan(packed(docs, "text"), items, ["own"], n, **bounds))
     if mode == "documents":
-        return marked.filter(~F.col("contaminated")).select(*columns)
+        return marked.filter(~F.col("contaminated")).select("own.*")
 
     def cut(batches):
         for batch in batches:
-            names = batch.schema.names
-            texts, bits, bad = (batch.column(names.index(c)).to_pylist() for c in ("text", "hit_bits", "contaminated"))
+            texts, bits, bad = (batch.column(i).to_pylist() for i in (1, 2, 3))
             new = [_without(t, b) if x else t for t, b, x in zip(texts, bits, bad, strict=True)]
-            yield pa.RecordBatch.from_arrays([pa.array(new, pa.string()) if c == "text" else batch.column(names.index(c)) for c in columns], names=columns)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(new, pa.string())], names=["own", "scan_text"])
 
-    return marked.drop("scan_text").mapInArrow(cut, docs.schema)
+    rows = marked.select("own", "scan_text", "hit_bits", "contaminated")
+    clean = rows.mapInArrow(cut, rows.select("own", "scan_text").schema)
+    return clean.select(F.col("own").withField("text", F.col("scan_text")).alias("own")).select("own.*")
 
 
 def _without(text: str, bits: bytes) -> str:

@@ -14,7 +14,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ASCII_SPACE, ascii_lower, scratch_path, table, written
+from .common import ASCII_SPACE, ascii_lower, gathered, packed, scratch_path, table, written
 
 
 def lines_of(text: Column) -> Column:
@@ -38,7 +38,7 @@ class RunStore:
 
     def _write(self, run: DataFrame, level: int) -> None:
         path = scratch_path(self.spark, f"run-{level}")
-        run.sortWithinPartitions("a", "b").write.parquet(path)
+        gathered(run).sortWithinPartitions("a", "b").write.parquet(path)
         while len(self.levels) <= level:
             self.levels.append([])
         self.levels[level].append(path)
@@ -91,9 +91,9 @@ def verdicts(docs: DataFrame, min_docs: int = 10, min_length: int = 1, batches:
 
 def drop_common_lines(docs: DataFrame, **options) -> DataFrame:
     """docs with every line whose key min_docs documents or more hold taken out; a null text stays null."""
-    marked, kept = verdicts(docs, **options)
+    marked, kept = verdicts(packed(docs, "doc_id", "text"), **options)
     text = F.when(F.col("dedup_hot").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n"))
-    return marked.select(*[text.alias(c) if c == "text" else F.col(c) for c in docs.columns])
+    return marked.select(F.col("own").withField("text", text).alias("own")).select("own.*")
 
 
 def op7_line_dedup(spark, sf_dir: str) -> DataFrame:

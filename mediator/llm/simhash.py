@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import as_bytes, chunks, table, written
+from .common import as_bytes, chunks, packed, table, written
 
 SEGMENTS = ((0, 21), (21, 21), (42, 22))
 #: Fixed value: the generator polynomial of the binary Golay code, x^11 + x^10 + x^6 + x^5 + x^4 + x^2 + 1.
@@ -224,23 +224,29 @@ def links(distinct: DataFrame, threshold: int = 4, pairs: bool = False, most: in
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """(node, root), root the smallest of its component, for the nodes of edges: alternating large and small stars, each round a written table."""
+    """(node, root), root the smallest of its component, for the nodes of edges: alternating large and small stars, two steps of each between written tables."""
     edges = written(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
     state = None
     while True:
-        both = edges.unionAll(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
-        large = both.filter("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a <> b").distinct()
-        large = large.unionAll(low.filter("a <> m").select("a", F.col("m").alias("b"))).distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a").filter("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        edges = written(small.unionAll(low.select("a", F.col("m").alias("b"))).distinct(), "stars")
+        edges = _stars(edges)
+        edges = written(_stars(edges), "stars")
         new = tuple(edges.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(20,0)")), F.lit(0))).first())
         if new == state:
             return edges.select(F.col("a").alias("node"), F.col("b").alias("root"))
         state = new
 
 
+def _stars(edges: DataFrame) -> DataFrame:
+    """A large-star and a small-star step."""
+    both = edges.unionAll(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    low = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
+    large = both.filter("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a <> b").distinct()
+    large = large.unionAll(low.filter("a <> m").select("a", F.col("m").alias("b"))).distinct()
+    low = large.groupBy("a").agg(F.min("b").alias("m"))
+    small = large.join(low, "a").filter("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+    return small.unionAll(low.select("a", F.col("m").alias("b"))).distinct()
+
+
 MANY = 20_000_000
 
 
@@ -259,8 +265,8 @@ def groups(docs: DataFrame, threshold: int = 4, pairs: bool | None = None) -> Da
 def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
     """The document with the smallest id of each component; rows that repeat it fall to one. Null ids are kept only where they are alone."""
     kept = groups(docs, **options).filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("kept_id")).distinct()
-    own = docs.join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi")
-    return own.dropDuplicates(["doc_id"]).select(*docs.columns)
+    own = packed(docs, "doc_id").join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi")
+    return own.dropDuplicates(["doc_id"]).select("own.*")
 
 
 def op6_simhash(spark, sf_dir: str) -> DataFrame:

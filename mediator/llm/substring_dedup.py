@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import NOT_SPACE, Words, as_bytes, chunks, mixed, rolling, table, written
+from .common import NOT_SPACE, Words, as_bytes, chunks, mixed, packed, rolling, table, written
 
 LOWEST = -(2**63)
 
@@ -326,8 +326,7 @@ def remove_repeats(docs: DataFrame, n: int = 20) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            names = batch.schema.names
-            texts, starts = (batch.column(names.index(c)).to_pylist() for c in ("text", "hit_at"))
+            texts, starts = (batch.column(i).to_pylist() for i in (1, 2))
             new = []
             for text, parts in zip(texts, starts, strict=True):
                 if parts:
@@ -335,9 +334,11 @@ def remove_repeats(docs: DataFrame, n: int = 20) -> DataFrame:
                     gone = covered(parts, len(words), n)
                     text = b" ".join(w for w, g in zip(words, gone.tolist(), strict=True) if not g).decode()
                 new.append(text)
-            yield pa.RecordBatch.from_arrays([pa.array(new, pa.string()) if c == "text" else batch.column(names.index(c)) for c in docs.columns], names=docs.columns)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(new, pa.string())], names=["own", "text"])
 
-    return _marked(docs, n).select(*docs.columns, "hit_at").mapInArrow(run, docs.schema)
+    rows = _marked(packed(docs, "doc_id", "text"), n).select("own", "text", "hit_at")
+    kept = rows.mapInArrow(run, rows.select("own", "text").schema)
+    return kept.select(F.col("own").withField("text", F.col("text")).alias("own")).select("own.*")
 
 
 def op9_substring_dedup(spark, sf_dir: str, n: int = 20) -> DataFrame:

@@ -9,7 +9,7 @@ so "Mr John Smith" and "Mr Smith" stay one person. Equal entities get equal surr
 
 Collision checks keep different entities apart: of the entities that draw one surrogate, and of those that draw some
 original, only the smallest keeps or none, and the others draw again until no collision is left. Only these exceptions are carried
-to the documents: in a broadcast up to max_broadcast of them, by a join beyond. Null stays null. Extra columns are kept.
+to the documents: in a broadcast up to max_broadcast of them, by a join beyond. Null stays null. Extra columns are kept, but for n_entities.
 """
 
 from __future__ import annotations
@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import chunks, table, written
+from .common import chunks, packed, table, written
 
 #: Titles with their gender, and name lists by script and gender.
 TITLES = {"Mr": "m", "Mrs": "f", "Ms": "f", "Miss": "f", "Dr": "", "Herr": "m", "Frau": "f", "Señor": "m", "Señora": "f", "Monsieur": "m", "Madame": "f", "Господин": "m", "Госпожа": "f", "Κύριος": "m", "Κυρία": "f"}
@@ -173,6 +173,7 @@ def pseudonymise(docs: DataFrame, key: str, max_broadcast: int = 100_000) -> Dat
     spark = docs.sparkSession
     again = written(assign(distinct_entities(docs), key).filter("attempt > 0").select("kind", "entity", "attempt"), "exceptions")
     n = again.count()
+    whole, docs = docs, packed(docs, "text")
     rows = docs.withColumn("pii_again", F.lit(None).cast("array<struct<kind:string,entity:string,attempt:int>>"))
     attempts = {}
     if n and n <= max_broadcast:
@@ -202,7 +203,9 @@ def pseudonymise(docs: DataFrame, key: str, max_broadcast: int = 100_000) -> Dat
                 counts.append(n_found)
             yield pa.RecordBatch.from_arrays([*(pa.array(texts, pa.string()) if c == "text" else batch.column(i) for i, c in enumerate(columns)), pa.array(counts, pa.int64())], names=[*columns, "n_entities"])
 
-    return rows.select(*columns, "pii_again").mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField("n_entities", T.LongType())]))
+    out = rows.select(*columns, "pii_again").mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField("n_entities", T.LongType())]))
+    out = out.select(F.col("own").withField("text", F.col("text")).alias("own"), "n_entities")
+    return out.select(*[F.col(f"own.`{c}`") for c in whole.columns if c != "n_entities"], "n_entities")
 
 
 def op2_surrogates(spark, sf_dir: str) -> DataFrame:

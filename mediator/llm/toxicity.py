@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import Words, as_bytes, chunks, mixed, table
+from .common import Words, as_bytes, chunks, mixed, packed, table
 
 WORD_BUCKETS, HEAD_BUCKETS, DIMENSIONS, FILTERS, WIDTHS = 1 << 18, 1 << 16, 8, 8, (1, 2, 3)
 PAD = 2
@@ -222,7 +222,7 @@ def score(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
 def keep_clean(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
     """Documents below their language's threshold."""
     model = fit(docs, labels, **options)
-    return with_score(docs, model, docs.columns).filter(F.col("tox_score") < _threshold(model)).drop("tox_score")
+    return with_score(packed(docs, "lang", "text"), model, ["own", "lang", "text"]).filter(F.col("tox_score") < _threshold(model)).select("own.*")
 
 
 def op4_toxicity(spark, sf_dir: str) -> DataFrame:
