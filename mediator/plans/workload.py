@@ -20,10 +20,14 @@ CONCEPTS = {
     "language": ("language", "languages", "text language"), "year": ("publication year", "publication years", "year"), "condition": ("condition", "conditions", "book condition"), "seller": ("bookseller", "booksellers", "seller"),
     "edition": ("edition", "editions", "edition number"), "category": ("category", "categorys", "shop category"),
 }
-NOISE = "anchor basket candle desert engine falcon garden hammer island jacket kettle lantern meadow needle orchard pebble quarry ribbon saddle timber umbrella velvet walnut yonder zephyr marble copper violin harbor thistle".split()
 SIGNATURE_BITMAPS = 4096
 
 
+def _noise(rng) -> str:
+    """A name unrelated to the concepts, and to other such names."""
+    return "".join(chr(97 + int(x)) for x in rng.integers(0, 26, 9))
+
+
 def schemas(seed: int = 1, n: int = 700, base: int = 50, p_add: float = 0.25, p_drop: float = 0.2, p_swap: float = 0.15) -> tuple[list[tuple], list[str | None], list[bool]]:
     """(attribute rows, concept of each or None for noise, whether each source is an unperturbed base schema)."""
     rng = np.random.default_rng(seed)
@@ -38,9 +42,9 @@ def schemas(seed: int = 1, n: int = 700, base: int = 50, p_add: float = 0.25, p_
         schema = list(bases[s % base])
         if s >= base:
             schema = [x for x in schema if rng.random() >= p_drop] or schema[:1]
-            schema = [(NOISE[int(rng.integers(len(NOISE)))], None) if rng.random() < p_swap else x for x in schema]
+            schema = [(_noise(rng), None) if rng.random() < p_swap else x for x in schema]
             while rng.random() < p_add:
-                schema.append((NOISE[int(rng.integers(len(NOISE)))] + f" {int(rng.integers(1000))}", None))
+                schema.append((_noise(rng), None))
         seen: set = set()
         schema = [x for x in schema if not (x[0] in seen or seen.add(x[0]))]
         rows += [(f"s{s:04d}", i, name, [name], "string") for i, (name, _) in enumerate(schema)]
