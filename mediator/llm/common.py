@@ -39,10 +39,15 @@ def written(df: DataFrame, name: str) -> DataFrame:
     """Cut the lineage: write df to the shared folder and read it back."""
     spark = df.sparkSession
     path = scratch_path(spark, name)
-    gathered(df).write.parquet(path)
+    save(df, path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def save(df: DataFrame, path: str) -> None:
+    """Write a scratch table: in few files, and without the marker of success, which nothing reads."""
+    gathered(df).write.option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false").parquet(path)
+
+
 def gathered(df: DataFrame) -> DataFrame:
     """At most four files a core: many small ones cost more to open, and to create, than they help."""
     return df.coalesce(4 * df.sparkSession.sparkContext.defaultParallelism)

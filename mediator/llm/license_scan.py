@@ -4,7 +4,7 @@ Words are runs of ASCII letters, digits, points and hyphens with outer points cu
 a stretch of the text of up to twice the template is aligned with it: equal heads and tails are matched, words unique to both
 are anchors, the longest increasing subsequence of their places keeps those in order, and each gap between anchors is
 aligned in the same way. Coverage is the share of the template's words matched within a stretch; a template is
-found at min_coverage (0.8) or more. Null and empty texts have no words and no license. Extra columns are ignored.
+found at min_coverage (0.8) or more, unless a template of higher coverage is found in the same words. Null and empty texts have no words and no license. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -115,7 +115,7 @@ class Scanner:
                     done[name] = start + pairs[-1][0]
                     if coverage > found.get(name, (0.0,))[0]:
                         found[name] = (coverage, start + pairs[0][0], start + pairs[-1][0])
-        return found
+        return {n: x for n, x in found.items() if not any(y[0] > x[0] and y[1] <= x[2] and x[1] <= y[2] for y in found.values())}
 
 
 def licenses(docs: DataFrame, min_coverage: float = 0.8, templates: dict[str, str] = TEMPLATES) -> DataFrame:

@@ -14,7 +14,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import ASCII_SPACE, ascii_lower, gathered, packed, scratch_path, table, written
+from .common import ASCII_SPACE, ascii_lower, gathered, packed, save, scratch_path, table, written
 
 
 def lines_of(text: Column) -> Column:
@@ -38,7 +38,7 @@ class RunStore:
 
     def _write(self, run: DataFrame, level: int) -> None:
         path = scratch_path(self.spark, f"run-{level}")
-        gathered(run).sortWithinPartitions("a", "b").write.parquet(path)
+        save(gathered(run).sortWithinPartitions("a", "b"), path)
         while len(self.levels) <= level:
             self.levels.append([])
         self.levels[level].append(path)

@@ -212,7 +212,6 @@ def links(distinct: DataFrame, threshold: int = 4, pairs: bool = False, most: in
         raise ValueError("the anchors cover thresholds up to 4")
     copies = distinct.select("fp").mapInArrow(_replicate(pairs), "anchor long, fp long, home boolean")
     over = copies.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > most).select("anchor", F.ceil(F.col("n") / most).cast("int").alias("parts"))
-    over = written(over, "large-anchors")
     if over.first() is None:
         dealt = copies.select("anchor", F.lit(0).alias("part"), "fp", "home")
     else:
@@ -253,7 +252,7 @@ MANY = 20_000_000
 def groups(docs: DataFrame, threshold: int = 4, pairs: bool | None = None) -> DataFrame:
     """doc_id, fp, component_id (smallest doc_id that links reach; null ids only if there is no other)."""
     marks = written(fingerprints(docs), "fingerprints")
-    distinct = written(marks.groupBy("fp").agg(F.min("doc_id").alias("low")), "distinct-fingerprints")
+    distinct = marks.groupBy("fp").agg(F.min("doc_id").alias("low"))
     if pairs is None:
         pairs = distinct.count() > MANY
     roots = components(links(distinct, threshold, pairs))
