@@ -195,6 +195,12 @@ SQL = {
     "sources_with_match": _components() + "SELECT DISTINCT source_id FROM m", "sources_without_match": _components() + "SELECT DISTINCT source_id FROM attrs WHERE source_id NOT IN (SELECT source_id FROM m)",
     "cardinality_quantiles": f"WITH {_TUPLES['supplier']}, n AS (SELECT count(*) AS n FROM t GROUP BY s) SELECT round(quantile_cont(n, 0.1), 3) AS p10, round(quantile_cont(n, 0.5), 3) AS p50, round(quantile_cont(n, 0.9), 3) AS p90 FROM n",
     "json_props_elements": "SELECT 'k' AS element, count(*) AS n FROM events WHERE props LIKE '%\"k\"%'",
+    "lateral_top_parts": "SELECT l_suppkey AS s_suppkey, l_partkey, cents FROM (SELECT l_suppkey, l_partkey, cents, row_number() OVER (PARTITION BY l_suppkey ORDER BY cents DESC, l_partkey) AS n FROM (SELECT l_suppkey, l_partkey, CAST(sum(CAST(round(l_extendedprice * 100) AS BIGINT)) AS BIGINT) AS cents FROM lineitem GROUP BY l_suppkey, l_partkey)) JOIN supplier ON l_suppkey = s_suppkey WHERE n <= 3",
+    "full_outer_solution_diff": f"WITH {_ENUM}, f AS (SELECT c FROM sc ORDER BY round({_Q}, 6) DESC, c LIMIT 1), k AS (SELECT c FROM sc WHERE (c & 3) = 3 ORDER BY round({_Q}, 6) DESC, c LIMIT 1) SELECT src.s AS source_id, ((f.c >> i) & 1) = 1 AS in_free, ((k.c >> i) & 1) = 1 AS in_constrained FROM src, f, k WHERE (((f.c | k.c) >> i) & 1) = 1",
+    "trace_delta": f"WITH {_ENUM}, b AS (SELECT CAST(bit_count(c) AS INTEGER) AS n, max({_Q}) AS q FROM sc GROUP BY 1) SELECT n, round(q, 6) AS q, round(q - lag(q) OVER (ORDER BY n), 6) AS gain FROM b",
+    "cardinality_ntile": f"WITH {_TUPLES['supplier']}, n AS (SELECT s, count(*) AS n FROM t GROUP BY s) SELECT s AS source_id, CAST(ntile(4) OVER (ORDER BY n, s) AS INTEGER) AS quartile FROM n",
+    "url_hosts": "SELECT regexp_extract(url, '^https?://([^/?#]+)', 1) AS host, count(*) AS n_pages FROM pages GROUP BY 1",
+    "coverage_grouping_sets": "SELECT event_type, day, count(DISTINCT props) AS n_props FROM (SELECT event_type, strftime(ts, '%Y-%m-%d') AS day, props FROM events) GROUP BY GROUPING SETS ((event_type), (day), ())",
     "stream_signature": f"WITH {_TUPLES['user']}, {_signature(16)} SELECT s AS source_id, bucket, bits FROM sig",
     "stream_window_coverage": "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) AS n_events FROM events GROUP BY 1",
 }

@@ -510,6 +510,59 @@ def stream_window_coverage(spark, sf_dir):
     return got.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "n_events")
 
 
+def lateral_top_parts(spark, sf_dir):
+    """Each supplier's three largest parts by revenue, by a correlated subquery."""
+    table(spark, sf_dir, "lineitem").select("l_suppkey", "l_partkey", F.round(F.col("l_extendedprice") * 100).cast("long").alias("cents")).groupBy("l_suppkey", "l_partkey").agg(F.sum("cents").alias("cents")).createOrReplaceTempView("mediator_revenue")
+    table(spark, sf_dir, "supplier").select("s_suppkey").createOrReplaceTempView("mediator_suppliers")
+    w = "row_number() OVER (PARTITION BY l_suppkey ORDER BY cents DESC, l_partkey)"
+    return spark.sql(f"SELECT s_suppkey, l_partkey, cents FROM mediator_suppliers, LATERAL (SELECT l_partkey, cents FROM (SELECT *, {w} AS n FROM mediator_revenue) WHERE l_suppkey = s_suppkey AND n <= 3)")
+
+
+def full_outer_solution_diff(spark, sf_dir):
+    """The unconstrained and the constrained optimum side by side."""
+    scores = _subset_scores(spark, sf_dir)
+    one, two = (_best(s, DATA_WEIGHTS).select(F.explode(F.split("sources", ",")).alias("source_id")) for s in (scores, scores.filter("(cand_id & 3) = 3")))
+    both = one.withColumn("f", F.lit(True)).join(two.withColumn("c", F.lit(True)), "source_id", "full")
+    return both.select("source_id", F.col("f").isNotNull().alias("in_free"), F.col("c").isNotNull().alias("in_constrained"))
+
+
+def trace_delta(spark, sf_dir):
+    """Change of the best quality from each set size to the next."""
+    scores = _subset_scores(spark, sf_dir)
+    best = qef.overall(scores, DATA_WEIGHTS).groupBy(F.bit_count("cand_id").alias("n")).agg(F.max("q").alias("q"))
+    return best.select("n", R6("q").alias("q"), R6(F.col("q") - F.lag("q").over(W.partitionBy(F.lit(0)).orderBy("n"))).alias("gain"))
+
+
+def cardinality_ntile(spark, sf_dir):
+    """Quartile of each supplier by cardinality, then name; ranks of a catalogue."""
+    s = build_universe(spark, sf_dir, "supplier").sources
+    return s.select("source_id", F.ntile(4).over(W.partitionBy(F.lit(0)).orderBy("cardinality", "source_id")).alias("quartile"))
+
+
+def url_hosts(spark, sf_dir):
+    pages = table(spark, sf_dir, "pages").select(F.regexp_extract("url", r"^https?://([^/?#]+)", 1).alias("host"))
+    return pages.groupBy("host").agg(F.count(F.lit(1)).alias("n_pages"))
+
+
+def coverage_grouping_sets(spark, sf_dir):
+    e = table(spark, sf_dir, "events").select("event_type", F.date_format("ts", "yyyy-MM-dd").alias("day"), "props")
+    sets = [[F.col("event_type")], [F.col("day")], []]
+    return e.groupingSets(sets, "event_type", "day").agg(F.count_distinct("props").alias("n_props"))
+
+
+def synthetic_sources(spark, sf_dir):
+    """Cardinalities by power law, tuples from General and Specialty pools, MTTF: what the generator gives."""
+    u = workload.universe(spark, 100, SCALE)
+    half = int(4_000_000 * SCALE) // 2
+    special = u.tuples.groupBy("source_id").agg(F.count_if(F.col("tuple_key").cast("long") >= half).alias("n_special"))
+    return u.sources.join(special, "source_id").select("source_id", "cardinality", "n_special", F.round(F.col("characteristics")["mttf"], 3).alias("mttf"))
+
+
+def perturbed_schemas(spark, sf_dir):
+    rows, gold, _ = workload.schemas(1, 700)
+    return spark.createDataFrame([(r[0], r[1], r[2], g) for r, g in zip(rows, gold, strict=True)], "source_id string, pos int, name string, concept string")
+
+
 # Experiments on synthetic universes -----------------------------------------------------------------------------------------
 
 SCALE = 0.01
@@ -599,6 +652,7 @@ QUERIES = {
     "tabu_constrained_subset": _heuristic("tabu", pins=("0", "1")), "gold_native_pairs": gold_native_pairs, "true_ga_scores": true_ga_scores, "missed_concepts": missed_concepts, "top_attributes_per_source": top_attributes_per_source, "tuple_sets_ops": tuple_sets_ops,
     "coverage_rollup_region": coverage_rollup_region, "coverage_cube_events": coverage_cube_events, "score_pivot": score_pivot, "score_unpivot": score_unpivot, "asof_characteristic": asof_characteristic, "interval_join_events": interval_join_events,
     "sources_without_match": sources_without_match, "sources_with_match": sources_with_match, "running_best_trace": running_best_trace, "cardinality_quantiles": cardinality_quantiles, "json_props_elements": json_props_elements, "sql_functions": sql_functions,
+    "lateral_top_parts": lateral_top_parts, "full_outer_solution_diff": full_outer_solution_diff, "trace_delta": trace_delta, "cardinality_ntile": cardinality_ntile, "url_hosts": url_hosts, "coverage_grouping_sets": coverage_grouping_sets, "synthetic_sources": synthetic_sources, "perturbed_schemas": perturbed_schemas,
     "stream_signature": stream_signature, "stream_window_coverage": stream_window_coverage, "experiment_ga_quality": experiment_ga_quality, "experiment_overall_quality": experiment_overall_quality, "experiment_search_methods": experiment_search_methods,
     "experiment_weight_steering": experiment_weight_steering, "experiment_weight_perturbation": experiment_weight_perturbation, "experiment_time": experiment_time,
 }
