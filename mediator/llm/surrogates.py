@@ -64,8 +64,17 @@ def gender(given: str) -> str:
     return next((g for (_, g), names in GIVEN.items() if given in names), "")
 
 
+DIGIT = re.compile(r"\d")
+HINTS = ("@", "AKIA", "password=", "token = ", *TITLES)
+
+
 def entities(text: str):
-    """(start, end, kind, entity) in order. The parts of a name are entities of kind given and a gender, or family."""
+    """(start, end, kind, entity) in order. The parts of a name are entities of kind given and a gender, or family.
+
+    Every entity holds a digit or one of HINTS, so texts without any are not scanned further.
+    """
+    if not any(h in text for h in HINTS) and not DIGIT.search(text):
+        return
     for m in PATTERN.finditer(text):
         kind = m.lastgroup
         if kind == "name":
