@@ -92,7 +92,7 @@ class Pieces:
 
 
 class Codec:
-    KEPT = 300_000
+    KEPT = 500_000
 
     def __init__(self, model: bytes):
         self.pieces = Pieces(model)
@@ -101,6 +101,7 @@ class Codec:
         self.old: dict[str, bytes] = {}
         self.pairs: dict[int, bool] = {}
         self.heads = {t[:k] for t in self.pieces.ids for k in range(1, len(t) + 1)}
+        self.length = list(map(len, self.pieces.text))
         self.names, self.states, self.next = [""], {"": 0}, [{}]
 
     def merged(self, text: str) -> list[str]:
@@ -190,7 +191,36 @@ class Codec:
                     n -= to
         release(n)
 
+    def _short(self, text: str) -> bytes | None:
+        """search() for a BPE model and a text shorter than what the window keeps, so that nothing is released before its end. None if some character has no piece."""
+        step, pairs, length = self.next, self.pairs, self.length
+        last = [UNKNOWN]
+        state = n = 0
+        for c in text:
+            n += 1
+            found = step[state].get(c)
+            state, ends = found if found is not None else self._step(state, c)
+            t = UNKNOWN
+            for piece, k in ends:
+                a = last[n - k]
+                ok = True if a < 0 else pairs.get(a << 32 | piece)
+                if ok or (ok is None and self.follows(a, piece)):
+                    t = piece
+                    break
+            if t < 0:
+                return None
+            last.append(t)
+        out = array("i")
+        while n:
+            t = last[n]
+            out.append(t)
+            n -= length[t]
+        out.reverse()
+        return out.tobytes()
+
     def chunk(self, text: str) -> bytes:
+        if self.bpe and len(text) < 8 * self.pieces.longest and not text.startswith(SPACE * 2) and (short := self._short(text)) is not None:
+            return short
         out = array("i")
 
         def commit(t: int, c: str) -> None:
@@ -222,6 +252,8 @@ class Codec:
         """Ids as packed 32-bit integers."""
         if not text:
             return b""
+        if self.pieces.split and self.pieces.dummy_prefix and "  " not in text and text[0] != " " and text[-1] != " " and SPACE not in text:
+            return self._words(text.split(" "))
         whole = (SPACE if self.pieces.dummy_prefix else "") + text.replace(" ", SPACE)
         if not self.pieces.split:
             return self.chunk(whole)
@@ -240,6 +272,20 @@ class Codec:
             out.append(packed)
         return b"".join(out)
 
+    def _words(self, words: list[str]) -> bytes:
+        """Words with one space before each, kept without it."""
+        out = list(map(self.young.get, words))
+        for i, packed in enumerate(out):
+            if packed is None:
+                word = words[i]
+                packed = self.young.get(word) or self.old.get(word) or self.chunk(SPACE + word)
+                out[i] = packed
+                if len(word) <= 64:
+                    self.young[word] = packed
+        if len(self.young) >= self.KEPT:
+            self.old, self.young = self.young, {}
+        return b"".join(out)
+
     def decode(self, ids) -> str:
         data = b"".join(map(self.pieces.raw.__getitem__, ids))
         return (data[1:] if self.pieces.dummy_prefix and data[:1] == b" " else data).decode(errors="replace")
