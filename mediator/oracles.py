@@ -83,13 +83,13 @@ def _signature(b: int, name: str = "sig") -> str:
 _ZERO = "bit_count((~bits & (bits + 1)) - 1)"
 
 
-def _estimate(b: int, correction: str) -> str:
+def _estimate(b: int, correction: str, sizes=SIZES) -> str:
     phi, bias = 0.77351, 1.75
     raw = f"{b / phi!r} * pow(2.0, r / {float(b)!r})"
     less = f"{b / phi!r} * (pow(2.0, r / {float(b)!r}) - pow(2.0, -{bias} * r / {float(b)!r}))"
     linear = f"{float(b)!r} * ln({float(b)!r} / nullif({b} - used, 0))"
     value = {"none": raw, "bias": less, "hybrid": f"CASE WHEN used < {b} AND {linear} < {2.5 * b!r} THEN {linear} ELSE {less} END"}[correction]
-    return f"WITH {_TUPLES['supplier']}, {_cands(SIZES)}, {_signature(b)}, u AS (SELECT c, bucket, bit_or(bits) AS bits FROM cand JOIN sig USING (s) GROUP BY c, bucket), r AS (SELECT c, CAST(sum({_ZERO}) AS DOUBLE) AS r, count(*) AS used FROM u GROUP BY c) SELECT c AS cand_id, round({value}, 6) AS n_hat FROM r"
+    return f"WITH {_TUPLES['supplier']}, {_cands(sizes)}, {_signature(b)}, u AS (SELECT c, bucket, bit_or(bits) AS bits FROM cand JOIN sig USING (s) GROUP BY c, bucket), r AS (SELECT c, CAST(sum({_ZERO}) AS DOUBLE) AS r, count(*) AS used FROM u GROUP BY c) SELECT c AS cand_id, round({value}, 6) AS n_hat FROM r"
 
 
 _NUMBERS = {
@@ -177,6 +177,11 @@ SQL = {
     "pcsa_multihash": f"WITH {_TUPLES['supplier']}, w AS (SELECT s, CAST(i AS INTEGER) AS bucket, {_HASH.format(chr(40) + 'CAST(i AS VARCHAR) || ' + chr(39) + ':' + chr(39) + ' || k' + chr(41))} AS w FROM t, range(0, 8) AS r(i)) SELECT s AS source_id, bucket, bit_or({_LOW.format(60)}) AS bits FROM w GROUP BY s, bucket",
     "pcsa_union": f"WITH {_TUPLES['supplier']}, {_cands(SIZES)}, {_signature(64)} SELECT c AS cand_id, bucket, bit_or(bits) AS bits FROM cand JOIN sig USING (s) GROUP BY c, bucket",
     "pcsa_estimate_raw": _estimate(256, "none"), "pcsa_estimate_bias": _estimate(256, "bias"), "pcsa_estimate": _estimate(256, "hybrid"),
+    "pcsa_error": f"WITH est AS ({_estimate(4096, 'hybrid', range(1, 11)).replace('round(', '(').replace(', 6) AS n_hat', ') AS n_hat')}), {_TUPLES['supplier']}, {_cands(range(1, 11))}, ex AS (SELECT c AS cand_id, count(DISTINCT k) AS n FROM cand JOIN t USING (s) GROUP BY c), e AS (SELECT abs(n_hat - n) / n AS e FROM est JOIN ex USING (cand_id)) SELECT count(*) AS n, round(max(e), 6) AS worst, max(e) <= 0.07 AS within FROM e",
+    **{f"approx_distinct_{k}": f"WITH {_cands(SIZES)} SELECT DISTINCT CAST(c AS BIGINT) AS cand_id, true AS within FROM cand" for k in ("hll", "theta")},
+    "similarity_combined": f"WITH n AS (SELECT DISTINCT p_name AS name, {GRAMS.format('lower(p_name)')} AS g, list_distinct(string_split(lower(p_name), ' ')) AS w FROM part), p AS (SELECT a.name AS x, b.name AS y, greatest({_jaccard('a.g', 'b.g')}, {_jaccard('a.w', 'b.w')}) AS sim FROM n a JOIN n b ON a.name <= b.name) SELECT x, y, round(sim, 6) AS sim FROM p WHERE sim >= 0.75",
+    "gold_native_pairs": _components() + r", gold AS (SELECT id, CASE WHEN name IN ('doc_id', 'text') THEN name WHEN regexp_matches(name, '_(custkey|suppkey|partkey|orderkey|nationkey|regionkey|acctbal)$') THEN regexp_extract(name, '_(\w+)$', 1) END AS concept FROM attrs), p AS (SELECT x.id AS a, y.id AS b FROM m x JOIN m y ON x.ga_id = y.ga_id AND x.id < y.id), q AS (SELECT x.id AS a, y.id AS b FROM gold x JOIN gold y ON x.concept = y.concept AND x.id < y.id) SELECT (SELECT count(*) FROM p) AS n_found, (SELECT count(*) FROM q) AS n_gold, (SELECT count(*) FROM p JOIN q ON p.a = q.a AND p.b = q.b) AS n_both",
+    "top_cardinality_subset": f"WITH {_ENUM}, top AS (SELECT i FROM src ORDER BY n DESC, s LIMIT 4), mask AS (SELECT CAST(sum(CAST(1 AS BIGINT) << i) AS BIGINT) AS c FROM top) SELECT sources, round({_Q}, 6) AS q FROM sc JOIN mask ON sc.c = mask.c",
     "bitmap_union_exact": f"WITH {_TUPLES['supplier']}, {_cands(SIZES)} SELECT c AS cand_id, count(DISTINCT k) AS n FROM cand JOIN t USING (s) GROUP BY c",
     "leave_one_out": f"WITH {_TUPLES['supplier']}, {_cands((3, 5))}, {_signature(16)}, b AS (SELECT DISTINCT c, bucket FROM cand JOIN sig USING (s)), x AS (SELECT cand.c AS c, cand.s AS s, b.bucket AS bucket FROM cand JOIN b ON cand.c = b.c) SELECT x.c AS cand_id, x.s AS source_id, x.bucket AS bucket, coalesce(bit_or(sig.bits), 0) AS bits FROM x JOIN cand o ON o.c = x.c LEFT JOIN sig ON sig.s = o.s AND sig.bucket = x.bucket AND o.s <> x.s GROUP BY x.c, x.s, x.bucket",
     "pairwise_overlap": f"WITH {_TUPLES['supplier']} SELECT l.s AS s1, r.s AS s2, count(*) AS n_common FROM t l JOIN t r ON l.k = r.k AND l.s < r.s GROUP BY l.s, r.s",
