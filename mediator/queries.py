@@ -604,7 +604,7 @@ def experiment_search_methods(spark, sf_dir):
     """All methods on one problem, three seeds each."""
     u, problem = _syn(spark, 100)
     jobs = [("", method, ProblemSpec(10), seed) for method in search.METHODS for seed in range(3)]
-    options = {"tabu": {"max_iter": 10, "patience": 6, "swap_sample": 300}} | {m: {"budget": 600} for m in ("local", "anneal", "swarm")}
+    options = {"tabu": {"max_iter": 10, "patience": 6, "swap_sample": 300}} | {m: {"budget": 3500} for m in ("local", "anneal", "swarm")}
     return search.walks(spark, problem, jobs, **options).groupBy("method").agg(R6(F.max("q")).alias("best_q"), R6(F.avg("q")).alias("mean_q"), F.max("evaluations").alias("evaluations"))
 
 
