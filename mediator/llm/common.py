@@ -53,7 +53,7 @@ def gathered(df: DataFrame) -> DataFrame:
     return df.coalesce(4 * df.sparkSession.sparkContext.defaultParallelism)
 
 
-def packed(docs: DataFrame, *columns: str) -> DataFrame:
+def packed(docs: DataFrame, *columns: str | Column) -> DataFrame:
     """The whole row as own, next to the columns that an operator reads: no other column can clash with what it adds. own.* unpacks."""
     return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("own"), *columns)
 

@@ -108,13 +108,18 @@ def fingerprint(text: bytes, shingle: int = 4, seed: int = 42) -> int:
 def _fingerprints(batches):
     for batch in chunks(batches, 1):
         fps = np.array([fingerprint(t) for t in as_bytes(batch.column(1))], dtype=np.uint64).view(np.int64)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps)], names=["doc_id", "fp"])
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps), *batch.columns[2:]], names=["doc_id", "fp", *batch.schema.names[2:]])
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(_fingerprints, "doc_id long, fp long")
 
 
+def _text_key():
+    """Tells the texts under one id, or under none, apart; null from empty too."""
+    return F.coalesce(F.md5(F.col("text").cast("binary")), F.lit("")).alias("text_key")
+
+
 def _replicate(pairs: bool):
     def run(batches):
         for batch in batches:
@@ -248,23 +253,35 @@ def _stars(edges: DataFrame) -> DataFrame:
 MANY = 20_000_000
 
 
-def groups(docs: DataFrame, threshold: int = 4, pairs: bool | None = None) -> DataFrame:
-    """doc_id, fp, component_id (smallest doc_id that links reach; null ids only if there is no other)."""
-    marks = written(fingerprints(docs), "fingerprints")
-    distinct = marks.groupBy("fp").agg(F.min("doc_id").alias("low"))
+def _lowest(marks: DataFrame, low, threshold: int = 4, pairs: bool | None = None) -> tuple[DataFrame, DataFrame]:
+    """(fp, low, root) of the distinct fingerprints, and (root, low) of the components: the least low of each."""
+    distinct = marks.groupBy("fp").agg(F.min(low).alias("low"))
     if pairs is None:
         pairs = distinct.count() > MANY
     roots = components(links(distinct, threshold, pairs))
     rooted = distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
-    lowest = rooted.groupBy("root").agg(F.min("low").alias("component_id"))
+    return rooted, rooted.groupBy("root").agg(F.min("low").alias("low"))
+
+
+def groups(docs: DataFrame, threshold: int = 4, pairs: bool | None = None) -> DataFrame:
+    """doc_id, fp, component_id (smallest doc_id that links reach; null ids only if there is no other)."""
+    marks = written(fingerprints(docs), "fingerprints")
+    rooted, lowest = _lowest(marks, F.col("doc_id"), threshold, pairs)
+    lowest = lowest.select("root", F.col("low").alias("component_id"))
     return marks.join(rooted.join(lowest, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
 
 
 def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
-    """The document with the smallest id of each component; rows that repeat it fall to one. Null ids are kept only where they are alone."""
-    kept = groups(docs, **options).filter(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("kept_id")).distinct()
-    own = packed(docs, "doc_id").join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi")
-    return own.dropDuplicates(["doc_id"]).select("own.*")
+    """One row of each component: that with the smallest id, null ids last, then the smallest text key.
+
+    Rows are told apart by id and text, as ids may be null or repeated; rows equal in both fall to one.
+    """
+    keyed = docs.select("doc_id", "text", _text_key())
+    marks = written(keyed.mapInArrow(_fingerprints, "doc_id long, fp long, text_key string"), "fingerprints")
+    _, lowest = _lowest(marks, F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "text_key"), **options)
+    kept = lowest.select(F.col("low.doc_id").alias("kept_id"), F.col("low.text_key").alias("kept_key"))
+    own = packed(docs, "doc_id", _text_key()).join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")) & (F.col("text_key") == F.col("kept_key")), "left_semi")
+    return own.dropDuplicates(["doc_id", "text_key"]).select("own.*")
 
 
 def op6_simhash(spark, sf_dir: str) -> DataFrame:
