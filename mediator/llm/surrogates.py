@@ -1,7 +1,7 @@
 """PII: keyed, type-consistent surrogates.
 
-Detected entities (mail addresses, phone and card numbers, IPv4 addresses, access keys, secrets after password= or
-token=, and names after a title) get replacements from HMAC-SHA256 of a key, the type, the entity and an attempt number.
+Detected entities (mail addresses, phone numbers, card numbers, IPv4 addresses, access keys, secrets of four characters and more
+after password or token and a colon or equals sign, and names after a title) get replacements from HMAC-SHA256 of a key, the type, the entity and an attempt number.
 Letters stay letters of the same case and script, digits digits, separators stay. Cards keep issuer digit and check digit, phones
 their country code, addresses valid octets, mail addresses one surrogate domain for each domain; names come
 from lists by script and, where title or first name tell it, gender, and each part of a name is replaced by itself,
@@ -43,10 +43,13 @@ ALPHABETS = {"latin": "abcdefghijklmnopqrstuvwxyz", "cyrillic": "абвгдеж
 PATTERN = re.compile(
     r"(?P<mail>(?<![\w.+-])[A-Za-z0-9_+][A-Za-z0-9._+-]{0,63}@(?:[A-Za-z0-9-]{1,63}\.){1,8}[A-Za-z]{2,24})"
     r"|(?P<card>(?<![\d.-])\d{4}(?:[ -]?\d{4}){3}(?![\d-]))"
+    r"|(?P<card2>(?<![\d.-])(?:\d{13,19}|\d{4}(?:[ -]\d{3,6}){2,4})(?![\d-]))"
     r"|(?P<address>(?<![\d.])(?:\d{1,3}\.){3}\d{1,3}(?![\d]))"
     r"|(?P<phone>(?<![\w+])\+?\d{1,3}[ .-]?\(\d{2,4}\)[ .-]?\d{3}[ .-]?\d{3,4}(?!\d))"
+    r"|(?P<phone2>(?<![\w+.-])(?:\+?\d{1,3}[ .-])?(?:\(\d{3}\)[ .-]?|\d{3}[ .-])\d{3}[ .-]\d{4}(?!\d))"
+    r"|(?P<phone3>(?<![\w+])\+\d(?:[ .-]?\d){7,14}(?!\d))"
     r"|(?P<access>\bAKIA[0-9A-Z]{16}\b)"
-    r"|(?<=password=)(?P<secret>[^\s'\"]{4,128})|(?<=token = )(?P<secret2>[^\s]{4,128})"
+    r"|(?ai:password|token)['\"]?[ \t]*[:=]{1,2}>?[ \t]*['\"]?(?P<secret>(?:[^\s'\"]|['\"]+(?!['\"\s,;:.)\]}>/]|$)){4,})"
     r"|\b(?P<title>" + "|".join(sorted(TITLES, key=len, reverse=True)) + r")\.? (?P<name>[^\W\d_][\w'-]{1,39}(?: [^\W\d_a-zà-ÿа-я][\w'-]{1,39}){0,2})"
 )
 
@@ -65,19 +68,23 @@ def gender(given: str) -> str:
 
 
 DIGIT = re.compile(r"\d")
-HINTS = ("@", "AKIA", "password=", "token = ", *TITLES)
+HINTS = ("@", "AKIA", *TITLES)
+KEY_WORDS = ("password", "token")
 
 
 def entities(text: str):
     """(start, end, kind, entity) in order. The parts of a name are entities of kind given and a gender, or family.
 
-    Every entity holds a digit or one of HINTS, so texts without any are not scanned further.
+    Every entity holds a digit, one of HINTS or, in any case, one of KEY_WORDS, so texts without any are not scanned further.
     """
-    if not any(h in text for h in HINTS) and not DIGIT.search(text):
+    if not DIGIT.search(text) and not any(h in text for h in HINTS) and not any(h in low for low in [text.lower()] for h in KEY_WORDS):
         return
-    for m in PATTERN.finditer(text):
-        kind = m.lastgroup
-        if kind == "name":
+    start = 0
+    while m := PATTERN.search(text, start):
+        kind, start = m.lastgroup, m.end()
+        if kind == "card2" and not (13 <= len(digits := re.sub(r"\D", "", m[kind])) <= 19 and _luhn(digits) == 0):
+            start = m.start() + 1  # no card, but what it holds may be a phone number
+        elif kind == "name":
             parts, sex, at = m["name"].split(" "), TITLES[m["title"]], m.start("name")
             if not parts[0][0].isupper():
                 continue
@@ -86,7 +93,7 @@ def entities(text: str):
                 yield at, at + len(part), f"given {sex or gender(part) or 'mf'[_number('', 'sex', part, 0) % 2]}" if first else "family", part
                 at += len(part) + 1
         else:
-            yield *m.span(kind), kind.rstrip("2"), m[kind]
+            yield *m.span(kind), kind.rstrip("23"), m[kind]
 
 
 def _number(key: str, kind: str, entity: str, attempt: int) -> int:
@@ -115,6 +122,19 @@ def _luhn(digits: str) -> int:
     return sum(sum(divmod(2 * int(c), 10)) if i % 2 else int(c) for i, c in enumerate(reversed(digits))) % 10
 
 
+def _country(phone: str) -> int:
+    """Length of the part of a phone number that stays: the country code, as far as it is marked or told by its first digits."""
+    if "(" in phone:
+        return phone.index("(")
+    if m := re.match(r"\+?\d{1,3}(?=[ .-]\d{3}[ .-]\d{3}[ .-]\d{4}$)", phone):
+        return m.end()
+    return 1 + (1 if phone[1] in "17" else 2 if phone[1:3] in TWO_DIGITS else 3) if phone[0] == "+" else 0
+
+
+#: The country codes of two digits; those that begin with 1 or 7 have one, all others three.
+TWO_DIGITS = "20 27 30 31 32 33 34 36 39 40 41 43 44 45 46 47 48 49 51 52 53 54 55 56 57 58 60 61 62 63 64 65 66 81 82 84 86 90 91 92 93 94 95 98".split()
+
+
 def surrogate(key: str, kind: str, entity: str, attempt: int = 0) -> str:
     n = _number(key, kind, entity, attempt)
     if kind == "mail":
@@ -129,7 +149,7 @@ def surrogate(key: str, kind: str, entity: str, attempt: int = 0) -> str:
     if kind == "address":
         return ".".join(str(1 + (n >> 16 * i) % 254) for i in range(4))
     if kind == "phone":
-        return _shaped(entity, n, entity.index("("))
+        return _shaped(entity, n, _country(entity))
     if kind == "access":
         return entity[:4] + "".join("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"[(n >> 5 * i) % 32] for i in range(len(entity) - 4))
     if kind.startswith("given") or kind == "family":
