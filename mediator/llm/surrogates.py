@@ -101,6 +101,7 @@ def _number(key: str, kind: str, entity: str, attempt: int) -> int:
 
 
 def _shaped(text: str, n: int, keep: int = 0) -> str:
+    """text with other letters and digits; keep characters stay. Each n below _space(text) gives another one."""
     out = []
     for i, c in enumerate(text):
         alphabet = ALPHABETS[script(c)]
@@ -118,6 +119,53 @@ def _shaped(text: str, n: int, keep: int = 0) -> str:
     return "".join(out)
 
 
+#: Attempts that draw at random; those beyond count through the values that the format has, and then through longer ones.
+DRAWS = 8
+MOST = 1 << 30
+
+
+def _space(text: str) -> int:
+    """How many values _shaped has for a text, MOST at most."""
+    size, hexadecimal = 1, all(x in "0123456789abcdefABCDEF" for x in text)
+    for c in text:
+        size *= 10 if c.isdigit() else 1 if not c.isalpha() else 6 if hexadecimal and c.lower() in "abcdef" else len(ALPHABETS[script(c)])
+        if size > MOST:
+            return MOST
+    return size
+
+
+def _lettered(text: str) -> str:
+    """The text, or as many letters if it has no letter and digit to replace."""
+    return text if any(c.isalpha() or c.isdigit() for c in text) else "z" * max(1, len(text))
+
+
+def _counted(key: str, kind: str, entity: str, text: str, attempt: int) -> str:
+    """A replacement for text, a mail's local part or a secret: at random, then the next ones after a random one, then with letters added."""
+    text = _lettered(text)
+    if attempt < DRAWS:
+        return _shaped(text, _number(key, kind, entity, attempt))
+    offset, start = attempt - DRAWS, _number(key, kind, entity, DRAWS)
+    while offset >= _space(text):
+        offset -= _space(text)
+        text += "z"
+    return _shaped(text, (start + offset) % _space(text) if _space(text) < MOST else start + offset)
+
+
+def _lap(kind: str, entity: str, attempt: int) -> int:
+    """The first attempt after this one that has a longer value."""
+    text, end = _lettered(entity.partition("@")[0] if kind == "mail" else entity), DRAWS
+    while end <= attempt:
+        end += _space(text)
+        text += "z"
+    return end
+
+
+def _pool(kind: str, value: str) -> str:
+    """Equal for all values that one format has: letters and digits of the part that varies as classes."""
+    head, at, rest = value.partition("@") if kind == "mail" else (value, "", "")
+    return "".join("0" if c.isdigit() else (ALPHABETS[script(c)][-1].upper() if c.isupper() else ALPHABETS[script(c)][-1]) if c.isalpha() else c for c in head) + at + rest
+
+
 def _luhn(digits: str) -> int:
     return sum(sum(divmod(2 * int(c), 10)) if i % 2 else int(c) for i, c in enumerate(reversed(digits))) % 10
 
@@ -140,7 +188,7 @@ def surrogate(key: str, kind: str, entity: str, attempt: int = 0) -> str:
     if kind == "mail":
         local, _, domain = entity.partition("@")
         host, _, top = domain.rpartition(".")
-        return f"{_shaped(local, n)}@{_shaped(host, _number(key, 'domain', domain.lower(), 0))}.{top}"
+        return f"{_counted(key, kind, entity, local, attempt)}@{_shaped(host, _number(key, 'domain', domain.lower(), 0))}.{top}"
     if kind == "card":
         out = _shaped(entity, n, 1)
         if _luhn(re.sub(r"\D", "", entity)) == 0:
@@ -154,12 +202,13 @@ def surrogate(key: str, kind: str, entity: str, attempt: int = 0) -> str:
         return entity[:4] + "".join("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"[(n >> 5 * i) % 32] for i in range(len(entity) - 4))
     if kind.startswith("given") or kind == "family":
         s = script(entity)
+        more = _shaped(ALPHABETS[s][-1] * (attempt // 4), n >> 128)
         if kind == "family":
             a, b = FAMILY.get(s, (ONSETS, CODAS))
-            return a[n % len(a)] + b[(n >> 64) % len(b)] + ("" if attempt < 4 else _shaped("a" * (attempt // 4), n >> 128) if s == "latin" else b[(n >> 128) % len(b)] * (attempt // 4))
+            return a[n % len(a)] + b[(n >> 64) % len(b)] + more
         names = GIVEN[s, kind[-1]]
-        return names[n % len(names)] + ("" if attempt < 4 else "-" + names[(n >> 64) % len(names)] + ("-" + _shaped("Aaaa", n >> 128) if attempt >= 8 else ""))
-    return _shaped(entity, n)
+        return names[n % len(names)] + ("" if attempt < 4 else "-" + names[(n >> 64) % len(names)] + ("-" + more.capitalize() if attempt >= 8 else ""))
+    return _counted(key, kind, entity, entity, attempt)
 
 
 def distinct_entities(docs: DataFrame) -> DataFrame:
@@ -179,12 +228,43 @@ def drawn(rows: DataFrame, key: str) -> DataFrame:
     return rows.mapInArrow(run, "kind string, entity string, attempt int, surrogate string")
 
 
-def assign(found: DataFrame, key: str, rounds: int = 64) -> DataFrame:
-    """(kind, entity, attempt, surrogate): no two entities of a kind share a surrogate, and no surrogate is an original of its kind."""
+def _next_free(pending: DataFrame, taken: DataFrame, key: str) -> DataFrame:
+    """pending with the next attempts that give free values, in formats whose values random draws no longer find: pools so full are small, one task walks each."""
+    def with_pool(rows):
+        def run(batches):
+            for b in batches:
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array([_pool(k, x) for k, x in zip(b.column(0).to_pylist(), b.column(b.num_columns - 1).to_pylist(), strict=True)], pa.string())], names=[*b.schema.names, "pool"])
+
+        return rows.mapInArrow(run, T.StructType([*rows.schema.fields, T.StructField("pool", T.StringType())]))
+
+    def walk(rows, used):
+        import pandas as pd
+
+        used, out = set(used["surrogate"]), []
+        for _, entity, kind, attempt in sorted((_space(_lettered(e.partition("@")[0])), e, k, a) for k, e, a in zip(rows["kind"], rows["entity"], rows["attempt"], strict=True)):
+            end = _lap(kind, entity, attempt)
+            attempt = next((a for a in range(attempt, end) if surrogate(key, kind, entity, a) not in used), end)
+            used.add(surrogate(key, kind, entity, attempt))
+            out.append((kind, entity, attempt))
+        return pd.DataFrame(out, columns=["kind", "entity", "attempt"])
+
+    asked = written(with_pool(drawn(pending, key)), "asked")
+    there = with_pool(taken.join(asked.select("kind").distinct(), "kind", "left_semi").select("kind", "surrogate")).join(asked.select("kind", "pool").distinct(), ["kind", "pool"], "left_semi")
+    return asked.groupBy("kind", "pool").cogroup(there.groupBy("kind", "pool")).applyInPandas(walk, "kind string, entity string, attempt int")
+
+
+def assign(found: DataFrame, key: str) -> DataFrame:
+    """(kind, entity, attempt, surrogate): no two entities of a kind share a surrogate, and no surrogate is an original of its kind.
+
+    It ends for any number of entities: names grow with the attempt, mails and secrets take the next free value after DRAWS attempts, all others have 10^9 values and more.
+    """
     found = written(found, "entities")
     originals = found.select("kind", F.col("entity").alias("surrogate"))
-    pending, settled = found.withColumn("attempt", F.lit(0)), None
-    for _ in range(rounds):
+    pending, settled, attempts = found.withColumn("attempt", F.lit(0)), None, 0
+    while True:
+        counted = F.col("kind").isin("mail", "secret")
+        if attempts >= DRAWS and pending.filter(counted).first() is not None:
+            pending = written(_next_free(pending.filter(counted), originals.unionByName(settled.select("kind", "surrogate")), key).unionByName(pending.filter(~counted)), "next")
         draws = written(drawn(pending, key), "draws")
         free = draws.join(originals, ["kind", "surrogate"], "left_anti")
         if settled is not None:
@@ -192,9 +272,9 @@ def assign(found: DataFrame, key: str, rounds: int = 64) -> DataFrame:
         won = free.groupBy("kind", "surrogate").agg(F.min("entity").alias("entity"), F.min_by("attempt", "entity").alias("attempt")).select("kind", "entity", "attempt", "surrogate")
         settled = written(won if settled is None else settled.unionByName(won), "settled")
         pending = written(draws.join(settled.select("kind", "entity"), ["kind", "entity"], "left_anti").select("kind", "entity", (F.col("attempt") + 1).alias("attempt")), "pending")
+        attempts += 1
         if pending.first() is None:
             return settled
-    raise ValueError("surrogates of some kind are used up")
 
 
 def pseudonymise(docs: DataFrame, key: str, max_broadcast: int = 100_000) -> DataFrame:
