@@ -18,6 +18,10 @@ from ..model import ProblemSpec, Solution
 from .problem import Problem
 
 
+#: Up to so many swaps are all scored; of more, a sample.
+FULL_SWAPS = 20_000
+
+
 class Walk:
     """Scoring with memory and counters, and the moves, for one method and seed."""
 
@@ -78,7 +82,7 @@ class Walk:
             rows.append(np.stack([free, np.full(len(free), -1)], axis=1))
         if swap and len(free) and len(out):
             pairs = np.stack([np.repeat(free, len(out)), np.tile(out, len(free))], axis=1)
-            if len(pairs) > self.swap_sample:
+            if len(pairs) > max(FULL_SWAPS, self.swap_sample):
                 pairs = pairs[np.sort(self.rng.choice(len(pairs), self.swap_sample, replace=False))]
             rows.append(pairs)
         return np.concatenate(rows) if rows else np.zeros((0, 2), dtype=int)

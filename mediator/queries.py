@@ -566,6 +566,8 @@ def perturbed_schemas(spark, sf_dir):
 # Experiments on synthetic universes -----------------------------------------------------------------------------------------
 
 SCALE = 0.01
+#: Lets a walk end by its own 60 steps, or 20 without gain, and not by a number of evaluations.
+UNCUT = {"budget": 10_000_000}
 
 
 def _syn(spark, n):
@@ -583,7 +585,7 @@ def experiment_ga_quality(spark, sf_dir):
     """True GAs, attributes in them, missed and false ones, choosing 10 to 50 of 200 sources."""
     u, problem = _syn(spark, 200)
     jobs = [(str(m), "tabu", ProblemSpec(m), 0) for m in (10, 20, 30, 40, 50)]
-    found = search.walks(spark, problem, jobs, tabu={"max_iter": 12, "patience": 6, "swap_sample": 300}).collect()
+    found = search.walks(spark, problem, jobs, tabu=UNCUT).collect()
     rows = []
     for r in found:
         chosen = set(json.loads(r["sources"]))
@@ -596,7 +598,7 @@ def experiment_overall_quality(spark, sf_dir):
     """Overall quality by m and by constraints, 200 sources."""
     u, problem = _syn(spark, 200)
     jobs = [(f"{m}|{name}", "tabu", spec, 0) for m in (10, 20, 30) for name, spec in _settings(u, problem, ProblemSpec(m), workload.SETTINGS).items()]
-    found = search.walks(spark, problem, jobs, tabu={"max_iter": 8, "patience": 4, "swap_sample": 200})
+    found = search.walks(spark, problem, jobs, tabu=UNCUT)
     return found.select(F.split("label", "\\|")[0].cast("int").alias("m"), F.split("label", "\\|")[1].alias("constraints"), R6("q").alias("q"), "evaluations")
 
 
@@ -604,7 +606,7 @@ def experiment_search_methods(spark, sf_dir):
     """All methods on one problem, three seeds each."""
     u, problem = _syn(spark, 100)
     jobs = [("", method, ProblemSpec(10), seed) for method in search.METHODS for seed in range(3)]
-    options = {"tabu": {"max_iter": 10, "patience": 6, "swap_sample": 300}} | {m: {"budget": 3500} for m in ("local", "anneal", "swarm")}
+    options = {"tabu": {"max_iter": 10, "patience": 6}} | {m: {"budget": 10_000} for m in ("local", "anneal", "swarm")}
     return search.walks(spark, problem, jobs, **options).groupBy("method").agg(R6(F.max("q")).alias("best_q"), R6(F.avg("q")).alias("mean_q"), F.max("evaluations").alias("evaluations"))
 
 
@@ -612,7 +614,7 @@ def experiment_weight_steering(spark, sf_dir):
     """Cardinality of the solution as its weight grows."""
     u, problem = _syn(spark, 200)
     jobs = [(str(i / 10), "tabu", ProblemSpec(20, rebalance(DEFAULT_WEIGHTS, "cardinality", i / 10)), 0) for i in range(1, 11)]
-    found = search.walks(spark, problem, jobs, tabu={"max_iter": 6, "patience": 3, "swap_sample": 200})
+    found = search.walks(spark, problem, jobs, tabu=UNCUT)
     return found.select(F.col("label").cast("double").alias("weight"), F.get_json_object("scores", "$.cardinality").cast("double").alias("cardinality"), R6("q").alias("q"))
 
 
@@ -621,7 +623,7 @@ def experiment_weight_perturbation(spark, sf_dir):
     u, problem = _syn(spark, 100)
     rng = np.random.default_rng(8)
     specs = [ProblemSpec(10)] + [ProblemSpec(10, scaled(DEFAULT_WEIGHTS, {n: float(rng.uniform(0.85, 1.15)) for n in DEFAULT_WEIGHTS})) for _ in range(5)]
-    found = {int(r["label"]): r for r in search.walks(spark, problem, [(str(i), "tabu", s, 0) for i, s in enumerate(specs)], tabu={"max_iter": 12, "patience": 6, "swap_sample": 400}).collect()}
+    found = {int(r["label"]): r for r in search.walks(spark, problem, [(str(i), "tabu", s, 0) for i, s in enumerate(specs)], tabu=UNCUT).collect()}
     base = found[0]
     gas = lambda r: {tuple(m) for m, _, _ in json.loads(r["gas"])}
     rows = [(i, len(set(json.loads(base["sources"])) - set(json.loads(r["sources"]))), max(len(gas(base) - gas(r)), len(gas(r) - gas(base)))) for i, r in sorted(found.items()) if i]
@@ -633,7 +635,7 @@ def experiment_time(spark, sf_dir):
     out = None
     for n in (100, 200, 400):
         u, problem = _syn(spark, n)
-        got = search.walks(spark, problem, [(str(n), "tabu", ProblemSpec(20), 0)], tabu={"max_iter": 4, "patience": 4, "swap_sample": 20_000})
+        got = search.walks(spark, problem, [(str(n), "tabu", ProblemSpec(20), 0)], tabu={"max_iter": 4, "patience": 4})
         got = got.select(F.col("label").cast("int").alias("n_sources"), R6("q").alias("q"), "evaluations")
         out = got if out is None else out.unionAll(got)
     return out
