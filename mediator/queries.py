@@ -366,20 +366,104 @@ def qef_sum(weights):
     return sum((F.col(c) * w for c, w in weights.items()), F.lit(0.0))
 
 
-def _heuristic(method, pins=(), **options):
+SEARCH_WEIGHTS = {"cardinality": 0.25 / 0.75, "coverage": 0.2 / 0.75, "redundancy": 0.15 / 0.75, "acctbal": 0.15 / 0.75}
+
+
+def _id_text(sources):
+    ids = F.transform(F.from_json(sources, "array<string>"), lambda x: x.cast("long"))
+    return F.array_join(F.transform(F.sort_array(ids), lambda x: x.cast("string")), ",")
+
+
+def _heuristic(method, pins=(), universe=_first_suppliers, least=CHOOSE, **options):
+    """Walks start from sets of m sources; with least below CHOOSE there are walks for each m from there, as smaller sets may be better and lie beyond worse ones."""
     def query(spark, sf_dir):
-        problem = Problem.of(_first_suppliers(spark, sf_dir), {"acctbal": "higher"}, exact=True)
-        weights = {"cardinality": 0.25 / 0.75, "coverage": 0.2 / 0.75, "redundancy": 0.15 / 0.75, "acctbal": 0.15 / 0.75}
-        spec = ProblemSpec(CHOOSE, weights, pin_sources=frozenset(pins))
-        jobs = [("", method, spec, seed) for seed in range(4)]
+        problem = Problem.of(universe(spark, sf_dir), {"acctbal": "higher"}, exact=True)
+        sizes = range(max(least, len(pins)), CHOOSE + 1)
+        jobs = [("", method, ProblemSpec(m, SEARCH_WEIGHTS, pin_sources=frozenset(pins)), seed) for m in sizes for seed in range(4)]
         found = search.walks(spark, problem, jobs, **{method: options})
-        ids = F.from_json("sources", "array<string>")
-        text = F.array_join(F.transform(F.sort_array(F.transform(ids, lambda x: x.cast("long"))), lambda x: x.cast("string")), ",")
-        return found.select(text.alias("sources"), R6("q").alias("q")).orderBy(F.desc("q"), "sources").limit(1)
+        return found.select(_id_text("sources").alias("sources"), R6("q").alias("q")).orderBy(F.desc("q"), "sources").limit(1)
+
+    return query
+
+
+# The same over all suppliers, by search: no enumeration, so no SQL -----------------------------------------------------------
+
+
+def _all_suppliers(spark, sf_dir):
+    return build_universe(spark, sf_dir, "supplier")
+
+
+def _tabu_all(spark, sf_dir, specs):
+    """The best walk for each label over all suppliers: four for each m up to the label's."""
+    problem = Problem.of(_all_suppliers(spark, sf_dir), {"acctbal": "higher"}, exact=True)
+    found = search.walks(spark, problem, [(label, "tabu", spec.edit(m=m), seed) for label, spec in specs.items() for m in range(max(1, len(spec.pin_sources)), spec.m + 1) for seed in range(4)], tabu={"budget": 10_000_000})
+    first = F.row_number().over(W.partitionBy("label").orderBy(F.desc(R6("q")), _id_text("sources")))
+    return found.withColumn("n", first).filter("n = 1")
+
+
+def weight_sweep_all_suppliers(spark, sf_dir):
+    specs = {str(i / 10): ProblemSpec(CHOOSE, rebalance(SEARCH_WEIGHTS, "cardinality", i / 10)) for i in range(1, 11)}
+    card = F.get_json_object("scores", "$.cardinality").cast("double")
+    return _tabu_all(spark, sf_dir, specs).select(F.col("label").cast("double").alias("w"), _id_text("sources").alias("sources"), R6(card).alias("card"))
+
+
+def trace_all_suppliers(spark, sf_dir):
+    """Best quality so far at each step of the best walk."""
+    best = _tabu_all(spark, sf_dir, {"": ProblemSpec(CHOOSE, SEARCH_WEIGHTS)})
+    steps = best.select(F.explode(F.from_json("trace", "array<array<string>>")).alias("x"))
+    return steps.select(F.col("x")[0].cast("int").alias("step"), R6(F.col("x")[3].cast("double")).alias("best"))
+
+
+def gain_all_suppliers(spark, sf_dir):
+    """Change of the best quality as one more supplier may be chosen."""
+    best = _tabu_all(spark, sf_dir, {str(m): ProblemSpec(m, SEARCH_WEIGHTS) for m in range(1, CHOOSE + 1)}).select(F.col("label").cast("int").alias("m"), "q")
+    return best.select("m", R6("q").alias("q"), R6(F.col("q") - F.lag("q").over(W.partitionBy(F.lit(0)).orderBy("m"))).alias("gain"))
+
+
+def solution_diff_all_suppliers(spark, sf_dir):
+    """The unconstrained and the constrained solution side by side."""
+    specs = {"free": ProblemSpec(CHOOSE, SEARCH_WEIGHTS), "constrained": ProblemSpec(CHOOSE, SEARCH_WEIGHTS, pin_sources=frozenset(("0", "1")))}
+    rows = _tabu_all(spark, sf_dir, specs).select("label", F.explode(F.from_json("sources", "array<string>")).alias("source_id"))
+    return rows.groupBy("source_id").agg(F.bool_or(F.col("label") == "free").alias("in_free"), F.bool_or(F.col("label") == "constrained").alias("in_constrained"))
+
+
+def _drawn_sets(spark, sources, draws=3):
+    """Candidate sets drawn by hash from all sources: draws of each size 1, 2, 5, 10, 20, ... and the whole universe."""
+    n = sources.count()
+    sizes = [k * 10**e for e in range(len(str(n))) for k in (1, 2, 5) if k * 10**e < n]
+    sets = [(i, k) for i, k in enumerate([k for k in sizes for _ in range(draws)] + [n])]
+    wanted = F.broadcast(spark.createDataFrame(sets, "cand_id long, size long"))
+    place = F.row_number().over(W.partitionBy("cand_id").orderBy(F.xxhash64("cand_id", "source_id"), "source_id"))
+    return sources.select("source_id").crossJoin(wanted).withColumn("place", place).filter("place <= size").select("cand_id", "source_id")
+
+
+def data_qefs_all(kind):
+    def query(spark, sf_dir):
+        return _data_scores(spark, sf_dir, kind, _drawn_sets(spark, build_universe(spark, sf_dir, kind).sources))
 
     return query
 
 
+def wsum_all_suppliers(spark, sf_dir):
+    u = _all_suppliers(spark, sf_dir)
+    cands = _drawn_sets(spark, u.sources)
+    values = lambda name, direction: qef.wsum(cands, u.sources, name, direction).select("cand_id", R6("value").alias(name))
+    return values("acctbal", "higher").join(values("delay", "lower"), "cand_id")
+
+
+def pcsa_error_all_suppliers(spark, sf_dir):
+    """Error of each correction over sets drawn from all suppliers, 4,096 bitmaps; at most 7 % is expected."""
+    u = _all_suppliers(spark, sf_dir)
+    cands = _drawn_sets(spark, u.sources)
+    signatures, exact = synopsis.union(cands, synopsis.build(u.tuples)), synopsis.exact_union(cands, u.tuples)
+    out = None
+    for correction in ("none", "bias", "hybrid"):
+        error = measures.union_error(synopsis.estimate(signatures, correction=correction), exact)
+        x = error.agg(F.count(F.lit(1)).alias("n"), R6(F.max("error")).alias("worst"), (F.max("error") <= 0.07).alias("within")).select(F.lit(correction).alias("correction"), "n", "worst", "within")
+        out = x if out is None else out.unionAll(x)
+    return out
+
+
 def _gold_native(attributes):
     """Concept of each attribute: its key or shared column, by the name without the table's prefix."""
     base = F.regexp_replace("name", r"^[a-z]{1,2}_(?=\w*(key|acctbal)$)", "")
@@ -656,5 +740,9 @@ QUERIES = {
     "sources_without_match": sources_without_match, "sources_with_match": sources_with_match, "running_best_trace": running_best_trace, "cardinality_quantiles": cardinality_quantiles, "json_props_elements": json_props_elements, "sql_functions": sql_functions,
     "lateral_top_parts": lateral_top_parts, "full_outer_solution_diff": full_outer_solution_diff, "trace_delta": trace_delta, "cardinality_ntile": cardinality_ntile, "url_hosts": url_hosts, "coverage_grouping_sets": coverage_grouping_sets, "synthetic_sources": synthetic_sources, "perturbed_schemas": perturbed_schemas,
     "stream_signature": stream_signature, "stream_window_coverage": stream_window_coverage, "experiment_ga_quality": experiment_ga_quality, "experiment_overall_quality": experiment_overall_quality, "experiment_search_methods": experiment_search_methods,
+    "tabu_all_suppliers": _heuristic("tabu", universe=_all_suppliers, least=1, budget=10_000_000), "local_all_suppliers": _heuristic("local", universe=_all_suppliers, least=1, budget=20_000), "anneal_all_suppliers": _heuristic("anneal", universe=_all_suppliers, least=1, budget=20_000), "swarm_all_suppliers": _heuristic("swarm", universe=_all_suppliers, least=1, budget=20_000),
+    "greedy_all_suppliers": _heuristic("greedy", universe=_all_suppliers, least=1), "top_cardinality_all_suppliers": _heuristic("top_cardinality", universe=_all_suppliers, least=1), "tabu_constrained_all_suppliers": _heuristic("tabu", pins=("0", "1"), universe=_all_suppliers, least=1, budget=10_000_000),
+    "weight_sweep_all_suppliers": weight_sweep_all_suppliers, "trace_all_suppliers": trace_all_suppliers, "gain_all_suppliers": gain_all_suppliers, "solution_diff_all_suppliers": solution_diff_all_suppliers, "wsum_all_suppliers": wsum_all_suppliers, "pcsa_error_all_suppliers": pcsa_error_all_suppliers,
+    "data_qefs_all_suppliers": data_qefs_all("supplier"), "data_qefs_all_users": data_qefs_all("user"), "data_qefs_all_document_sources": data_qefs_all("document"),
     "experiment_weight_steering": experiment_weight_steering, "experiment_weight_perturbation": experiment_weight_perturbation, "experiment_time": experiment_time,
 }
