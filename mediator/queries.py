@@ -169,10 +169,18 @@ def ga_listing(spark, sf_dir):
 
 
 def mediated_union_view(spark, sf_dir):
-    """Customers and suppliers seen through their matched attributes."""
-    c = table(spark, sf_dir, "customer").select(F.lit("customer").alias("source_id"), F.col("c_nationkey").alias("nationkey"), R6("c_acctbal").alias("acctbal"))
-    s = table(spark, sf_dir, "supplier").select(F.lit("supplier").alias("source_id"), F.col("s_nationkey").alias("nationkey"), R6("s_acctbal").alias("acctbal"))
-    return c.unionByName(s, allowMissingColumns=True)
+    """Customers and suppliers seen through the GAs that match() finds over both, each named by its attribute without the prefix."""
+    attributes, edges = _native(spark, sf_dir)
+    found = C.match(attributes, edges).select("ga_id", "attr_id").join(attributes, "attr_id").filter(F.col("source_id").isin("customer", "supplier")).select("ga_id", "source_id", "name").collect()
+    gas: dict = {}
+    for r in found:
+        gas.setdefault(r["ga_id"], {})[r["source_id"]] = r["name"]
+    shared = sorted((g["customer"].split("_", 1)[-1], g) for g in gas.values() if len(g) == 2)
+    views = []
+    for source in ("customer", "supplier"):
+        t = table(spark, sf_dir, source)
+        views.append(t.select(F.lit(source).alias("source_id"), *[(R6(g[source]) if dict(t.dtypes)[g[source]] == "double" else F.col(g[source])).alias(n) for n, g in shared]))
+    return views[0].unionByName(views[1])
 
 
 BROKEN = [(1, 10, "a"), (1, 11, "a"), (2, 10, "a"), (2, 20, "b"), (3, 30, "c")]
@@ -681,7 +689,7 @@ def experiment_ga_quality(spark, sf_dir):
 def experiment_overall_quality(spark, sf_dir):
     """Overall quality by m and by constraints, 200 sources."""
     u, problem = _syn(spark, 200)
-    jobs = [(f"{m}|{name}", "tabu", spec, 0) for m in (10, 20, 30) for name, spec in _settings(u, problem, ProblemSpec(m), workload.SETTINGS).items()]
+    jobs = [(f"{m}|{name}", "tabu", spec, 0) for m in (10, 20, 30, 40, 50) for name, spec in _settings(u, problem, ProblemSpec(m), workload.SETTINGS).items()]
     found = search.walks(spark, problem, jobs, tabu=UNCUT)
     return found.select(F.split("label", "\\|")[0].cast("int").alias("m"), F.split("label", "\\|")[1].alias("constraints"), R6("q").alias("q"), "evaluations")
 
@@ -715,12 +723,13 @@ def experiment_weight_perturbation(spark, sf_dir):
 
 
 def experiment_time(spark, sf_dir):
-    """Evaluations (machine-independent) of one tabu solve by universe size, 20 sources."""
+    """Evaluations (machine-independent) of one tabu solve by universe size and constraints, 20 sources."""
     out = None
-    for n in (100, 200, 400):
+    for n in range(100, 800, 100):
         u, problem = _syn(spark, n)
-        got = search.walks(spark, problem, [(str(n), "tabu", ProblemSpec(20), 0)], tabu={"max_iter": 4, "patience": 4})
-        got = got.select(F.col("label").cast("int").alias("n_sources"), R6("q").alias("q"), "evaluations")
+        jobs = [(f"{n}|{name}", "tabu", spec, 0) for name, spec in _settings(u, problem, ProblemSpec(20), workload.SETTINGS).items()]
+        got = search.walks(spark, problem, jobs, tabu=UNCUT)
+        got = got.select(F.split("label", "\\|")[0].cast("int").alias("n_sources"), F.split("label", "\\|")[1].alias("constraints"), R6("q").alias("q"), "evaluations")
         out = got if out is None else out.unionAll(got)
     return out
 
