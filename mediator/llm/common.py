@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -22,9 +23,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: spark.checkpoint.dir; a temporary one only where it is unset (tests)."""
+    """The folder all executors share: spark.checkpoint.dir. A temporary one only where it is unset and all runs on this machine."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not re.fullmatch(r"local(\[[^]]*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = tempfile.mkdtemp(prefix="mediator-")
         spark.sparkContext.setCheckpointDir(found)
         found = spark.sparkContext.getCheckpointDir()
@@ -35,22 +38,52 @@ def scratch_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """Cut the lineage: write df to the shared folder and read it back."""
-    spark = df.sparkSession
-    path = scratch_path(spark, name)
-    save(df, path)
-    return spark.read.schema(df.schema).parquet(path)
+def written(df: DataFrame, name: str, few: bool = False) -> DataFrame:
+    """Cut the lineage: write df to the shared folder and read it back. few: see save()."""
+    path = scratch_path(df.sparkSession, name)
+    save(df, path, few)
+    return read_back(df, path)
 
 
-def save(df: DataFrame, path: str) -> None:
-    """Write a scratch table: in few files, and without the marker of success, which nothing reads."""
-    gathered(df).write.option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false").parquet(path)
+def read_back(df: DataFrame, path: str) -> DataFrame:
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.scratch = path
+    return out
+
+
+def save(df: DataFrame, path: str, few: bool = False) -> None:
+    """Write a scratch table without the marker of success, which nothing reads. few, for rows that come out of a
+    shuffle: at most four files a core, as many small ones cost more to open, and to create, than they help."""
+    rows = df.coalesce(4 * df.sparkSession.sparkContext.defaultParallelism) if few else df
+    rows.write.option("mapreduce.fileoutputcommitter.marksuccessfuljobs", "false").parquet(path)
+
+
+def discard(*tables: DataFrame | None) -> None:
+    """Delete scratch tables that no plan still to run reads."""
+    for df in tables:
+        if df is not None:
+            remove(df.sparkSession, df.scratch)
+
 
+def remove(spark: SparkSession, path: str) -> None:
+    folder = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(folder, True)
 
-def gathered(df: DataFrame) -> DataFrame:
-    """At most four files a core: many small ones cost more to open, and to create, than they help."""
-    return df.coalesce(4 * df.sparkSession.sparkContext.defaultParallelism)
+
+#: Keys held by more than a 10,000th of all rows are at most so many.
+HOT = 10_000
+
+
+def hot_join(big: DataFrame, small: DataFrame, on: list[str], rows: int, weight: str = "weight", how: str = "inner") -> DataFrame:
+    """big joined with small, whose rows say in weight how many rows of big have their key; rows is their total.
+
+    The keys of more than a 10,000th of the rows, so 10,000 at most, are broadcast; the others meet by a shuffle,
+    in which none is large. weight is dropped. With how="left", rows of big without a partner are kept.
+    """
+    limit = rows // HOT
+    hot = F.broadcast(small.filter(F.col(weight) > limit).drop(weight))
+    rest = big.join(hot.select(*on).distinct(), on, "left_anti").join(small.filter(F.col(weight) <= limit).drop(weight), on, how)
+    return big.join(hot, on).unionByName(rest)
 
 
 def packed(docs: DataFrame, *columns: str | Column) -> DataFrame:

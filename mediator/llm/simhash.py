@@ -229,10 +229,10 @@ def links(distinct: DataFrame, threshold: int = 4, pairs: bool = False, most: in
 
 def components(edges: DataFrame) -> DataFrame:
     """(node, root), root the smallest of its component, for the nodes of edges: alternating large and small stars, each step a written table, as plans of several grow out of the driver."""
-    edges = written(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
+    edges = written(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges", few=True)
     state = None
     while True:
-        edges = written(_stars(edges), "stars")
+        edges = written(_stars(edges), "stars", few=True)
         new = tuple(edges.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(20,0)")), F.lit(0))).first())
         if new == state:
             return edges.select(F.col("a").alias("node"), F.col("b").alias("root"))

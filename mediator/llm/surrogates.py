@@ -248,7 +248,7 @@ def _next_free(pending: DataFrame, taken: DataFrame, key: str) -> DataFrame:
             out.append((kind, entity, attempt))
         return pd.DataFrame(out, columns=["kind", "entity", "attempt"])
 
-    asked = written(with_pool(drawn(pending, key)), "asked")
+    asked = written(with_pool(drawn(pending, key)), "asked", few=True)
     there = with_pool(taken.join(asked.select("kind").distinct(), "kind", "left_semi").select("kind", "surrogate")).join(asked.select("kind", "pool").distinct(), ["kind", "pool"], "left_semi")
     return asked.groupBy("kind", "pool").cogroup(there.groupBy("kind", "pool")).applyInPandas(walk, "kind string, entity string, attempt int")
 
@@ -258,20 +258,20 @@ def assign(found: DataFrame, key: str) -> DataFrame:
 
     It ends for any number of entities: names grow with the attempt, mails and secrets take the next free value after DRAWS attempts, all others have 10^9 values and more.
     """
-    found = written(found, "entities")
+    found = written(found, "entities", few=True)
     originals = found.select("kind", F.col("entity").alias("surrogate"))
     pending, settled, attempts = found.withColumn("attempt", F.lit(0)), None, 0
     while True:
         counted = F.col("kind").isin("mail", "secret")
         if attempts >= DRAWS and pending.filter(counted).first() is not None:
-            pending = written(_next_free(pending.filter(counted), originals.unionByName(settled.select("kind", "surrogate")), key).unionByName(pending.filter(~counted)), "next")
-        draws = written(drawn(pending, key), "draws")
+            pending = written(_next_free(pending.filter(counted), originals.unionByName(settled.select("kind", "surrogate")), key).unionByName(pending.filter(~counted)), "next", few=True)
+        draws = written(drawn(pending, key), "draws", few=True)
         free = draws.join(originals, ["kind", "surrogate"], "left_anti")
         if settled is not None:
             free = free.join(settled.select("kind", "surrogate"), ["kind", "surrogate"], "left_anti")
         won = free.groupBy("kind", "surrogate").agg(F.min("entity").alias("entity"), F.min_by("attempt", "entity").alias("attempt")).select("kind", "entity", "attempt", "surrogate")
-        settled = written(won if settled is None else settled.unionByName(won), "settled")
-        pending = written(draws.join(settled.select("kind", "entity"), ["kind", "entity"], "left_anti").select("kind", "entity", (F.col("attempt") + 1).alias("attempt")), "pending")
+        settled = written(won if settled is None else settled.unionByName(won), "settled", few=True)
+        pending = written(draws.join(settled.select("kind", "entity"), ["kind", "entity"], "left_anti").select("kind", "entity", (F.col("attempt") + 1).alias("attempt")), "pending", few=True)
         attempts += 1
         if pending.first() is None:
             return settled
@@ -280,7 +280,7 @@ def assign(found: DataFrame, key: str) -> DataFrame:
 def pseudonymise(docs: DataFrame, key: str, max_broadcast: int = 100_000) -> DataFrame:
     """docs with surrogates in text, and n_entities."""
     spark = docs.sparkSession
-    again = written(assign(distinct_entities(docs), key).filter("attempt > 0").select("kind", "entity", "attempt"), "exceptions")
+    again = written(assign(distinct_entities(docs), key).filter("attempt > 0").select("kind", "entity", "attempt"), "exceptions", few=True)
     n = again.count()
     whole, docs = docs, packed(docs, "text")
     rows = docs.withColumn("pii_again", F.lit(None).cast("array<struct<kind:string,entity:string,attempt:int>>"))

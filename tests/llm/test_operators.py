@@ -189,7 +189,28 @@ def test_runs(spark):
         store.add(k)
     assert [len(x) for x in store.levels] == [1, 1]
     assert [r["a"] for r in store.fresh(spark.createDataFrame([(3, 0), (9, 0)], "a long, b long")).collect()] == [9]
-    assert [r["a"] for r in store.common(3).collect()] == [2]
+    assert {r["a"]: r["n"] for r in store.counts().collect()} == {1: 1, 2: 3, 3: 1, 4: 1}
+    store.discard()
+
+
+def test_many_batches_of_keys(spark):
+    """More batches than fanout squared: counts are those of a plain count, and anti-joins read the runs as they lie."""
+    rng, store, fanout = random.Random(4), line_dedup.RunStore(spark, fanout=2), 2
+    want: dict = {}
+    for _ in range(fanout**2 + 3):
+        batch = [(rng.randrange(40), 0) for _ in range(30)]
+        for a, _ in batch:
+            want[a] = want.get(a, 0) + 1
+        store.add(spark.createDataFrame(batch, "a long, b long"))
+    assert store.compactions >= 3 and max(len(x) for x in store.levels) < fanout
+    held = [r["a"] for run in store.runs() for r in run.rows().collect()]
+    assert sorted(held) == sorted(want)  # each key in one run
+    assert {r["a"]: r["n"] for r in store.counts().collect()} == want
+    with line_dedup._sorted_buckets(spark):
+        one, *rest = store.runs()
+        plan = one.rows().join(rest[0].rows().hint("merge"), ["a", "b"], "left_anti")._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "Exchange" not in plan and "Sort [" not in plan
+    store.discard()
 
 
 def test_licenses(spark):
