@@ -1,15 +1,20 @@
 """SentencePiece encoding and decoding by a streaming Viterbi search.
 
-The lattice of pieces is searched left to right. Only boundaries less than the longest piece behind the front can
-still start a piece, so a window of that length is retained; whenever the backpointer paths of all boundaries in it
-meet in one boundary, the ids before it are final and leave the window.
+The lattice of pieces is searched left to right. An automaton of the pieces says how far back a piece can still start: its
+depth, the longest piece at most. Only the boundaries within that window survive, each with the backpointer of its best
+path. As soon as all surviving paths meet in one boundary, the ids before it are committed and leave the window: at depth 1 or
+0 that is the boundary before the front, else the paths are walked back, each time the window has grown by the longest piece.
 
 Unigram models score a path by the sum of its pieces' scores. For BPE models a step between two pieces is allowed
 exactly if merging their joined text gives these two pieces again, which leaves one path to each boundary: that of the
-merge order. So ids equal those of the model's own library in both kinds. Pieces that share one score (runs of
-spaces in the public model) have no such order between them, so chunks that start with several spaces are merged directly.
+merge order. So ids equal those of the model's own library in both kinds (runs of spaces, whose pieces share one score, too; tested).
+
+What is committed between two boundaries where all paths meet depends on the characters between them alone. In models whose
+pieces hold the mark of a space only at their start, the start of each word is such a boundary, so spans between them are remembered.
 
 Null and empty texts have no ids. U+2581 in a text is the model's mark for a space and decodes as one; nothing else changes.
+Time and memory grow in proportion to a text's length, whatever it holds. Rows of one id stay rows of their own, an empty table
+gives none, and extra columns are left out: encode() gives the columns it names.
 """
 
 from __future__ import annotations
@@ -101,7 +106,7 @@ class Codec:
         self.old: dict[str, bytes] = {}
         self.pairs: dict[int, bool] = {}
         self.heads = {t[:k] for t in self.pieces.ids for k in range(1, len(t) + 1)}
-        self.length = list(map(len, self.pieces.text))
+        self.commits = 0  # made before the end of a stream
         self.names, self.states, self.next = [""], {"": 0}, [{}]
 
     def merged(self, text: str) -> list[str]:
@@ -126,8 +131,8 @@ class Codec:
         known = self.pairs[a << 32 | b] = self.merged(x + y) == [x, y]
         return known
 
-    def _step(self, state: int, c: str) -> tuple[int, tuple]:
-        """The automaton of all pieces, made as it is walked: the next state, and the pieces that end here, longest first, with their lengths."""
+    def _step(self, state: int, c: str) -> tuple[int, tuple, int]:
+        """The automaton of all pieces, made as it is walked: the next state, the pieces that end here, longest first, with their lengths, and the depth."""
         text = self.names[state] + c
         while text and text not in self.heads:
             text = text[1:]
@@ -137,31 +142,42 @@ class Codec:
             self.names.append(text)
             self.next.append({})
         ids = self.pieces.ids
-        found = self.next[state][c] = new, tuple((ids[text[k:]], len(text) - k) for k in range(len(text)) if text[k:] in ids)
+        found = self.next[state][c] = new, tuple((ids[text[k:]], len(text) - k) for k in range(len(text)) if text[k:] in ids), len(text)
         return found
 
-    def search(self, stream, commit) -> None:
-        """Search a stream of characters; commit gets (id, character) in order, id UNKNOWN for a character without a piece."""
+    def search(self, stream, out: array) -> None:
+        """Search a stream of characters, appending ids to out as they are committed."""
         step, follows, pairs, scores, bpe, longest = self.next, self.follows, self.pairs, self.pieces.score, self.bpe, self.pieces.longest
-        limit = 8 * longest
+        floor, bytes_of = self.pieces.floor, self.pieces.byte_ids if self.pieces.byte_fallback else None
         text: list[str] = []  # of the window; boundary 0 is the last one that is final
         last, size, best = [UNKNOWN], [0], [0.0]
         state = n = 0
-        path: list[tuple] = []
+        look = 2 * longest  # the window's length at which paths are walked back
 
         def release(to: int) -> None:
-            at = to
+            path, at = [], to
             while at:
-                path.append((last[at], text[at - 1]))
+                path.append(at)
                 at -= size[at]
-            while path:
-                commit(*path.pop())
+            for at in reversed(path):
+                if last[at] >= 0:
+                    out.append(last[at])
+                elif bytes_of:
+                    out.extend(bytes_of[b] for b in text[at - 1].encode())
+                else:
+                    out.append(self.pieces.unknown)
 
         for c in stream:
+            found = step[state].get(c)
+            state, ends, depth = found if found is not None else self._step(state, c)
+            if depth <= 1 and n:
+                release(n)
+                self.commits += 1
+                text.clear()
+                del last[:n], size[:n], best[:n]
+                n, look = 0, 2 * longest
             text.append(c)
             n += 1
-            found = step[state].get(c)
-            state, ends = found if found is not None else self._step(state, c)
             t, length, top = UNKNOWN, 1, 0.0
             if bpe:
                 for piece, k in ends:
@@ -172,80 +188,30 @@ class Codec:
                             t, length = piece, k
                             break
             else:
-                top = best[n - 1] + self.pieces.floor
+                top = best[n - 1] + floor
                 for piece, k in ends:
                     if k <= n and (value := best[n - k] + scores[piece]) > top:
                         t, length, top = piece, k, value
             last.append(t)
             size.append(length)
             best.append(top)
-            if n >= limit:
-                live = set(range(n - longest + 1, n + 1))
+            if n >= look:
+                live = set(range(n - depth, n + 1))
                 while len(live) > 1:
                     high = max(live)
                     live.remove(high)
                     live.add(high - size[high])
                 if to := live.pop():
                     release(to)
+                    self.commits += 1
                     del text[:to], last[:to], size[:to], best[:to]
                     n -= to
+                look = max(2 * longest, n + longest)
         release(n)
 
-    def _short(self, text: str) -> bytes | None:
-        """search() for a BPE model and a text shorter than what the window keeps, so that nothing is released before its end. None if some character has no piece."""
-        step, pairs, length = self.next, self.pairs, self.length
-        last = [UNKNOWN]
-        state = n = 0
-        for c in text:
-            n += 1
-            found = step[state].get(c)
-            state, ends = found if found is not None else self._step(state, c)
-            t = UNKNOWN
-            for piece, k in ends:
-                a = last[n - k]
-                ok = True if a < 0 else pairs.get(a << 32 | piece)
-                if ok or (ok is None and self.follows(a, piece)):
-                    t = piece
-                    break
-            if t < 0:
-                return None
-            last.append(t)
-        out = array("i")
-        while n:
-            t = last[n]
-            out.append(t)
-            n -= length[t]
-        out.reverse()
-        return out.tobytes()
-
-    def chunk(self, text: str) -> bytes:
-        if self.bpe and len(text) < 8 * self.pieces.longest and not text.startswith(SPACE * 2) and (short := self._short(text)) is not None:
-            return short
+    def span(self, text: str) -> bytes:
         out = array("i")
-
-        def commit(t: int, c: str) -> None:
-            if t >= 0:
-                out.append(t)
-            elif self.pieces.byte_fallback:
-                out.extend(self.pieces.byte_ids[b] for b in c.encode())
-            else:
-                out.append(self.pieces.unknown)
-
-        if self.bpe and text.startswith(SPACE * 2):
-            lead = len(text) - len(text.lstrip(SPACE))
-            head = text[: lead + 8 * self.pieces.longest]
-            parts = self.merged(head)
-            if len(head) < len(text):  # a very long word: the search takes over after the spaces' own pieces
-                parts = [p for i, p in enumerate(parts) if sum(map(len, parts[:i])) < lead - 1]
-                done = sum(map(len, parts))
-                for p in parts:
-                    commit(self.pieces.ids.get(p, UNKNOWN), p)
-                self.search(text[done:], commit)
-            else:
-                for p in parts:
-                    commit(self.pieces.ids.get(p, UNKNOWN), p)
-        else:
-            self.search(text, commit)
+        self.search(text, out)
         return out.tobytes()
 
     def encode(self, text: str | None) -> bytes:
@@ -256,14 +222,14 @@ class Codec:
             return self._words(text.split(" "))
         whole = (SPACE if self.pieces.dummy_prefix else "") + text.replace(" ", SPACE)
         if not self.pieces.split:
-            return self.chunk(whole)
+            return self.span(whole)
         young, old, out = self.young, self.old, []
         for word in CHUNK.findall(whole):
             packed = young.get(word)
             if packed is None:
                 packed = old.get(word)
                 if packed is None:
-                    packed = self.chunk(word)
+                    packed = self.span(word)
                 if len(word) <= 64:
                     young[word] = packed
                     if len(young) >= self.KEPT:
@@ -278,7 +244,7 @@ class Codec:
         for i, packed in enumerate(out):
             if packed is None:
                 word = words[i]
-                packed = self.young.get(word) or self.old.get(word) or self.chunk(SPACE + word)
+                packed = self.young.get(word) or self.old.get(word) or self.span(SPACE + word)
                 out[i] = packed
                 if len(word) <= 64:
                     self.young[word] = packed
