@@ -1,8 +1,10 @@
 """Operators against brute force, exact round trips and planted cases."""
 
+import array
 import collections
 import itertools
 import random
+import time
 
 import numpy as np
 import pytest
@@ -102,6 +104,25 @@ def test_codec_equals_the_library():
         assert ids == lib.encode(t) and own.decode(ids) == t
 
 
+def test_the_search_commits_as_it_goes():
+    """A whole text as one stream: the library's ids, committed word by word; runs of one character take time in proportion."""
+    import sentencepiece
+
+    model = sentencepiece_codec.model_bytes()
+    own, lib, mark = sentencepiece_codec.Codec(model), sentencepiece.SentencePieceProcessor(model_proto=model), sentencepiece_codec.SPACE
+    rng = random.Random(6)
+    for _ in range(300):
+        text = "".join(rng.choice("  ab  thein\n日ñ.😀") * rng.choice((1, 1, 1, 3, 17, 40)) for _ in range(rng.randrange(1, 60)))
+        ids, before = array.array("i"), own.commits
+        own.search((mark + text).replace(" ", mark), ids)
+        assert ids.tolist() == lib.encode(text)
+        assert own.commits - before >= len(text.split()) - 1
+    for text in (" " * 1_000_000, "a" * 300_000, " " * 300_000 + "word", "ab" * 100_000):
+        start, before = time.perf_counter(), own.commits
+        assert np.frombuffer(own.encode(text), dtype="<i4").tolist() == lib.encode(text)
+        assert time.perf_counter() - start < 30 and own.commits - before > len(text) / 1000
+
+
 def test_streaming_search_is_the_whole_search():
     """Unigram scores: the windowed search finds the best sum, checked by a search over whole words."""
     own = sentencepiece_codec.Codec(sentencepiece_codec.model_bytes())
@@ -110,8 +131,10 @@ def test_streaming_search_is_the_whole_search():
     rng = random.Random(5)
     for size in (5, 40, 300):
         text = "".join(rng.choice("thequickan") for _ in range(size))
-        got = []
-        own.search(text, lambda t, c: got.append(own.pieces.score[t]))
+        ids = array.array("i")
+        own.search(text, ids)
+        got = [own.pieces.score[t] for t in ids]
+        assert own.decode(ids) == text
         best = [0.0] + [-1e18] * size
         for i in range(1, size + 1):
             for j in range(max(0, i - own.pieces.longest), i):
@@ -164,13 +187,48 @@ def test_multi_index_recall(spark):
     assert hits / total >= 0.9
 
 
+def _recall(spark, x, **options):
+    """(recall of 20 neighbours against all products, share of the pairs that were scored) over every 20th of the rows x."""
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = collections.defaultdict(set)
+    for r in multi_index.search(df, F.col("vec_id") % 20 == 0, **options).collect():
+        got[r["query_id"]].add(r["vec_id"])
+    hits = 0
+    for i in range(0, len(x), 20):
+        s = x @ x[i]
+        s[i] = -np.inf
+        hits += len(got[i] & set(np.argsort(-s, kind="stable")[:20].tolist()))
+    queries = df.filter("vec_id % 20 = 0").selectExpr("xxhash64(embedding) AS a", "xxhash64(7, embedding) AS b")
+    index = multi_index.MultiIndex(df, cells=options.get("cells", 512))
+    scored = index.asked(queries, options.get("share", 0.3)).agg(F.sum("visited")).first()[0]
+    return hits / len(got) / 20, scored / len(x) / len(got)
+
+
+def test_recall_where_the_search_is_not_exhaustive(spark):
+    """20,000 vectors without structure: the default share; with structure: a tenth and less."""
+    rng = np.random.default_rng(12)
+    loose = rng.normal(size=(20_000, 64))
+    recall, scored = _recall(spark, loose / np.linalg.norm(loose, axis=1)[:, None])
+    assert recall >= 0.9 and scored <= 0.32
+    tight = rng.normal(size=(400, 16))[rng.integers(0, 400, 8_000)] + rng.normal(size=(8_000, 16)) * 0.1
+    recall, scored = _recall(spark, tight / np.linalg.norm(tight, axis=1)[:, None], cells=64, share=0.05)
+    assert recall >= 0.9 and scored <= 0.1
+
+
+def test_all_cells_are_brute_force(spark):
+    x = np.random.default_rng(2).normal(size=(600, 8))
+    assert _recall(spark, x, share=1.0) == (1.0, 1.0)
+
+
 def test_heap_visits_in_order():
     rng = np.random.default_rng(7)
     a, b = rng.normal(size=9), rng.normal(size=7)
-    counts = rng.integers(0, 4, (9, 7))
-    seen = multi_index.visit(a, b, counts, 30)
-    sums = a[:, None] + b[None, :]
-    assert counts[seen].sum() >= 30 and sums[seen].max() <= sums[~seen].min()
+    counts = rng.integers(0, 4, (9, 7)).ravel()
+    held = np.flatnonzero(counts)
+    grid = multi_index.Grid(held, counts[held], 7)
+    cutoff = grid.cutoff(a, b, 30)
+    sums = (a[:, None] + b[None, :]).ravel()
+    assert counts[sums <= cutoff].sum() >= 30 > counts[sums < cutoff].sum()
 
 
 def test_decontamination_in_blocks(spark):
