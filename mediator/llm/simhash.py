@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import as_bytes, chunks, packed, table, written
+from .common import as_bytes, chunks, discard, hot_join, packed, table, written
 
 SEGMENTS = ((0, 21), (21, 21), (42, 22))
 #: Fixed value: the generator polynomial of the binary Golay code, x^11 + x^10 + x^6 + x^5 + x^4 + x^2 + 1.
@@ -177,8 +177,8 @@ def _compare(threshold: int):
     """Rows (anchor, part, fp, home) come sorted by anchor and part. Gives a star of edges for each set that one anchor connects."""
 
     def edges(fps, homes):
-        every, first = np.unique(fps, return_index=True)
-        label = link(every[homes[first]], every, threshold)
+        every = np.unique(fps)
+        label = link(np.unique(fps[homes]), every, threshold)
         root = every[label]
         keep = root != every
         return every[keep].view(np.int64), root[keep].view(np.int64)
@@ -211,18 +211,23 @@ def _compare(threshold: int):
 def links(distinct: DataFrame, threshold: int = 4, pairs: bool = False, most: int = 20_000) -> DataFrame:
     """Edges (a, b) that connect just the fingerprints (column fp) that chains of links of threshold bits connect.
 
-    An anchor with more than most copies is dealt into parts by its home fingerprints; the others go to every part.
+    An anchor with more than most copies is dealt into a grid of parts, each with a block of its home fingerprints and a
+    block of its copies, so that none holds much more than twice most.
     """
     if threshold > 4:
         raise ValueError("the anchors cover thresholds up to 4")
     copies = distinct.select("fp").mapInArrow(_replicate(pairs), "anchor long, fp long, home boolean")
-    over = copies.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > most).select("anchor", F.ceil(F.col("n") / most).cast("int").alias("parts"))
+    over = copies.groupBy("anchor").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > most).select("anchor", F.ceil(F.col("n") / most).cast("int").alias("blocks"))
     if over.first() is None:
         dealt = copies.select("anchor", F.lit(0).alias("part"), "fp", "home")
     else:
-        dealt = copies.join(over, "anchor", "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
-        own = F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int")
-        dealt = dealt.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).select("anchor", "part", "fp", (F.col("home") & (own == F.col("part"))).alias("home"))
+        over = written(over, "over", few=True)
+        small = copies.join(over, "anchor", "left_anti").select("anchor", F.lit(0).alias("part"), "fp", "home")
+        large = copies.join(over, "anchor").withColumn("block", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
+        other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
+        met = large.withColumn("other", other).select("anchor", (F.col("other") * F.col("blocks") + F.col("block")).alias("part"), "fp", F.lit(False).alias("home"))
+        homes = large.filter("home").withColumn("other", other).select("anchor", (F.col("block") * F.col("blocks") + F.col("other")).alias("part"), "fp", "home")
+        dealt = small.unionAll(met).unionAll(homes)
     n = int(distinct.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     return dealt.repartition(n, "anchor", "part").sortWithinPartitions("anchor", "part").mapInArrow(_compare(threshold), "a long, b long")
 
@@ -232,7 +237,8 @@ def components(edges: DataFrame) -> DataFrame:
     edges = written(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges", few=True)
     state = None
     while True:
-        edges = written(_stars(edges), "stars", few=True)
+        before, edges = edges, written(_stars(edges), "stars", few=True)
+        discard(before)
         new = tuple(edges.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.xxhash64("a", "b").cast("decimal(20,0)")), F.lit(0))).first())
         if new == state:
             return edges.select(F.col("a").alias("node"), F.col("b").alias("root"))
@@ -254,21 +260,22 @@ MANY = 20_000_000
 
 
 def _lowest(marks: DataFrame, low, threshold: int = 4, pairs: bool | None = None) -> tuple[DataFrame, DataFrame]:
-    """(fp, low, root) of the distinct fingerprints, and (root, low) of the components: the least low of each."""
-    distinct = marks.groupBy("fp").agg(F.min(low).alias("low"))
+    """(fp, low, docs, root) of the distinct fingerprints, and (root, low, weight) of the components: the least low and the number of fingerprints of each."""
+    distinct = written(marks.groupBy("fp").agg(F.min(low).alias("low"), F.count(F.lit(1)).alias("docs")), "distinct", few=True)
     if pairs is None:
         pairs = distinct.count() > MANY
     roots = components(links(distinct, threshold, pairs))
-    rooted = distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "low", F.coalesce("root", "fp").alias("root"))
-    return rooted, rooted.groupBy("root").agg(F.min("low").alias("low"))
+    rooted = written(distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "low", "docs", F.coalesce("root", "fp").alias("root")), "rooted", few=True)
+    return rooted, rooted.groupBy("root").agg(F.min("low").alias("low"), F.count(F.lit(1)).alias("weight"))
 
 
 def groups(docs: DataFrame, threshold: int = 4, pairs: bool | None = None) -> DataFrame:
     """doc_id, fp, component_id (smallest doc_id that links reach; null ids only if there is no other)."""
     marks = written(fingerprints(docs), "fingerprints")
     rooted, lowest = _lowest(marks, F.col("doc_id"), threshold, pairs)
-    lowest = lowest.select("root", F.col("low").alias("component_id"))
-    return marks.join(rooted.join(lowest, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
+    lowest = lowest.select("root", F.col("low").alias("component_id"), "weight")
+    own = hot_join(rooted.select("fp", "root", "docs"), lowest, ["root"], rooted.count()).select("fp", "component_id", "docs")
+    return hot_join(marks, own, ["fp"], marks.count(), weight="docs").select("doc_id", "fp", "component_id")
 
 
 def drop_near_copies(docs: DataFrame, **options) -> DataFrame:
