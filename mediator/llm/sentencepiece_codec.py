@@ -106,6 +106,8 @@ class Codec:
         self.old: dict[str, bytes] = {}
         self.pairs: dict[int, bool] = {}
         self.heads = {t[:k] for t in self.pieces.ids for k in range(1, len(t) + 1)}
+        self.length = [*map(len, self.pieces.text), 1]  # the last one, at UNKNOWN, is that of a character without a piece
+        self.bits = len(self.pieces.text).bit_length()
         self.commits = 0  # made before the end of a stream
         self.names, self.states, self.next = [""], {"": 0}, [{}]
 
@@ -128,7 +130,7 @@ class Codec:
         if len(self.pairs) >= 1_000_000:
             self.pairs.clear()
         x, y = self.pieces.text[a], self.pieces.text[b]
-        known = self.pairs[a << 32 | b] = self.merged(x + y) == [x, y]
+        known = self.pairs[a << self.bits | b] = self.merged(x + y) == [x, y]
         return known
 
     def _step(self, state: int, c: str) -> tuple[int, tuple, int]:
@@ -145,69 +147,98 @@ class Codec:
         found = self.next[state][c] = new, tuple((ids[text[k:]], len(text) - k) for k in range(len(text)) if text[k:] in ids), len(text)
         return found
 
-    def search(self, stream, out: array) -> None:
-        """Search a stream of characters, appending ids to out as they are committed."""
-        step, follows, pairs, scores, bpe, longest = self.next, self.follows, self.pairs, self.pieces.score, self.bpe, self.pieces.longest
-        floor, bytes_of = self.pieces.floor, self.pieces.byte_ids if self.pieces.byte_fallback else None
-        text: list[str] = []  # of the window; boundary 0 is the last one that is final
-        last, size, best = [UNKNOWN], [0], [0.0]
-        state = n = 0
-        look = 2 * longest  # the window's length at which paths are walked back
+    def search(self, text: str, out: array) -> None:
+        """Search a text from left to right, appending ids to out as they are committed."""
+        (self._merge_order if self.bpe else self._best_sum)(text, out)
 
-        def release(to: int) -> None:
-            path, at = [], to
-            while at:
-                path.append(at)
-                at -= size[at]
-            for at in reversed(path):
-                if last[at] >= 0:
-                    out.append(last[at])
-                elif bytes_of:
-                    out.extend(bytes_of[b] for b in text[at - 1].encode())
-                else:
-                    out.append(self.pieces.unknown)
+    def _merge_order(self, text: str, out: array) -> None:
+        step, pairs, length, bits, longest = self.next, self.pairs, self.length, self.bits, self.pieces.longest
+        last = [UNKNOWN]  # the piece that ends at each boundary of the window; boundary 0, at base in the text, is final
+        state = n = base = 0
+        look = 2 * longest  # the window's length at which paths are walked back
+        for c in text:
+            found = step[state].get(c)
+            state, ends, depth = found if found is not None else self._step(state, c)
+            if depth <= 1 and n:
+                self._commit(text, base, last, n, None, out)
+                base, last, n, look = base + n, [last[n]], 0, 2 * longest
+            n += 1
+            t = UNKNOWN
+            for piece, k in ends:
+                a = last[n - k]
+                ok = True if a < 0 else pairs.get(a << bits | piece)
+                if ok or (ok is None and self.follows(a, piece)):
+                    t = piece
+                    break
+            last.append(t)
+            if n >= look:
+                to = self._meeting(range(n - depth, n + 1), last, None)
+                if to:
+                    self._commit(text, base, last, to, None, out)
+                    base, n = base + to, n - to
+                    del last[:to]
+                look = max(2 * longest, n + longest)
+        self._commit(text, base, last, n, None, out, at_end=True)
 
-        for c in stream:
+    def _best_sum(self, text: str, out: array) -> None:
+        step, scores, longest, floor = self.next, self.pieces.score, self.pieces.longest, self.pieces.floor
+        last, size, best = [UNKNOWN], [0], [0.0]
+        state = n = base = 0
+        look = 2 * longest
+        for c in text:
             found = step[state].get(c)
             state, ends, depth = found if found is not None else self._step(state, c)
             if depth <= 1 and n:
-                release(n)
-                self.commits += 1
-                text.clear()
-                del last[:n], size[:n], best[:n]
-                n, look = 0, 2 * longest
-            text.append(c)
+                self._commit(text, base, last, n, size, out)
+                base, last, size, best, n, look = base + n, [last[n]], [0], [best[n]], 0, 2 * longest
             n += 1
-            t, length, top = UNKNOWN, 1, 0.0
-            if bpe:
-                for piece, k in ends:
-                    if k <= n:
-                        a = last[n - k]
-                        ok = True if a < 0 else pairs.get(a << 32 | piece)
-                        if ok or (ok is None and follows(a, piece)):
-                            t, length = piece, k
-                            break
-            else:
-                top = best[n - 1] + floor
-                for piece, k in ends:
-                    if k <= n and (value := best[n - k] + scores[piece]) > top:
-                        t, length, top = piece, k, value
+            t, length, top = UNKNOWN, 1, best[n - 1] + floor
+            for piece, k in ends:
+                if (value := best[n - k] + scores[piece]) > top:
+                    t, length, top = piece, k, value
             last.append(t)
             size.append(length)
             best.append(top)
             if n >= look:
-                live = set(range(n - depth, n + 1))
-                while len(live) > 1:
-                    high = max(live)
-                    live.remove(high)
-                    live.add(high - size[high])
-                if to := live.pop():
-                    release(to)
-                    self.commits += 1
-                    del text[:to], last[:to], size[:to], best[:to]
-                    n -= to
+                to = self._meeting(range(n - depth, n + 1), last, size)
+                if to:
+                    self._commit(text, base, last, to, size, out)
+                    base, n = base + to, n - to
+                    del last[:to], size[:to], best[:to]
                 look = max(2 * longest, n + longest)
-        release(n)
+        self._commit(text, base, last, n, size, out, at_end=True)
+
+    def _meeting(self, boundaries, last: list, size: list | None) -> int:
+        """The boundary in which the paths of all these meet, 0 if there is none behind boundary 0."""
+        live, length = set(boundaries), self.length
+        while len(live) > 1:
+            high = max(live)
+            live.remove(high)
+            live.add(high - (length[last[high]] if size is None else size[high]))
+        return live.pop()
+
+    def _commit(self, text: str, base: int, last: list, to: int, size: list | None, out: array, at_end: bool = False) -> None:
+        """The ids of the path to boundary to."""
+        path, length = [], self.length
+        while to:
+            t = last[to]
+            path.append(t)
+            to -= length[t] if size is None else size[to]
+        path.reverse()
+        if UNKNOWN not in path:
+            out.extend(path)
+        else:
+            at = base
+            for t in path:
+                if t >= 0:
+                    out.append(t)
+                elif self.pieces.byte_fallback:
+                    out.extend(self.pieces.byte_ids[b] for b in text[at].encode())
+                else:
+                    out.append(self.pieces.unknown)
+                at += length[t]
+        if not at_end:
+            self.commits += 1
 
     def span(self, text: str) -> bytes:
         out = array("i")
