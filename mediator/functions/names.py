@@ -28,6 +28,12 @@ def gram_jaccard(a: Column, b: Column) -> Column:
     return jaccard(grams(a), grams(b))
 
 
+def local_gram_jaccard(a: str, b: str, q: int = 3) -> float:
+    """gram_jaccard of two strings, outside of plans."""
+    one, two = ({n[i : i + q] for i in range(max(len(n) - q + 1, 1))} if n else set() for n in (a.lower(), b.lower()))
+    return len(one & two) / len(one | two) if one | two else 0.0
+
+
 def edit_ratio(a: Column, b: Column) -> Column:
     longest = F.greatest(F.length(a), F.length(b))
     return F.when(longest > 0, 1 - F.levenshtein(a, b) / longest).otherwise(F.lit(0.0))
@@ -62,7 +68,7 @@ def combine(weights: dict[str, float], how: str = "mean") -> Measure:
 
 def compound(a: Column, b: Column) -> Column:
     """Gram similarity of compound elements, as arrays of member names."""
-    pool = lambda c: F.array_distinct(F.flatten(F.transform(c, grams)))
+    pool = lambda c: F.array_distinct(F.flatten(F.transform(c, lambda n: grams(n))))
     return jaccard(pool(a), pool(b))
 
 

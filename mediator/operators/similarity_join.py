@@ -41,7 +41,8 @@ def prefix_pairs(names: DataFrame, theta: float) -> DataFrame:
 def minhash_pairs(names: DataFrame, theta: float, tables: int = 32, seed: int = 7) -> DataFrame:
     """Approximate: MinHash tables of single hashes; what they bring together is checked, so only recall is below one."""
     sets = names.select("name", grams(F.col("name")).alias("g")).filter(F.size("g") > 0)
-    mins = F.array(*[F.array_min(F.transform("g", lambda w, s=s: F.xxhash64(F.lit(seed * 1000 + s), w))) for s in range(tables)])
+    hashed = lambda s: F.transform("g", lambda w: F.xxhash64(F.lit(seed * 1000 + s), w))
+    mins = F.array(*[F.array_min(hashed(s)) for s in range(tables)])
     keys = sets.select("name", F.posexplode(mins).alias("t", "h"))
     met = keys.withColumnRenamed("name", "x").join(keys.withColumnRenamed("name", "y"), ["t", "h"]).filter("x <= y").select("x", "y").distinct()
     return met.withColumn("sim", gram_jaccard(F.col("x"), F.col("y"))).filter(F.col("sim") >= theta)
