@@ -71,3 +71,5 @@ class Solution:
     gas: list[tuple]
     trace: list[tuple] = field(default_factory=list)
     evaluations: int = 0
+    feasible: bool = True
+    effort: dict = field(default_factory=dict)

@@ -8,6 +8,8 @@ Clusters without a similar partner are done: with single linkage a merge gives n
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -84,21 +86,30 @@ def match_many(candidates: DataFrame, attributes: DataFrame, edges: DataFrame, t
             members = written(members.join(met, ["cand", "cluster"], "left_semi").select(*MEMBERS), "members")
         valid = pairs.join(conflicts(members), ["cand", "c1", "c2"], "left_anti").select("cand", "c1", "c2", "sim")
         merges = written(greedy_round(valid), "round")
-        if merges.first() is None and (retire == "freeze" or stop == "flag"):
-            break
+        merging = merges.select("cand").distinct()
+        idle = members.join(merging, "cand", "left_anti").select(*MEMBERS)  # candidates in which nothing merges any more
+        idle = idle.filter("seeded") if retire == "drop" and stop == "fixpoint" else idle
+        finished = written(idle if finished is None else finished.unionAll(idle), "finished")
+        if merges.first() is None:
+            return _gas(finished)
         both = merges.select("cand", F.col("c1").alias("cluster")).unionAll(merges.select("cand", F.col("c2").alias("cluster")))
         waiting = _waiting(pairs, merges, both)
         moved = merges.select("cand", F.col("c2").alias("cluster"), F.col("c1").alias("to"))
-        after = members.join(moved, ["cand", "cluster"], "left").select("cand", F.coalesce("to", "cluster").alias("cluster"), "attr_id", "source_id", "seeded")
+        after = members.join(merging, "cand", "left_semi").join(moved, ["cand", "cluster"], "left").select("cand", F.coalesce("to", "cluster").alias("cluster"), "attr_id", "source_id", "seeded")
         held = after.groupBy("cand", "cluster").agg(F.max("seeded").alias("s"))
         after = after.join(held, ["cand", "cluster"]).select("cand", "cluster", "attr_id", "source_id", F.col("s").alias("seeded"))
         if retire == "drop":
             alive = merges.select("cand", F.col("c1").alias("cluster")).unionAll(waiting).distinct().withColumn("alive", F.lit(True))
             after = after.join(alive, ["cand", "cluster"], "left").filter("alive OR seeded").select(*MEMBERS)
         members = written(after, "members")
-        if stop == "flag" and waiting.first() is None or retire == "drop" and merges.first() is None:
-            break
-    out = members if finished is None else members.unionAll(finished)
+        if stop == "flag":
+            going = written(waiting.select("cand").distinct(), "going")
+            finished = written(finished.unionAll(members.join(going, "cand", "left_anti").select(*MEMBERS)), "finished")
+            members = written(members.join(going, "cand", "left_semi").select(*MEMBERS), "members")
+    return _gas(members.unionAll(finished))
+
+
+def _gas(out: DataFrame) -> DataFrame:
     sizes = out.groupBy("cand", "cluster").agg(F.count(F.lit(1)).alias("n"))
     return out.join(sizes, ["cand", "cluster"]).filter("n > 1 OR seeded").select("cand", F.col("cluster").alias("ga_id"), "attr_id", "source_id", F.col("seeded").alias("from_constraint"))
 
@@ -113,8 +124,8 @@ def _waiting(pairs: DataFrame, merges: DataFrame, both: DataFrame) -> DataFrame:
     return ends.join(took, ["cand", "c"]).filter("r > t").select("cand", "cluster").distinct().join(both, ["cand", "cluster"], "left_anti")
 
 
-def match_blocks(candidates: DataFrame, attributes: DataFrame, edges: DataFrame, theta: float = 0.75, constraints: DataFrame | None = None, stop: str = "fixpoint") -> DataFrame:
-    """match_many with freezing and single linkage, one candidate to a task: for many candidates each of which fits one."""
+def match_blocks(candidates: DataFrame, attributes: DataFrame, edges: DataFrame, theta: float = 0.75, constraints: DataFrame | None = None, stop: str = "fixpoint", linkage: str = "max", retire: str = "freeze") -> DataFrame:
+    """match_many, one candidate to a task: for many candidates each of which fits one."""
     members = seed(candidates, attributes, constraints)
     left, right = members.select(F.col("attr_id").alias("a"), F.col("cand").alias("k")), members.select(F.col("attr_id").alias("b"), F.col("cand").alias("k"))
     near = edges.filter(F.col("sim") >= theta).join(left, "a").join(right, ["k", "b"]).select("k", "a", "b", "sim")
@@ -124,7 +135,7 @@ def match_blocks(candidates: DataFrame, attributes: DataFrame, edges: DataFrame,
 
         tied = own[own["seeded"]].groupby("cluster")["attr_id"].apply(list).tolist()
         sources = dict(zip(own["attr_id"], own["source_id"], strict=True))
-        found = match_local(sources, list(zip(pairs["a"], pairs["b"], pairs["sim"], strict=True)), theta, tied, stop)
+        found = match_local(sources, list(zip(pairs["a"], pairs["b"], pairs["sim"], strict=True)), theta, tied, stop, linkage, retire)
         cand = own["cand"].iloc[0] if len(own) else 0
         return pd.DataFrame([(cand, m[0], a, sources[a], s) for m, s in found for a in m], columns=["cand", "ga_id", "attr_id", "source_id", "from_constraint"])
 
@@ -135,10 +146,10 @@ MAX_TASK_EDGES = 1_000_000
 
 
 def match(attributes: DataFrame, edges: DataFrame, theta: float = 0.75, constraints: DataFrame | None = None, **options) -> DataFrame:
-    """GAs of all sources of attributes. A catalogue of up to MAX_TASK_EDGES edges is one task's work; beyond, and for variants, rounds of shuffles."""
+    """GAs of all sources of attributes. A catalogue of up to MAX_TASK_EDGES edges is one task's work; beyond, and where prune is given, rounds of shuffles. Edges are computed once."""
+    edges = edges if hasattr(edges, "scratch") else written(edges, "edges")
     one = attributes.select(F.lit(0).cast("long").alias("cand_id"), "source_id").distinct()
-    variant = {k: v for k, v in options.items() if k != "stop"}
-    if not variant and edges.limit(MAX_TASK_EDGES + 1).count() <= MAX_TASK_EDGES:
+    if "prune" not in options and edges.limit(MAX_TASK_EDGES + 1).count() <= MAX_TASK_EDGES:
         return match_blocks(one, attributes, edges, theta, constraints, **options).drop("cand")
     return match_many(one, attributes, edges, theta, constraints, **options).drop("cand")
 
@@ -190,7 +201,7 @@ def render(mediated: DataFrame, attributes: DataFrame) -> DataFrame:
     return named.groupBy("ga_id").agg(F.array_join(F.sort_array(F.collect_list(F.concat_ws(".", "source_id", "name"))), ",").alias("members"))
 
 
-def match_local(attrs: dict, pairs: list[tuple], theta: float, constraints=(), stop: str = "fixpoint") -> list[tuple]:
+def match_local(attrs: dict, pairs: list[tuple], theta: float, constraints=(), stop: str = "fixpoint", linkage: str = "max", retire: str = "freeze") -> list[tuple]:
     """The same on a driver or in a task, for candidates of a search: attrs attr_id -> source, pairs (a, b, sim). Gives (members, seeded)."""
     cluster = {a: a for a in attrs}
     seeded: set = set()
@@ -203,28 +214,41 @@ def match_local(attrs: dict, pairs: list[tuple], theta: float, constraints=(), s
         members.setdefault(c, set()).add(a)
     sources = {c: {attrs[a] for a in m} for c, m in members.items()}
     near = [(a, b, s) for a, b, s in pairs if s >= theta and a in cluster and b in cluster]
-    while near:
-        best: dict = {}
-        for a, b, s in near:
-            x, y = cluster[a], cluster[b]
-            if x != y:
-                key = (x, y) if x < y else (y, x)
-                if s > best.get(key, -1.0):
-                    best[key] = s
-        merged: set = set()
-        waits = False
-        for s, x, y in sorted((-s, x, y) for (x, y), s in best.items()):
-            if x not in merged and y not in merged and not sources[x] & sources[y]:
-                for a in members[y]:
-                    cluster[a] = x
-                members[x] |= members.pop(y)
-                sources[x] |= sources.pop(y)
-                if y in seeded:
-                    seeded.add(x)
-                merged |= {x, y}
+    while True:
+        merged, waiting = set(), set()
+        for s, x, y in sorted((-s, x, y) for (x, y), s in _linked(near, cluster, members, linkage).items() if s >= theta):
+            if x not in merged and y not in merged:
+                if not sources[x] & sources[y]:
+                    for a in members[y]:
+                        cluster[a] = x
+                    members[x] |= members.pop(y)
+                    sources[x] |= sources.pop(y)
+                    if y in seeded:
+                        seeded.add(x)
+                    merged |= {x, y}
             elif (x in merged) != (y in merged):
-                waits = True
-        if not merged or stop == "flag" and not waits:
+                waiting.add(y if x in merged else x)
+        waiting -= merged
+        if not merged and (retire == "freeze" or stop == "flag"):
             break
-        near = [e for e in near if cluster[e[0]] != cluster[e[1]]]
+        if retire == "drop":
+            members = {c: m for c, m in members.items() if c in merged or c in waiting or c in seeded}
+        if stop == "flag" and not waiting or not merged:
+            break
+        near = [e for e in near if cluster[e[0]] != cluster[e[1]] and cluster[e[0]] in members and cluster[e[1]] in members]
     return [(tuple(sorted(m)), c in seeded) for c, m in sorted(members.items()) if len(m) > 1 or c in seeded]
+
+
+def _linked(near: list[tuple], cluster: dict, members: dict, linkage: str) -> dict:
+    """Similarity of each two clusters that an edge joins; min and mean linkage count pairs without an edge as 0."""
+    met: dict = {}
+    for a, b, s in near:
+        x, y = cluster[a], cluster[b]
+        if x != y:
+            met.setdefault((x, y) if x < y else (y, x), []).append(s)
+    if linkage == "max":
+        return {k: max(v) for k, v in met.items()}
+    full = {(x, y): len(members[x]) * len(members[y]) for x, y in met}
+    if linkage == "min":
+        return {k: min(v) for k, v in met.items() if len(v) == full[k]}
+    return {k: math.fsum(v) / full[k] for k, v in met.items()}

@@ -40,12 +40,12 @@ def data_scores(candidates: DataFrame, sources: DataFrame, unions: DataFrame, un
 
 
 def wsum(candidates: DataFrame, sources: DataFrame, name: str, direction: str = "higher") -> DataFrame:
-    """Cardinality-weighted mean of a characteristic, scaled by its range over all sources; 1 if it is constant."""
+    """Cardinality-weighted mean of a characteristic, scaled by its range over all sources; 1 if it is constant. A missing value counts as the worst."""
     rows = sources.select("source_id", "cardinality", F.col("characteristics")[name].alias("q"))
     ends = rows.agg(F.min("q").alias("low"), F.max("q").alias("high"))
     x = (F.col("q") - F.col("low")) if direction == "higher" else (F.col("high") - F.col("q"))
     joined = candidates.join(rows, "source_id").join(F.broadcast(ends))
-    sums = joined.groupBy("cand_id").agg(F.sum(x * F.col("cardinality")).alias("a"), F.sum("cardinality").alias("c"), F.max(F.col("high") - F.col("low")).alias("range"))
+    sums = joined.groupBy("cand_id").agg(F.coalesce(F.sum(x * F.col("cardinality")), F.lit(0.0)).alias("a"), F.sum("cardinality").alias("c"), F.max(F.col("high") - F.col("low")).alias("range"))
     return sums.select("cand_id", F.when(F.col("range") == 0, 1.0).otherwise(F.col("a") / (F.col("c") * F.col("range"))).alias("value"))
 
 
@@ -63,5 +63,13 @@ def overall(scores: DataFrame, weights: dict[str, float]) -> DataFrame:
     return scores.select("cand_id", sum((F.col(c) * w for c, w in weights.items()), F.lit(0.0)).alias("q"))
 
 
+def score(candidates: DataFrame, sources: DataFrame, wanted: dict[str, tuple]) -> DataFrame:
+    """(cand_id, a column for each name of wanted): name -> (registered function, its further arguments)."""
+    out = candidates.select("cand_id").distinct()
+    for name, (fn, *args) in wanted.items():
+        out = out.join(QEFS[fn](candidates, sources, *args).select("cand_id", F.col("value").alias(name)), "cand_id", "left")
+    return out
+
+
 for _name, _fn in (("cardinality", card), ("wsum", wsum), ("aggregate", aggregate)):
     register(_name, _fn)

@@ -2,22 +2,34 @@
 
 from __future__ import annotations
 
+import itertools
 import math
+from collections.abc import Callable
 
 import numpy as np
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.names import local_gram_jaccard
 from ..model import ProblemSpec, Solution
 from ..operators import similarity_join, synopsis
 from ..operators.clustering import match_local
 from ..sources.catalog import Universe
 
 MAX_BYTES = 512_000_000
+#: Attributes and edges that a search task may hold.
+MAX_ATTRIBUTES, MAX_EDGES = 1_000_000, 5_000_000
+INFEASIBLE = -math.inf
+#: A quality function of a user: sets of source indexes (K, k), -1 for none, and the problem, to K scores in [0, 1].
+SetScore = Callable[[np.ndarray, "Problem"], np.ndarray]
 
 
 class Problem:
-    def __init__(self, ids, cardinality, cooperative, words, exact, characteristics, attributes, edges):
-        """words: (N, b) signature words, or bitmaps of tuple numbers if exact. attributes: attr_id -> source index; edges: (a, b, sim)."""
+    """edges: all pairs of similarity least_theta or more, so that any theta from there on can be asked for."""
+
+    def __init__(self, ids, cardinality, cooperative, words, exact, characteristics, attributes, edges, names: dict | None = None, least_theta: float = 0.0):
+        """words: (N, b) signature words, or bitmaps of tuple numbers if exact. characteristics: name -> (values, nan where missing; how), see
+        aggregated(). attributes: attr_id -> source index; edges: (a, b, sim); names: attr_id -> name, for similarities below least_theta."""
         self.ids, self.cardinality, self.cooperative, self.words, self.exact = list(ids), np.asarray(cardinality, float), np.asarray(cooperative, bool), words, exact
         self.characteristics, self.attributes, self.edges = characteristics, attributes, sorted(edges)
         self.index = {s: i for i, s in enumerate(self.ids)}
@@ -29,17 +41,30 @@ class Problem:
         self.touching: dict = {}
         for e in self.edges:
             self.touching.setdefault((min(attributes[e[0]], attributes[e[1]]), max(attributes[e[0]], attributes[e[1]])), []).append(e)
-        self.top_sim = max((e[2] for e in self.edges), default=0.0)
+        self.names, self.least_theta = names or {}, least_theta
+        self.top_sim = max((e[2] for e in self.edges), default=least_theta)
+        self.similarity: Callable[[str, str], float] = local_gram_jaccard
+        self.by_theta: dict[float, dict] = {}
+        self.qefs: dict[str, SetScore] = {}
         own = words[self.cooperative]
         self.universe = float(self.size(np.bitwise_or.reduce(own, axis=0)) if len(own) else 0.0)
-        self.scaled = {}
-        for name, (values, direction) in characteristics.items():
-            low, high = values.min(), values.max()
-            self.scaled[name] = np.ones_like(values) if high == low else (values - low if direction == "higher" else high - values) / (high - low)
+        for name, (values, how) in characteristics.items():
+            self.qefs[name] = aggregated(values, how)
+
+    def add_qef(self, name: str, score: SetScore) -> None:
+        """A quality function of the user's own; it counts where a spec gives it a weight. It travels to the tasks of a search, so it must not hold a session."""
+        self.qefs[name] = score
+
+    def __len__(self) -> int:
+        return len(self.ids)
+
+    def nbytes(self) -> dict[str, int]:
+        """What a search task holds: signatures, and edges and attributes at some 100 bytes each."""
+        return {"signatures": self.words.nbytes, "catalogue": 100 * (len(self.edges) + len(self.attributes))}
 
     @classmethod
-    def of(cls, universe: Universe, characteristics: dict[str, str] | None = None, theta: float = 0.75, exact: bool = False, b: int = 4096, fold: int = 256) -> Problem:
-        """characteristics: name -> higher or lower is better. Signatures are built from the tuples once and folded to fewer bitmaps for the search."""
+    def of(cls, universe: Universe, characteristics: dict | None = None, least_theta: float = 0.5, exact: bool = False, b: int = 4096, fold: int = 256) -> Problem:
+        """characteristics: name -> higher or lower is better, or (aggregate, threshold). Signatures are built from the tuples once and folded to fewer bitmaps for the search."""
         sources = sorted(universe.sources.collect(), key=lambda r: r["source_id"])
         ids = [r["source_id"] for r in sources]
         at = {s: i for i, s in enumerate(ids)}
@@ -58,10 +83,13 @@ class Problem:
             words = np.zeros((len(ids), fold), dtype=np.uint64)
             for r in (synopsis.fold(built, b, fold) if fold < b else built).collect():
                 words[at[r["source_id"]], r["bucket"]] = r["bits"] % 2**64
-        numbers = {n: (np.array([float((r["characteristics"] or {}).get(n) or 0.0) for r in sources]), d) for n, d in (characteristics or {}).items()}
-        attributes = {r["attr_id"]: at[r["source_id"]] for r in universe.attributes.collect() if r["source_id"] in at}
-        edges = [(r["a"], r["b"], r["sim"]) for r in similarity_join.edges(universe.attributes, theta).collect() if r["a"] in attributes and r["b"] in attributes]
-        return cls(ids, [r["cardinality"] for r in sources], [r["cooperative"] for r in sources], words, exact, numbers, attributes, edges)
+        value = lambda r, n: (r["characteristics"] or {}).get(n)
+        numbers = {n: (np.array([np.nan if value(r, n) is None else float(value(r, n)) for r in sources]), how) for n, how in (characteristics or {}).items()}
+        rows = [r for r in _bounded(universe.attributes, MAX_ATTRIBUTES, "attributes") if r["source_id"] in at]
+        attributes = {r["attr_id"]: at[r["source_id"]] for r in rows}
+        found = _bounded(similarity_join.edges(universe.attributes, least_theta), MAX_EDGES, "edges")
+        edges = [(r["a"], r["b"], r["sim"]) for r in found if r["a"] in attributes and r["b"] in attributes]
+        return cls(ids, [r["cardinality"] for r in sources], [r["cooperative"] for r in sources], words, exact, numbers, attributes, edges, {r["attr_id"]: r["name"] for r in rows}, least_theta)
 
     @staticmethod
     def _check(size: int) -> None:
@@ -91,29 +119,47 @@ class Problem:
         k, shared, total = shares.sum(axis=1), np.where(shares, card, 0).sum(axis=1), card.sum(axis=1)
         out = {"cardinality": total / self.total, "coverage": np.where(k > 0, np.clip(unions / max(self.universe, 1e-9), 0, 1), 0.0)}
         out["redundancy"] = np.where(k == 0, 0.0, np.where(k == 1, 1.0, np.clip((k - shared / np.maximum(unions, 1e-9)) / np.maximum(k - 1, 1), 0, 1)))
-        for name, x in self.scaled.items():
+        for name, score in self.qefs.items():
             if name in weights:
-                out[name] = np.where(there, x[sets] * card, 0).sum(axis=1) / np.maximum(total, 1e-9)
+                out[name] = np.clip(score(sets, self), 0.0, 1.0)
+        if unknown := set(weights) - set(out) - {"matching"}:
+            raise ValueError(f"no quality function named {', '.join(sorted(unknown))}")
         return out
 
     def union_words(self, chosen) -> np.ndarray:
         own = [i for i in chosen if self.cooperative[i]]
         return np.bitwise_or.reduce(self.words[own], axis=0) if own else np.zeros_like(self.words[0])
 
+    def _between(self, theta: float) -> dict:
+        """Edges of theta or more by their two sources."""
+        if theta < self.least_theta:
+            raise ValueError(f"edges were kept from a similarity of {self.least_theta} on; build the problem with a smaller least_theta")
+        if theta not in self.by_theta:
+            kept = {k: [e for e in es if e[2] >= theta] for k, es in self.touching.items()}
+            self.by_theta[theta] = {k: es for k, es in kept.items() if es}
+        return self.by_theta[theta]
+
     def match(self, chosen, spec: ProblemSpec) -> tuple[float, list[tuple]]:
-        """(F1, GAs) of the sources chosen: mean GA quality, 0 and none if a pinned source stays without one."""
+        """(F1, GAs) of the sources chosen: mean GA quality.
+
+        If a pinned source stays without a GA, or a GA is too small where beta_policy rejects it, there is no schema: quality 0, but
+        INFEASIBLE where GA constraints are set, as no schema contains them then.
+        """
         chosen = sorted(chosen)
+        between = self._between(spec.theta)
         attrs = {a: i for i in chosen for a in self.by_source.get(i, ())}
-        pairs = [e for n, i in enumerate(chosen) for j in chosen[n + 1 :] for e in self.touching.get((i, j), ())]
-        pins = [[a for a in ga if a in attrs] for ga in spec.pin_gas]
-        found = match_local(attrs, pairs, spec.theta, [p for p in pins if p], spec.stop)
+        pairs = [e for n, i in enumerate(chosen) for j in chosen[n + 1 :] for e in between.get((i, j), ())]
+        none = (INFEASIBLE if spec.pin_gas else 0.0), []
+        if any(a not in attrs for ga in spec.pin_gas for a in ga):
+            return none
+        found = match_local(attrs, pairs, spec.theta, spec.pin_gas, spec.stop, spec.linkage, spec.retire)
         if spec.beta > 1:
             if spec.beta_policy == "reject" and any(len(m) < spec.beta and not s for m, s in found):
-                return 0.0, []
+                return none
             found = [(m, s) for m, s in found if len(m) >= spec.beta or s]
         reached = {attrs[a] for m, _ in found for a in m}
         if any(self.index[s] not in reached for s in spec.pin_sources):
-            return 0.0, []
+            return none
         if not found:
             return 0.0, []
         best = {m: 0.0 for m, _ in found}
@@ -121,11 +167,60 @@ class Problem:
         for a, b, sim in pairs:
             if home.get(a) is not None and home.get(a) == home.get(b):
                 best[home[a]] = max(best[home[a]], sim)
+        for m, seeded in found:
+            if seeded and best[m] == 0.0:  # a constraint's attributes may be less similar than any edge
+                best[m] = max((self.similarity(self.names[a], self.names[b]) for a, b in itertools.combinations(m, 2) if a in self.names and b in self.names), default=0.0)
         return math.fsum(best.values()) / len(best), [(m, best[m], s) for m, s in found]
 
-    def solution(self, chosen, spec: ProblemSpec, trace=(), evaluations: int = 0) -> Solution:
+    def solution(self, chosen, spec: ProblemSpec, trace=(), evaluations: int = 0, **effort) -> Solution:
+        """The answer for a set of sources; none: no feasible one was found."""
+        if chosen is None:
+            return Solution((), INFEASIBLE, {}, [], list(trace), evaluations, feasible=False, effort=effort)
         sets = np.array([sorted(chosen)])
         s = {n: float(v[0]) for n, v in self.scores(sets, np.array([self.size(self.union_words(chosen))]), spec.weights).items()}
-        f1, gas = self.match(chosen, spec) if spec.weights.get("matching") else (0.0, [])
-        s["matching"] = f1
-        return Solution(tuple(self.ids[i] for i in sorted(chosen)), sum(w * s[n] for n, w in spec.weights.items()), s, gas, list(trace), evaluations)
+        f1, gas = self.match(chosen, spec) if spec.weights.get("matching") or spec.pin_gas else (0.0, [])
+        feasible = f1 > INFEASIBLE
+        s["matching"] = f1 if feasible else 0.0
+        q = sum(w * s[n] for n, w in spec.weights.items()) if feasible else INFEASIBLE
+        return Solution(tuple(self.ids[i] for i in sorted(chosen)), q, s, gas, list(trace), evaluations, feasible=feasible, effort=effort)
+
+
+def _bounded(df: DataFrame, most: int, what: str) -> list:
+    rows = df.limit(most + 1).collect()
+    if len(rows) > most:
+        raise ValueError(f"more than {most} {what}: too many for a search task")
+    return rows
+
+
+def aggregated(values: np.ndarray, how) -> SetScore:
+    """A characteristic over sets. how: higher or lower (mean by cardinality of the values, scaled by their range over all sources; a missing
+    value counts as the worst), mean, min, max (scaled alike, of the values there are), total (share of the sum over all) or
+    ("share", t): sources with a value over t."""
+    known = ~np.isnan(values)
+    low, high = (values[known].min(), values[known].max()) if known.any() else (0.0, 0.0)
+    scaled = np.ones_like(values) if high == low else (high - values if how == "lower" else values - low) / (high - low)
+    if high != low:
+        scaled = np.where(known, scaled, 0.0)
+    kind, limit = how if isinstance(how, tuple) else (how, 0.0)
+
+    def weighted(sets, problem):
+        there = sets >= 0
+        card = np.where(there, problem.cardinality[sets], 0.0)
+        return np.where(there, scaled[sets] * card, 0).sum(axis=1) / np.maximum(card.sum(axis=1), 1e-9)
+
+    def plain(sets, problem):
+        there = (sets >= 0) & known[sets]
+        n = np.maximum(there.sum(axis=1), 1)
+        if kind == "mean":
+            out = np.where(there, scaled[sets], 0).sum(axis=1) / n
+        elif kind == "min":
+            out = np.where(there, scaled[sets], np.inf).min(axis=1)
+        elif kind == "max":
+            out = np.where(there, scaled[sets], -np.inf).max(axis=1)
+        elif kind == "total":
+            out = np.where(there, values[sets], 0).sum(axis=1) / max(values[known].sum(), 1e-9)
+        else:
+            out = (there & (values[sets] > limit)).sum(axis=1) / n
+        return np.where(there.any(axis=1), out, 0.0)
+
+    return weighted if kind in ("higher", "lower") else plain

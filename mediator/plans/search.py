@@ -1,21 +1,26 @@
 """Search for the best set of sources: tabu search and what it is compared with.
 
 A method walks over one Problem; walks of several seeds run as tasks of one job (walks()). Constraints shape the moves: pinned
-sources are never dropped and no set has more than m sources, so forbidden regions are never made.
+sources are never dropped and no set has more than m sources, so forbidden regions are never made; only annealing walks through
+them, at a penalty. Sets without a schema that holds the GA constraints are infeasible and never an answer.
 All neighbours of a set are scored at once on data and characteristics; matching runs only for those whose bound
-(matching at the largest similarity there is) still beats the best found.
+(matching at the largest similarity there is) still beats the best found. All methods can be held to one number of match calls,
+the costly part of a score (max_matches).
 """
 
 from __future__ import annotations
 
 import json
 import math
+import pickle
+import time
 
 import numpy as np
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 
 from ..model import ProblemSpec, Solution
-from .problem import Problem
+from .problem import INFEASIBLE, Problem
 
 
 #: Up to so many swaps are all scored; of more, a sample.
@@ -25,7 +30,9 @@ FULL_SWAPS = 20_000
 class Walk:
     """Scoring with memory and counters, and the moves, for one method and seed."""
 
-    def __init__(self, problem: Problem, spec: ProblemSpec, seed: int = 0, budget: int = 200_000, swap_sample: int = 2000):
+    def __init__(self, problem: Problem, spec: ProblemSpec, seed: int = 0, budget: int = 200_000, swap_sample: int = 2000, max_matches: int | None = None, prune: bool = True):
+        if spec.theta < problem.least_theta:
+            raise ValueError(f"edges were kept from a similarity of {problem.least_theta} on; build the problem with a smaller least_theta")
         self.p, self.spec, self.rng = problem, spec, np.random.default_rng(seed)
         self.pinned = frozenset(problem.index[s] for s in spec.effective_sources(problem.source_of))
         if len(self.pinned) > spec.m:
@@ -34,9 +41,13 @@ class Walk:
         self.w = spec.weights.get("matching", 0.0)
         self.memo: dict[frozenset, float] = {}
         self.matches: dict[frozenset, float] = {}
-        self.evaluations = self.match_calls = self.pruned = 0
+        self.evaluations = self.match_calls = self.pruned = 0  # pruned: scored although the bound ruled them out (prune=False)
         self.trace: list[tuple] = []
-        self.best, self.best_q = None, -1.0
+        self.max_matches, self.prune, self.began = max_matches or math.inf, prune, time.perf_counter()
+        self.best, self.best_q = None, INFEASIBLE
+
+    def spent(self) -> bool:
+        return self.match_calls >= self.max_matches
 
     def f1(self, chosen: frozenset) -> float:
         if chosen not in self.matches:
@@ -44,12 +55,19 @@ class Walk:
             self.matches[chosen] = self.p.match(chosen, self.spec)[0]
         return self.matches[chosen]
 
+    def whole(self, chosen: frozenset, data: float) -> float:
+        """Data scores with matching; matching runs even without a weight where GA constraints must hold."""
+        if not self.w and not self.spec.pin_gas:
+            return data
+        f1 = self.f1(chosen)
+        return INFEASIBLE if f1 == INFEASIBLE else data + self.w * f1
+
     def q(self, chosen: frozenset) -> float:
         if chosen not in self.memo:
             self.evaluations += 1
             sets = np.array([sorted(chosen)])
             data = self.p.data_part(sets, np.array([self.p.size(self.p.union_words(chosen))]), self.spec.weights)[0]
-            self.memo[chosen] = float(data) + (self.w * self.f1(chosen) if self.w else 0.0)
+            self.memo[chosen] = self.whole(chosen, float(data))
         return self.memo[chosen]
 
     def note(self, chosen: frozenset, move: str) -> float:
@@ -128,24 +146,27 @@ class Walk:
         for i in np.lexsort((np.arange(len(moves)), -data)).tolist():
             bound = data[i] + self.w * self.p.top_sim
             if best is not None and bound <= best[2] + 1e-12:
+                if self.prune:
+                    break
                 self.pruned += 1
-                break
             if not ok[i] and bound <= aspire:
                 continue
             new = self.apply(chosen, moves[i])
-            q = float(data[i]) + (self.w * self.f1(new) if self.w else 0.0)
+            q = self.whole(new, float(data[i]))
             self.memo[new] = q
             if (ok[i] or q > aspire) and (best is None or q > best[2] + 1e-12):
                 best = (moves[i], new, q)
-            if self.evaluations > self.budget:
+            if self.evaluations > self.budget or self.spent():
                 break
         return best
 
     def result(self) -> Solution:
-        return self.p.solution(self.best, self.spec, self.trace, self.evaluations)
+        effort = {"match_calls": self.match_calls, "needless": self.pruned, "seconds": time.perf_counter() - self.began}
+        return self.p.solution(self.best, self.spec, self.trace, self.evaluations, **effort)
 
 
-def tabu(problem, spec, seed=0, budget=200_000, max_iter=60, patience=20, tenure=7, aspiration=True, start=None, **options) -> Solution:
+def tabu(problem, spec, seed=0, budget=200_000, max_iter=60, patience=20, tenure=7, random_tenure=True, aspiration=True, restarts=0, start=None, **options) -> Solution:
+    """Tabu search. After patience steps without gain it ends, or starts anew from a random set up to restarts times."""
     w = Walk(problem, spec, seed, budget, **options)
     at = frozenset(problem.index[s] for s in start) | w.pinned if start else w.start(greedy=seed % 2 == 0)
     w.note(at, "start")
@@ -157,25 +178,31 @@ def tabu(problem, spec, seed=0, budget=200_000, max_iter=60, patience=20, tenure
             return ~((a >= 0) & (until[0][a] >= step)) & ~((d >= 0) & (until[1][d] >= step))
 
         found = w.best_neighbour(at, allowed, w.best_q if aspiration else math.inf)
-        if found is None or w.evaluations > budget:
+        if found is None and not restarts or w.evaluations > budget or w.spent():
             break
-        move, at, _ = found
-        hold = step + tenure + int(w.rng.integers(0, int(math.sqrt(w.m)) + 1))
-        if move[0] >= 0:
-            until[0][move[0]] = hold
-        if move[1] >= 0:
-            until[1][move[1]] = hold
         before = w.best_q
-        w.note(at, f"{move[0]}>{move[1]}")
+        if found is not None:
+            move, at, _ = found
+            hold = step + tenure + (int(w.rng.integers(0, int(math.sqrt(w.m)) + 1)) if random_tenure else 0)
+            if move[0] >= 0:
+                until[0][move[0]] = hold
+            if move[1] >= 0:
+                until[1][move[1]] = hold
+            w.note(at, f"{move[0]}>{move[1]}")
         idle = 0 if w.best_q > before else idle + 1
-        if idle >= patience:
-            break
+        if idle >= patience or found is None:
+            if not restarts:
+                break
+            restarts, idle, at = restarts - 1, 0, w.start(False)
+            until[:] = 0
+            w.note(at, "restart")
     return w.result()
 
 
-def _random_move(w: Walk, at: frozenset):
-    free, out = sorted(at - w.pinned), [i for i in range(w.n) if i not in at]
-    kinds = [k for k, ok in (("add", len(at) < w.m and out), ("drop", len(at) > 1 and free), ("swap", free and out)) if ok]
+def _random_move(w: Walk, at: frozenset, held: frozenset | None = None, most: int | None = None):
+    """held: sources that stay, the pinned ones by default; most: sources a set may have, m by default."""
+    free, out = sorted(at - (w.pinned if held is None else held)), [i for i in range(w.n) if i not in at]
+    kinds = [k for k, ok in (("add", len(at) < (most or w.m) and out), ("drop", len(at) > 1 and free), ("swap", free and out)) if ok]
     if not kinds:
         return at
     kind = kinds[int(w.rng.integers(len(kinds)))]
@@ -189,7 +216,7 @@ def local(problem, spec, seed=0, budget=4000, noise=0.05, stall=60, **options) -
     w = Walk(problem, spec, seed, budget, **options)
     at = w.start(False)
     q, idle = w.note(at, "start"), 0
-    while len(w.trace) < budget:
+    while len(w.trace) < budget and not w.spent():
         new = _random_move(w, at)
         value = w.q(new)
         if value > q or w.rng.random() < noise:
@@ -204,20 +231,34 @@ def local(problem, spec, seed=0, budget=4000, noise=0.05, stall=60, **options) -
     return w.result()
 
 
-def anneal(problem, spec, seed=0, budget=4000, t0=0.05, cooling=0.97, **options) -> Solution:
-    """Constrained simulated annealing; moves stay feasible."""
+def anneal(problem, spec, seed=0, budget=4000, t0=0.05, cooling=0.97, penalty=0.05, growth=1.1, **options) -> Solution:
+    """Constrained simulated annealing: states may miss pinned sources or exceed m, at a penalty for each that grows as it cools. Without one, moves stay feasible."""
     w = Walk(problem, spec, seed, budget, **options)
-    at = w.start(False)
-    q, t = w.note(at, "start"), t0
+    at, t, most = w.start(False), t0, w.m + max(1, w.m // 5) if penalty else w.m
+
+    def broken(chosen: frozenset) -> int:
+        return len(w.pinned - chosen) + max(0, len(chosen) - w.m)
+
+    def value(chosen: frozenset) -> float:
+        return w.q(chosen) - (penalty * n if (n := broken(chosen)) else 0.0)
+
+    w.note(at, "start")
     for step in range(1, budget):
-        new = _random_move(w, at)
-        value = w.q(new)
-        if value >= q or w.rng.random() < math.exp((value - q) / max(t, 1e-9)):
-            at, q = new, w.note(new, "move")
+        new = _random_move(w, at, frozenset() if penalty else w.pinned, most)
+        old, now = value(at), value(new)
+        if now >= old or w.rng.random() < math.exp((now - old) / max(t, 1e-9)):
+            at = new
+            if broken(at):
+                w.trace.append((step, "infeasible", now, w.best_q))
+            else:
+                w.note(at, "move")
         else:
-            w.trace.append((step, "stay", q, w.best_q))
+            w.trace.append((step, "stay", old, w.best_q))
         if step % max(10, w.n // 4) == 0:
             t *= cooling
+            penalty *= growth
+        if w.spent():
+            break
     return w.result()
 
 
@@ -237,12 +278,14 @@ def swarm(problem, spec, seed=0, budget=4000, particles=30, inertia=0.7, c1=1.4,
 
     position = [repaired(v) for v in velocity]
     own = [(w.note(x, "start"), x) for x in position]
-    while len(w.trace) < budget:
-        lead = w.best
+    while len(w.trace) < budget and not w.spent():
+        lead = w.best or position[0]
         for i in range(particles):
             x, mine, best = (np.isin(np.arange(w.n), sorted(s)).astype(float) for s in (position[i], own[i][1], lead))
             velocity[i] = np.clip(inertia * velocity[i] + c1 * w.rng.random(w.n) * (mine - x) + c2 * w.rng.random(w.n) * (best - x), -6, 6)
             position[i] = repaired(velocity[i])
+            if w.spent():
+                break
             q = w.note(position[i], "fly")
             if q > own[i][0]:
                 own[i] = (q, position[i])
@@ -256,7 +299,7 @@ def greedy(problem, spec, seed=0, **options) -> Solution:
     while len(at) < w.m:
         moves = w.moves(at, drop=False, swap=False)
         data = w.data(at, moves)
-        at = max(((float(x) + (w.w * w.f1(new := w.apply(at, mv)) if w.w else 0.0), -int(mv[1]), w.apply(at, mv)) for x, mv in zip(data, moves, strict=True)), key=lambda x: x[:2])[2]
+        at = max(((w.whole(new := w.apply(at, mv), float(x)), float(x), -int(mv[1]), new) for x, mv in zip(data, moves, strict=True)), key=lambda x: x[:3])[3]
         w.note(at, "add")
     return w.result()
 
@@ -286,23 +329,28 @@ def take_all(problem, spec, seed=0, **options) -> Solution:
 METHODS = {"tabu": tabu, "local": local, "anneal": anneal, "swarm": swarm, "greedy": greedy, "top_cardinality": top_cardinality, "random": random_choice, "take_all": take_all}
 
 
+WALK = "label string, method string, seed int, q double, sources string, gas string, scores string, trace string, evaluations long, match_calls long, needless long, seconds double, feasible boolean"
+
+
 def walks(spark: SparkSession, problem: Problem, jobs: list[tuple[str, str, ProblemSpec, int]], **options) -> DataFrame:
-    """One task for each job (label, method, spec, seed): label, method, seed, q, sources, gas, scores, trace, evaluations. The problem is broadcast; its size was checked."""
-    shared = spark.sparkContext.broadcast((problem, jobs, options))
+    """One task for each job (label, method, spec, seed), with the columns of WALK. The problem is broadcast; its size was checked."""
+    shared = spark.sparkContext.broadcast(cloudpickle.dumps((problem, jobs, options)))
 
     def run(batches):
         import pandas as pd
 
-        problem, jobs, options = shared.value
+        problem, jobs, options = pickle.loads(shared.value)
         for batch in batches:
             for k in batch["job"]:
                 label, method, spec, seed = jobs[k]
                 s = METHODS[method](problem, spec, seed, **options.get(method, {}))
                 gas = [[list(map(int, m)), float(q), bool(c)] for m, q, c in s.gas]
-                yield pd.DataFrame([(label, method, seed, float(s.q), json.dumps(list(s.sources)), json.dumps(gas), json.dumps(s.scores), json.dumps(s.trace), int(s.evaluations))], columns=["label", "method", "seed", "q", "sources", "gas", "scores", "trace", "evaluations"])
+                row = (label, method, seed, float(s.q), json.dumps(list(s.sources)), json.dumps(gas), json.dumps(s.scores), json.dumps(s.trace), int(s.evaluations))
+                effort = (s.effort.get("match_calls", 0), s.effort.get("needless", 0), s.effort.get("seconds", 0.0), s.feasible)
+                yield pd.DataFrame([row + effort], columns=[c.split()[0] for c in WALK.split(", ")])
 
     ids = spark.createDataFrame([(i,) for i in range(len(jobs))], "job int").repartition(len(jobs), "job")
-    return ids.mapInPandas(run, "label string, method string, seed int, q double, sources string, gas string, scores string, trace string, evaluations long")
+    return ids.mapInPandas(run, WALK)
 
 
 def solve(problem: Problem, spec: ProblemSpec, method: str = "tabu", **options) -> Solution:

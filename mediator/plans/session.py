@@ -44,6 +44,11 @@ class Session:
         """Keep GA n of the last solution as a constraint."""
         return self.add_ga(self.history[-1][1].gas[n][0])
 
+    def edit_ga(self, n: int, add=(), remove=()) -> Session:
+        """GA n of the last solution, with attributes added or taken out, as a constraint. One that comes from a constraint takes its place."""
+        old = set(self.history[-1][1].gas[n][0])
+        return self.unpin_ga(old).add_ga((old | set(add)) - set(remove))
+
     def add_ga(self, attributes) -> Session:
         """Attributes that must be together; constraints they touch become one with them."""
         new, rest = set(attributes), []
@@ -54,9 +59,20 @@ class Session:
                 rest.append(ga)
         return self.set(pin_gas=(*rest, tuple(sorted(new))))
 
+    def unpin_ga(self, attributes) -> Session:
+        """Without the constraints that hold any of the attributes."""
+        return self.set(pin_gas=tuple(ga for ga in self.spec.pin_gas if not set(ga) & set(attributes)))
+
+    def add_qef(self, name: str, score, weight: float) -> Session:
+        """A quality function of the user's own; the others' weights shrink in proportion."""
+        self.problem.add_qef(name, score)
+        rest = {n: w for n, w in self.spec.weights.items() if n != name}
+        total = sum(rest.values()) or 1.0
+        return self.set(weights={n: w * (1 - weight) / total for n, w in rest.items()} | {name: weight})
+
     def report(self) -> dict:
         spec, s = self.history[-1]
-        return {"sources": s.sources, "q": s.q, "scores": s.scores, "gas": [{"attributes": m, "quality": q, "pinned": c} for m, q, c in s.gas], "weights": spec.weights}
+        return {"feasible": s.feasible, "sources": s.sources, "q": s.q, "scores": s.scores, "gas": [{"attributes": m, "quality": q, "pinned": c} for m, q, c in s.gas], "weights": spec.weights}
 
     def diff(self, i: int, j: int) -> dict:
         """Sources and GAs in one of two iterations only."""
