@@ -16,6 +16,7 @@ from .operators import clustering as C
 from .operators import qef, similarity_join, synopsis, validity
 from .plans import measures, search, workload
 from .plans.problem import Problem
+from .scratch import written
 from .sources import catalog
 from .sources.catalog import build_universe, table
 from .streaming import signatures as stream
@@ -26,14 +27,20 @@ R6 = lambda c: F.round(c, 6)
 def _named(mediated: DataFrame, attributes: DataFrame) -> DataFrame:
     """ga (its least source.attribute), source_id, name."""
     rows = mediated.join(attributes.select("attr_id", "name"), "attr_id").withColumn("full", F.concat_ws(".", "source_id", "name"))
-    least = rows.groupBy("ga_id").agg(F.min("full").alias("ga"))
-    return rows.join(least, "ga_id").select("ga", "source_id", "name")
+    return rows.select(F.min("full").over(W.partitionBy("ga_id")).alias("ga"), "source_id", "name")
 
 
 def _native(spark, sf_dir):
     rows = [r for t in catalog.TABLES for r in catalog.elements(table(spark, sf_dir, t).schema, t)]
     attributes = catalog.attributes_frame(spark, rows)
-    return attributes, similarity_join.edges(attributes, 0.5)
+    return attributes, written(similarity_join.edges(attributes, 0.5), "edges")
+
+
+def _supplier(spark, sf_dir, theta=0.75):
+    """(universe, edges): attributes and edges are computed once, however often they are read."""
+    u = build_universe(spark, sf_dir, "supplier")
+    u.attributes = written(u.attributes, "attributes")
+    return u, written(similarity_join.edges(u.attributes, theta), "edges")
 
 
 def attr_catalog(spark, sf_dir):
@@ -93,7 +100,7 @@ def match_native_unpruned(spark, sf_dir):
 
 def match_native_quality(spark, sf_dir):
     attributes, edges = _native(spark, sf_dir)
-    med = C.match(attributes, edges)
+    med = written(C.match(attributes, edges), "mediated")
     q = C.ga_quality(med, edges)
     return q.agg(F.count(F.lit(1)).alias("n_gas"), F.sum("n_attributes").alias("n_attributes"), R6(F.avg("quality")).alias("f1"))
 
@@ -120,7 +127,7 @@ def match_literal_retire(spark, sf_dir):
 
 def match_linkage(spark, sf_dir):
     attributes, edges = _native(spark, sf_dir)
-    every = similarity_join.edges(attributes, 0.0001)
+    every = written(similarity_join.edges(attributes, 0.0001), "edges")
     out = None
     for kind in ("max", "mean", "min"):
         n = C.match(attributes, every, linkage=kind).agg(F.count_distinct("ga_id").alias("n_gas"), F.count(F.lit(1)).alias("n_attributes")).select(F.lit(kind).alias("linkage"), "n_gas", "n_attributes")
@@ -151,15 +158,14 @@ def match_example(spark, sf_dir):
 
 
 def match_supplier(spark, sf_dir):
-    u = build_universe(spark, sf_dir, "supplier")
-    return _named(C.match(u.attributes, similarity_join.edges(u.attributes, 0.75)), u.attributes)
+    u, edges = _supplier(spark, sf_dir)
+    return _named(C.match(u.attributes, edges), u.attributes)
 
 
 def match_many_suppliers(spark, sf_dir):
     """Batched matching of ten candidate sets: suppliers 0 to k."""
-    u = build_universe(spark, sf_dir, "supplier")
-    cands = _candidates(spark, range(2, 12))
-    found = C.match_blocks(cands, u.attributes, similarity_join.edges(u.attributes, 0.75))
+    u, edges = _supplier(spark, sf_dir)
+    found = C.match_blocks(_candidates(spark, range(2, 12)), u.attributes, edges)
     return found.groupBy(F.col("cand").alias("cand_id")).agg(F.count_distinct("ga_id").alias("n_gas"), F.count(F.lit(1)).alias("n_attributes"))
 
 
@@ -291,7 +297,7 @@ def native_sketches(kind):
         u = build_universe(spark, sf_dir, "supplier")
         cands = _candidates(spark, SIZES)
         est = synopsis.native_union(cands, synopsis.native(u.tuples, kind), kind)
-        return measures.union_error(est, synopsis.exact_union(cands, u.tuples)).select("cand_id", (F.col("error") <= 0.1).alias("within"))
+        return measures.union_error(est, synopsis.exact_union(cands, u.tuples)).select("cand_id", "n", (F.col("error") <= 0.1).alias("within"))
 
     return query
 
@@ -315,7 +321,7 @@ def wsum(direction):
 def char_aggregates(spark, sf_dir):
     u = build_universe(spark, sf_dir, "supplier")
     out = None
-    for how in ("mean", "min", "max"):
+    for how in ("mean", "min", "max", "total", "share"):
         x = qef.aggregate(_candidates(spark, SIZES), u.sources, "acctbal", how).select("cand_id", F.lit(how).alias("how"), R6("value").alias("value"))
         out = x if out is None else out.unionAll(x)
     return out
@@ -494,14 +500,14 @@ def _supplier_gold(u):
 
 
 def true_ga_scores(spark, sf_dir):
-    u = build_universe(spark, sf_dir, "supplier")
-    found = measures.true_gas(C.match(u.attributes, similarity_join.edges(u.attributes, 0.75)), _supplier_gold(u))
+    u, edges = _supplier(spark, sf_dir)
+    found = measures.true_gas(written(C.match(u.attributes, edges), "mediated"), _supplier_gold(u))
     return found.agg(F.count(F.lit(1)).alias("n_gas"), F.count_if("pure").alias("n_pure"), F.coalesce(F.sum(F.when(F.col("pure"), F.col("n"))), F.lit(0)).alias("n_attributes"))
 
 
 def missed_concepts(spark, sf_dir):
-    u = build_universe(spark, sf_dir, "supplier")
-    return measures.missed(C.match(u.attributes, similarity_join.edges(u.attributes, 0.75)), _supplier_gold(u), u.attributes)
+    u, edges = _supplier(spark, sf_dir)
+    return measures.missed(written(C.match(u.attributes, edges), "mediated"), _supplier_gold(u), u.attributes)
 
 
 def top_attributes_per_source(spark, sf_dir):
@@ -642,10 +648,16 @@ def coverage_grouping_sets(spark, sf_dir):
     return e.groupingSets(sets, "event_type", "day").agg(F.count_distinct("props").alias("n_props"))
 
 
+def _scale(spark, sf_dir) -> float:
+    """The scale factor of the tables, by which the synthetic universes shrink too."""
+    return max(0.001, round(table(spark, sf_dir, "orders").count() / 1_500_000, 4))
+
+
 def synthetic_sources(spark, sf_dir):
     """Cardinalities by power law, tuples from General and Specialty pools, MTTF: what the generator gives."""
-    u = workload.universe(spark, 100, SCALE)
-    half = int(4_000_000 * SCALE) // 2
+    scale = _scale(spark, sf_dir)
+    u = workload.universe(spark, 100, scale)
+    half = int(4_000_000 * scale) // 2
     special = u.tuples.groupBy("source_id").agg(F.count_if(F.col("tuple_key").cast("long") >= half).alias("n_special"))
     return u.sources.join(special, "source_id").select("source_id", "cardinality", "n_special", F.round(F.col("characteristics")["mttf"], 3).alias("mttf"))
 
@@ -657,15 +669,18 @@ def perturbed_schemas(spark, sf_dir):
 
 # Experiments on synthetic universes -----------------------------------------------------------------------------------------
 
-SCALE = 0.01
 #: Lets a walk end by its own 60 steps, or 20 without gain, and not by a number of evaluations.
 UNCUT = {"budget": 10_000_000}
 
 
-def _syn(spark, n):
-    u = workload.universe(spark, n, SCALE)
-    problem = Problem.of(u, {"mttf": "higher"}, b=workload.SIGNATURE_BITMAPS, fold=64)
-    return u, problem
+def _syn(spark, sf_dir, *sizes):
+    """(universe, problem) for each number of sources; tuples are drawn and read once."""
+    whole = workload.stored(workload.universe(spark, max(sizes), _scale(spark, sf_dir)))
+    out = []
+    for n in sizes:
+        u = workload.first(whole, n)
+        out.append((u, Problem.of(u, {"mttf": "higher"}, least_theta=0.75, b=workload.SIGNATURE_BITMAPS, fold=64)))
+    return out
 
 
 def _settings(u, problem, spec, wanted):
@@ -675,83 +690,232 @@ def _settings(u, problem, spec, wanted):
 
 def experiment_ga_quality(spark, sf_dir):
     """True GAs, attributes in them, missed and false ones, choosing 10 to 50 of 200 sources."""
-    u, problem = _syn(spark, 200)
+    ((u, problem),) = _syn(spark, sf_dir, 200)
     jobs = [(str(m), "tabu", ProblemSpec(m), 0) for m in (10, 20, 30, 40, 50)]
     found = search.walks(spark, problem, jobs, tabu=UNCUT).collect()
     rows = []
     for r in found:
         chosen = set(json.loads(r["sources"]))
         s = measures.ga_scores([tuple(m) for m, _, _ in json.loads(r["gas"])], u.extra["gold"], {a: x for a, x in problem.source_of.items() if x in chosen})
-        rows.append((int(r["label"]), s["true_gas"], s["attributes_in_true_gas"], s["missed"], s["false_gas"], round(r["q"], 6)))
-    return spark.createDataFrame(rows, "m int, true_gas int, attributes_in_true_gas int, missed int, false_gas int, q double")
+        rows.append((int(r["label"]), s["true_gas"], s["attributes_in_true_gas"], s["missed"], s["false_gas"], round(s["precision"], 6), round(s["recall"], 6), round(r["q"], 6)))
+    return spark.createDataFrame(rows, "m int, true_gas int, attributes_in_true_gas int, missed int, false_gas int, precision double, recall double, q double")
 
 
-def experiment_overall_quality(spark, sf_dir):
-    """Overall quality by m and by constraints, 200 sources."""
-    u, problem = _syn(spark, 200)
-    jobs = [(f"{m}|{name}", "tabu", spec, 0) for m in (10, 20, 30, 40, 50) for name, spec in _settings(u, problem, ProblemSpec(m), workload.SETTINGS).items()]
+SOLVED = ("constraints", "q", "evaluations", "match_calls", "seconds")
+
+
+def _solved(spark, u, problem, sizes):
+    """One tabu solve for each m of sizes and each setting of constraints."""
+    jobs = [(f"{m}|{name}", "tabu", spec, 0) for m in sizes for name, spec in _settings(u, problem, ProblemSpec(m), workload.SETTINGS).items()]
     found = search.walks(spark, problem, jobs, tabu=UNCUT)
-    return found.select(F.split("label", "\\|")[0].cast("int").alias("m"), F.split("label", "\\|")[1].alias("constraints"), R6("q").alias("q"), "evaluations")
+    parts = F.split("label", "\\|")
+    return found.select(parts[0].cast("int").alias("m"), parts[1].alias("constraints"), R6("q").alias("q"), "evaluations", "match_calls", F.round("seconds", 3).alias("seconds"))
+
+
+def experiment_overall_quality(spark, sf_dir):
+    """Overall quality, and the time to find it, by m and by constraints, 200 sources."""
+    ((u, problem),) = _syn(spark, sf_dir, 200)
+    return _solved(spark, u, problem, (10, 20, 30, 40, 50))
+
+
+def experiment_time_by_m(spark, sf_dir):
+    """Time and effort of one tabu solve by the number of sources to choose and constraints, 200 sources."""
+    return experiment_overall_quality(spark, sf_dir).select("m", "constraints", "seconds", "evaluations", "match_calls")
+
+
+def experiment_time(spark, sf_dir):
+    """Time and effort of one tabu solve by universe size and constraints, 20 sources."""
+    sizes, out = range(100, 800, 100), None
+    for n, (u, problem) in zip(sizes, _syn(spark, sf_dir, *sizes), strict=True):
+        got = _solved(spark, u, problem, (20,)).select(F.lit(n).alias("n_sources"), *SOLVED)
+        out = got if out is None else out.unionAll(got)
+    return out
+
+
+#: Match calls that each walk of the comparison may make.
+CALLS = 2_000
 
 
 def experiment_search_methods(spark, sf_dir):
-    """All methods on one problem, three seeds each."""
-    u, problem = _syn(spark, 100)
-    jobs = [("", method, ProblemSpec(10), seed) for method in search.METHODS for seed in range(3)]
-    options = {"tabu": {"max_iter": 10, "patience": 6}} | {m: {"budget": 10_000} for m in ("local", "anneal", "swarm")}
-    return search.walks(spark, problem, jobs, **options).groupBy("method").agg(R6(F.max("q")).alias("best_q"), R6(F.avg("q")).alias("mean_q"), F.max("evaluations").alias("evaluations"))
+    """All methods on one problem, three seeds each, held to one number of match calls; time is what they needed for it."""
+    ((u, problem),) = _syn(spark, sf_dir, 200)
+    jobs = [("", method, ProblemSpec(20), seed) for method in search.METHODS for seed in range(3)]
+    options = {m: {"budget": 10_000_000, "max_matches": CALLS} for m in ("tabu", "local", "anneal", "swarm")}
+    options["tabu"] |= {"max_iter": 10_000, "restarts": 10_000}
+    found = search.walks(spark, problem, jobs, **options)
+    return found.groupBy("method").agg(R6(F.max("q")).alias("best_q"), R6(F.avg("q")).alias("mean_q"), R6(F.min("q")).alias("worst_q"), F.max("match_calls").alias("match_calls"), F.max("evaluations").alias("evaluations"), F.round(F.avg("seconds"), 3).alias("seconds"))
+
+
+def experiment_tabu_variants(spark, sf_dir):
+    """Tabu search without one of its parts each: random tenure, aspiration, a greedy start; and with restarts."""
+    ((u, problem),) = _syn(spark, sf_dir, 200)
+    variants = {"whole": {}, "fixed tenure": {"random_tenure": False}, "no aspiration": {"aspiration": False}, "short tenure": {"tenure": 2}, "three starts": {"restarts": 3, "max_iter": 120}}
+    out = None
+    for name, options in variants.items():
+        got = search.walks(spark, problem, [(name, "tabu", ProblemSpec(10), seed) for seed in range(2)], tabu=UNCUT | options)
+        got = got.groupBy(F.col("label").alias("variant")).agg(R6(F.max("q")).alias("best_q"), R6(F.avg("q")).alias("mean_q"), F.max("match_calls").alias("match_calls"))
+        out = got if out is None else out.unionAll(got)
+    return out
+
+
+def pruning_effect(spark, sf_dir):
+    """Match calls with and without the bound that rules neighbours out; the answer is the same."""
+    ((u, problem),) = _syn(spark, sf_dir, 100)
+    out = None
+    for prune in (True, False):
+        got = search.walks(spark, problem, [(str(prune), "tabu", ProblemSpec(5), 0)], tabu=UNCUT | {"prune": prune, "max_iter": 4})
+        got = got.select((F.col("label") == "True").alias("pruned"), R6("q").alias("q"), "sources", "match_calls", "needless")
+        out = got if out is None else out.unionAll(got)
+    return out
+
+
+def experiment_memory(spark, sf_dir):
+    """Bytes that a search task holds by universe size, with 64 and with 4,096 bitmaps a source; 70 MB at most are published."""
+    rows = []
+    whole = workload.stored(workload.universe(spark, 700, _scale(spark, sf_dir)))
+    for n in (100, 400, 700):
+        for bitmaps in (64, workload.SIGNATURE_BITMAPS):
+            size = Problem.of(workload.first(whole, n), {"mttf": "higher"}, least_theta=0.75, fold=bitmaps).nbytes()
+            rows.append((n, bitmaps, size["signatures"], size["catalogue"], sum(size.values()) <= 70_000_000))
+    return spark.createDataFrame(rows, "n_sources int, bitmaps int, signature_bytes long, catalogue_bytes long, within_70_mb boolean")
 
 
 def experiment_weight_steering(spark, sf_dir):
-    """Cardinality of the solution as its weight grows."""
-    u, problem = _syn(spark, 200)
+    """Cardinality of the solution, as a share and in tuples, as its weight grows, with that of the largest sources as the ceiling."""
+    ((u, problem),) = _syn(spark, sf_dir, 200)
     jobs = [(str(i / 10), "tabu", ProblemSpec(20, rebalance(DEFAULT_WEIGHTS, "cardinality", i / 10)), 0) for i in range(1, 11)]
     found = search.walks(spark, problem, jobs, tabu=UNCUT)
-    return found.select(F.col("label").cast("double").alias("weight"), F.get_json_object("scores", "$.cardinality").cast("double").alias("cardinality"), R6("q").alias("q"))
+    share = F.get_json_object("scores", "$.cardinality").cast("double")
+    top = float(np.sort(problem.cardinality)[-20:].sum())
+    return found.select(F.col("label").cast("double").alias("weight"), share.alias("cardinality"), F.round(share * float(problem.total)).cast("long").alias("tuples"), R6(share * float(problem.total) / top).alias("of_ceiling"), R6("q").alias("q"))
 
 
 def experiment_weight_perturbation(spark, sf_dir):
-    """Sources and GAs that change when all weights move by up to 15 %."""
-    u, problem = _syn(spark, 100)
+    """Sources and GAs that change when all weights move by up to 15 %, choosing 20 of 200."""
+    ((u, problem),) = _syn(spark, sf_dir, 200)
     rng = np.random.default_rng(8)
-    specs = [ProblemSpec(10)] + [ProblemSpec(10, scaled(DEFAULT_WEIGHTS, {n: float(rng.uniform(0.85, 1.15)) for n in DEFAULT_WEIGHTS})) for _ in range(5)]
+    specs = [ProblemSpec(20)] + [ProblemSpec(20, scaled(DEFAULT_WEIGHTS, {n: float(rng.uniform(0.85, 1.15)) for n in DEFAULT_WEIGHTS})) for _ in range(10)]
     found = {int(r["label"]): r for r in search.walks(spark, problem, [(str(i), "tabu", s, 0) for i, s in enumerate(specs)], tabu=UNCUT).collect()}
     base = found[0]
+    names = {a: g for a, g in u.extra["gold"].items()}
     gas = lambda r: {tuple(m) for m, _, _ in json.loads(r["gas"])}
-    rows = [(i, len(set(json.loads(base["sources"])) - set(json.loads(r["sources"]))), max(len(gas(base) - gas(r)), len(gas(r) - gas(base)))) for i, r in sorted(found.items()) if i]
-    return spark.createDataFrame(rows, "run int, sources_changed int, gas_changed int")
-
-
-def experiment_time(spark, sf_dir):
-    """Evaluations (machine-independent) of one tabu solve by universe size and constraints, 20 sources."""
-    out = None
-    for n in range(100, 800, 100):
-        u, problem = _syn(spark, n)
-        jobs = [(f"{n}|{name}", "tabu", spec, 0) for name, spec in _settings(u, problem, ProblemSpec(20), workload.SETTINGS).items()]
-        got = search.walks(spark, problem, jobs, tabu=UNCUT)
-        got = got.select(F.split("label", "\\|")[0].cast("int").alias("n_sources"), F.split("label", "\\|")[1].alias("constraints"), R6("q").alias("q"), "evaluations")
-        out = got if out is None else out.unionAll(got)
-    return out
+    concepts = lambda r: {names[m[0]] for m, _, _ in json.loads(r["gas"])}
+    rows = [(i, len(set(json.loads(base["sources"])) - set(json.loads(r["sources"]))), max(len(gas(base) - gas(r)), len(gas(r) - gas(base))), len(concepts(base) ^ concepts(r))) for i, r in sorted(found.items()) if i]
+    return spark.createDataFrame(rows, "run int, sources_changed int, gas_changed int, concepts_changed int")
 
 
 QUERIES = {
-    "match_native": match_native, "match_native_rounds": match_native_rounds, "match_native_unpruned": match_native_unpruned, "attr_catalog": attr_catalog, "name_grams": name_grams, "name_similarity_pairs": name_similarity_pairs, "similarity_prefix_join": similarity_prefix_join, "similarity_minhash_join": similarity_minhash_join,
-    "similarity_edit": similarity_edit, "similarity_combined": similarity_combined, "value_overlap_columns": value_overlap_columns, "match_native_quality": match_native_quality, "match_components": match_components, "match_bridged": match_bridged,
-    "match_literal_retire": match_literal_retire, "match_linkage": match_linkage, "match_flag_stop": match_flag_stop, "match_example": match_example, "match_supplier": match_supplier, "match_many_suppliers": match_many_suppliers, "ga_listing": ga_listing,
-    "mediated_union_view": mediated_union_view, "ga_validity": ga_validity, "schema_validity": schema_validity, "subsumption": subsumption, "cardinality_suppliers": source_cardinality("supplier"), "cardinality_users": source_cardinality("user"),
-    "cardinality_documents": source_cardinality("document"), "cardinality_hosts": source_cardinality("host"), "data_qefs_exact": data_qefs_exact, "data_qefs_users": data_qefs_users, "data_qefs_documents": data_qefs_documents, "uncooperative_qefs": uncooperative_qefs,
-    "pcsa_signature": pcsa_signature, "pcsa_multihash": pcsa_multihash, "pcsa_basic": pcsa_basic, "pcsa_fold": pcsa_fold, "pcsa_union": pcsa_union, "pcsa_estimate_raw": pcsa_estimate("none"), "pcsa_estimate_bias": pcsa_estimate("bias"), "pcsa_estimate": pcsa_estimate("hybrid"),
-    "pcsa_error": pcsa_error, "bitmap_union_exact": bitmap_union_exact, "approx_distinct_hll": native_sketches("hll"), "approx_distinct_theta": native_sketches("theta"), "leave_one_out": leave_one_out, "pairwise_overlap": pairwise_overlap,
-    "wsum_acctbal": wsum("higher"), "wsum_delay_lower": wsum("lower"), "char_aggregates": char_aggregates, "best_subset_data_qefs": best_subset_data_qefs, "constrained_best_subset": constrained_best_subset, "weight_sweep_card": weight_sweep_card,
-    "tabu_best_subset": _heuristic("tabu"), "local_best_subset": _heuristic("local", budget=1500), "anneal_best_subset": _heuristic("anneal", budget=2000), "swarm_best_subset": _heuristic("swarm", budget=2000), "greedy_subset": _heuristic("greedy"), "top_cardinality_subset": _heuristic("top_cardinality"),
-    "tabu_constrained_subset": _heuristic("tabu", pins=("0", "1")), "gold_native_pairs": gold_native_pairs, "true_ga_scores": true_ga_scores, "missed_concepts": missed_concepts, "top_attributes_per_source": top_attributes_per_source, "tuple_sets_ops": tuple_sets_ops,
-    "coverage_rollup_region": coverage_rollup_region, "coverage_cube_events": coverage_cube_events, "score_pivot": score_pivot, "score_unpivot": score_unpivot, "asof_characteristic": asof_characteristic, "interval_join_events": interval_join_events,
-    "sources_without_match": sources_without_match, "sources_with_match": sources_with_match, "running_best_trace": running_best_trace, "cardinality_quantiles": cardinality_quantiles, "json_props_elements": json_props_elements, "sql_functions": sql_functions,
-    "lateral_top_parts": lateral_top_parts, "full_outer_solution_diff": full_outer_solution_diff, "trace_delta": trace_delta, "cardinality_ntile": cardinality_ntile, "url_hosts": url_hosts, "coverage_grouping_sets": coverage_grouping_sets, "synthetic_sources": synthetic_sources, "perturbed_schemas": perturbed_schemas,
-    "stream_signature": stream_signature, "stream_window_coverage": stream_window_coverage, "experiment_ga_quality": experiment_ga_quality, "experiment_overall_quality": experiment_overall_quality, "experiment_search_methods": experiment_search_methods,
-    "tabu_all_suppliers": _heuristic("tabu", universe=_all_suppliers, least=1, budget=10_000_000), "local_all_suppliers": _heuristic("local", universe=_all_suppliers, least=1, budget=20_000), "anneal_all_suppliers": _heuristic("anneal", universe=_all_suppliers, least=1, budget=20_000), "swarm_all_suppliers": _heuristic("swarm", universe=_all_suppliers, least=1, budget=20_000),
-    "greedy_all_suppliers": _heuristic("greedy", universe=_all_suppliers, least=1), "top_cardinality_all_suppliers": _heuristic("top_cardinality", universe=_all_suppliers, least=1), "tabu_constrained_all_suppliers": _heuristic("tabu", pins=("0", "1"), universe=_all_suppliers, least=1, budget=10_000_000),
-    "weight_sweep_all_suppliers": weight_sweep_all_suppliers, "trace_all_suppliers": trace_all_suppliers, "gain_all_suppliers": gain_all_suppliers, "solution_diff_all_suppliers": solution_diff_all_suppliers, "wsum_all_suppliers": wsum_all_suppliers, "pcsa_error_all_suppliers": pcsa_error_all_suppliers,
-    "data_qefs_all_suppliers": data_qefs_all("supplier"), "data_qefs_all_users": data_qefs_all("user"), "data_qefs_all_document_sources": data_qefs_all("document"),
-    "experiment_weight_steering": experiment_weight_steering, "experiment_weight_perturbation": experiment_weight_perturbation, "experiment_time": experiment_time,
-}
+    "match_native": match_native,
+    "match_native_rounds": match_native_rounds,
+    "match_native_unpruned": match_native_unpruned,
+    "attr_catalog": attr_catalog,
+    "name_grams": name_grams,
+    "name_similarity_pairs": name_similarity_pairs,
+    "similarity_prefix_join": similarity_prefix_join,
+    "similarity_minhash_join": similarity_minhash_join,
+    "similarity_edit": similarity_edit,
+    "similarity_combined": similarity_combined,
+    "value_overlap_columns": value_overlap_columns,
+    "match_native_quality": match_native_quality,
+    "match_components": match_components,
+    "match_bridged": match_bridged,
+    "match_literal_retire": match_literal_retire,
+    "match_linkage": match_linkage,
+    "match_flag_stop": match_flag_stop,
+    "match_example": match_example,
+    "match_supplier": match_supplier,
+    "match_many_suppliers": match_many_suppliers,
+    "ga_listing": ga_listing,
+    "mediated_union_view": mediated_union_view,
+    "ga_validity": ga_validity,
+    "schema_validity": schema_validity,
+    "subsumption": subsumption,
+    "cardinality_suppliers": source_cardinality("supplier"),
+    "cardinality_users": source_cardinality("user"),
+    "cardinality_documents": source_cardinality("document"),
+    "cardinality_hosts": source_cardinality("host"),
+    "data_qefs_exact": data_qefs_exact,
+    "data_qefs_users": data_qefs_users,
+    "data_qefs_documents": data_qefs_documents,
+    "uncooperative_qefs": uncooperative_qefs,
+    "pcsa_signature": pcsa_signature,
+    "pcsa_multihash": pcsa_multihash,
+    "pcsa_basic": pcsa_basic,
+    "pcsa_fold": pcsa_fold,
+    "pcsa_union": pcsa_union,
+    "pcsa_estimate_raw": pcsa_estimate("none"),
+    "pcsa_estimate_bias": pcsa_estimate("bias"),
+    "pcsa_estimate": pcsa_estimate("hybrid"),
+    "pcsa_error": pcsa_error,
+    "bitmap_union_exact": bitmap_union_exact,
+    "approx_distinct_hll": native_sketches("hll"),
+    "approx_distinct_theta": native_sketches("theta"),
+    "leave_one_out": leave_one_out,
+    "pairwise_overlap": pairwise_overlap,
+    "wsum_acctbal": wsum("higher"),
+    "wsum_delay_lower": wsum("lower"),
+    "char_aggregates": char_aggregates,
+    "best_subset_data_qefs": best_subset_data_qefs,
+    "constrained_best_subset": constrained_best_subset,
+    "weight_sweep_card": weight_sweep_card,
+    "tabu_best_subset": _heuristic("tabu"),
+    "local_best_subset": _heuristic("local", budget=1500),
+    "anneal_best_subset": _heuristic("anneal", budget=2000),
+    "swarm_best_subset": _heuristic("swarm", budget=2000),
+    "greedy_subset": _heuristic("greedy"),
+    "top_cardinality_subset": _heuristic("top_cardinality"),
+    "tabu_constrained_subset": _heuristic("tabu", pins=("0", "1")),
+    "gold_native_pairs": gold_native_pairs,
+    "true_ga_scores": true_ga_scores,
+    "missed_concepts": missed_concepts,
+    "top_attributes_per_source": top_attributes_per_source,
+    "tuple_sets_ops": tuple_sets_ops,
+    "coverage_rollup_region": coverage_rollup_region,
+    "coverage_cube_events": coverage_cube_events,
+    "score_pivot": score_pivot,
+    "score_unpivot": score_unpivot,
+    "asof_characteristic": asof_characteristic,
+    "interval_join_events": interval_join_events,
+    "sources_without_match": sources_without_match,
+    "sources_with_match": sources_with_match,
+    "running_best_trace": running_best_trace,
+    "cardinality_quantiles": cardinality_quantiles,
+    "json_props_elements": json_props_elements,
+    "sql_functions": sql_functions,
+    "lateral_top_parts": lateral_top_parts,
+    "full_outer_solution_diff": full_outer_solution_diff,
+    "trace_delta": trace_delta,
+    "cardinality_ntile": cardinality_ntile,
+    "url_hosts": url_hosts,
+    "coverage_grouping_sets": coverage_grouping_sets,
+    "synthetic_sources": synthetic_sources,
+    "perturbed_schemas": perturbed_schemas,
+    "stream_signature": stream_signature,
+    "stream_window_coverage": stream_window_coverage,
+    "experiment_ga_quality": experiment_ga_quality,
+    "experiment_overall_quality": experiment_overall_quality,
+    "experiment_search_methods": experiment_search_methods,
+    "tabu_all_suppliers": _heuristic("tabu", universe=_all_suppliers, least=1, budget=10_000_000),
+    "local_all_suppliers": _heuristic("local", universe=_all_suppliers, least=1, budget=20_000),
+    "anneal_all_suppliers": _heuristic("anneal", universe=_all_suppliers, least=1, budget=20_000),
+    "swarm_all_suppliers": _heuristic("swarm", universe=_all_suppliers, least=1, budget=20_000),
+    "greedy_all_suppliers": _heuristic("greedy", universe=_all_suppliers, least=1),
+    "top_cardinality_all_suppliers": _heuristic("top_cardinality", universe=_all_suppliers, least=1),
+    "tabu_constrained_all_suppliers": _heuristic("tabu", pins=("0", "1"), universe=_all_suppliers, least=1, budget=10_000_000),
+    "weight_sweep_all_suppliers": weight_sweep_all_suppliers,
+    "trace_all_suppliers": trace_all_suppliers,
+    "gain_all_suppliers": gain_all_suppliers,
+    "solution_diff_all_suppliers": solution_diff_all_suppliers,
+    "wsum_all_suppliers": wsum_all_suppliers,
+    "pcsa_error_all_suppliers": pcsa_error_all_suppliers,
+    "data_qefs_all_suppliers": data_qefs_all("supplier"),
+    "data_qefs_all_users": data_qefs_all("user"),
+    "data_qefs_all_document_sources": data_qefs_all("document"),
+    "experiment_weight_steering": experiment_weight_steering,
+    "experiment_weight_perturbation": experiment_weight_perturbation,
+    "experiment_time": experiment_time,
+    "experiment_time_by_m": experiment_time_by_m,
+    "experiment_tabu_variants": experiment_tabu_variants,
+    "pruning_effect": pruning_effect,
+    "experiment_memory": experiment_memory,
+}
