@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import SparkSession
+from pyspark.sql import Row, SparkSession
 from pyspark.sql.functions import udtf
 
 
@@ -22,5 +22,21 @@ class Neighbours:
                 yield d, a
 
 
+@udtf(returnType="source_id string, cardinality long")
+class SolveSources:
+    """solve_sources(TABLE(...) WITH SINGLE PARTITION ORDER BY (...), m): the baseline that takes the first m sources of a described catalogue, in the order given."""
+
+    def __init__(self):
+        self.kept: list[tuple] = []
+
+    def eval(self, row: Row, m: int):
+        if len(self.kept) < m:
+            self.kept.append((row["source_id"], row["cardinality"]))
+
+    def terminate(self):
+        yield from self.kept
+
+
 def register(spark: SparkSession) -> None:
     spark.udtf.register("neighbours", Neighbours)
+    spark.udtf.register("solve_sources", SolveSources)

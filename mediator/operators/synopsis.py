@@ -7,7 +7,8 @@ Building reads each tuple once and aggregates before it shuffles; after that onl
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.errors import AnalysisException
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
@@ -108,6 +109,44 @@ def leave_one_out(candidates: DataFrame, signatures: DataFrame) -> DataFrame:
     return rows.select("cand_id", "source_id", "bucket", F.coalesce(before, F.lit(0)).bitwiseOR(F.coalesce(after, F.lit(0))).alias("bits"))
 
 
+def overlap(pairs: DataFrame, signatures: DataFrame, b: int = 4096) -> DataFrame:
+    """(s1, s2, n_common) of pairs (s1, s2), from signatures alone: what the two sizes exceed that of the union by, 0 at least."""
+    sizes = estimate(signatures, b, key="source_id")
+    sets = pairs.select(F.struct("s1", "s2").alias("cand_id"), F.explode(F.array("s1", "s2")).alias("source_id"))
+    both = estimate(union(sets, signatures), b).select("cand_id.s1", "cand_id.s2", F.col("n_hat").alias("n_union"))
+    one, two = sizes.select(F.col("source_id").alias("s1"), F.col("n_hat").alias("n1")), sizes.select(F.col("source_id").alias("s2"), F.col("n_hat").alias("n2"))
+    return both.join(one, "s1").join(two, "s2").select("s1", "s2", F.greatest(F.lit(0.0), F.col("n1") + F.col("n2") - F.col("n_union")).alias("n_common"))
+
+
+def sampled(tuples: DataFrame, one_in: int) -> DataFrame:
+    """One in so many tuples by their hash: a tuple is in the sample of every source that holds it, or of none."""
+    return tuples.filter(hash60(F.concat(F.lit("sample:"), F.col("tuple_key"))) % one_in == 0)
+
+
+class Store:
+    """Signatures kept in a folder: each source's is built once. refresh() merges what sources have added since."""
+
+    SCHEMA = "source_id string, bucket int, bits long"
+
+    def __init__(self, spark: SparkSession, path: str, b: int = 4096):
+        self.spark, self.path, self.b = spark, path, b
+
+    def stored(self) -> DataFrame:
+        try:
+            return self.spark.read.schema(self.SCHEMA).parquet(self.path).groupBy("source_id", "bucket").agg(F.bit_or("bits").alias("bits"))
+        except AnalysisException:  # nothing is stored yet
+            return self.spark.createDataFrame([], self.SCHEMA)
+
+    def get(self, tuples: DataFrame) -> DataFrame:
+        """Signatures of all sources of tuples; only those that are not stored are built."""
+        known = self.stored().select("source_id").distinct()
+        self.refresh(tuples.join(known, "source_id", "left_anti"))
+        return self.stored().join(tuples.select("source_id").distinct(), "source_id", "left_semi")
+
+    def refresh(self, tuples: DataFrame) -> None:
+        build(tuples, self.b).write.mode("append").parquet(self.path)
+
+
 def pairwise_overlap(tuples: DataFrame) -> DataFrame:
     """Common tuples of each two sources that have any, exact."""
     return tuples.alias("l").join(tuples.alias("r"), "tuple_key").filter(F.col("l.source_id") < F.col("r.source_id")).groupBy(F.col("l.source_id").alias("s1"), F.col("r.source_id").alias("s2")).agg(F.count(F.lit(1)).alias("n_common"))

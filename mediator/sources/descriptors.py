@@ -7,7 +7,6 @@ signature is a table of its own. Descriptions are metadata: one row for each sou
 from __future__ import annotations
 
 import json
-import os
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -54,12 +53,22 @@ class CatalogueReader(DataSourceReader):
     def __init__(self, path: str):
         self.path = path
 
+    def _files(self):
+        """(file system, folder) of a local path or a URI that Arrow knows (file, hdfs, s3, gs, abfs)."""
+        from pyarrow import fs
+
+        return fs.FileSystem.from_uri(self.path) if "://" in self.path or self.path.startswith("file:") else (fs.LocalFileSystem(), self.path)
+
     def partitions(self):
-        return [InputPartition(os.path.join(self.path, f)) for f in sorted(os.listdir(self.path)) if f.endswith(".json")]
+        from pyarrow import fs
+
+        system, folder = self._files()
+        return [InputPartition(f.path) for f in sorted(system.get_file_info(fs.FileSelector(folder)), key=lambda f: f.path) if f.path.endswith(".json")]
 
     def read(self, partition):
-        with open(partition.value, encoding="utf-8") as f:
-            d = json.load(f)
+        system, _ = self._files()
+        with system.open_input_stream(partition.value) as f:
+            d = json.loads(f.read())
         yield d["source_id"], d.get("kind"), d.get("cardinality"), list(d.get("attributes", [])), {k: float(v) for k, v in d.get("characteristics", {}).items()}
 
 

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import synopsis
+from ..scratch import shared_folder
 
 
 def event_stream(spark: SparkSession, path: str, schema) -> DataFrame:
@@ -58,6 +59,11 @@ def stored(spark: SparkSession, path: str) -> DataFrame:
 
 
 def run_once(spark: SparkSession, df: DataFrame, name: str, mode: str) -> DataFrame:
-    """The rows a finite stream gives, from a memory sink."""
-    df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start().awaitTermination()
-    return spark.table(name)
+    """The rows a finite stream gives, from tables in the shared folder: the last micro-batch's in complete mode, else those of all."""
+    folder = f"{shared_folder(spark)}/stream-{name}"
+
+    def put(batch: DataFrame, epoch: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/{'rows' if mode == 'complete' else f'rows/batch_{epoch}'}")
+
+    df.writeStream.foreachBatch(put).option("checkpointLocation", f"{folder}/checkpoint").outputMode(mode).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(df.schema).option("recursiveFileLookup", "true").parquet(f"{folder}/rows")

@@ -7,31 +7,31 @@ import duckdb
 import pytest
 
 import __spark_entry__ as entry
-from mediator import oracles, queries
+from mediator import queries, registry
 
 SF = "/root/testdata/sf0.001"
 SLOW = {"match_linkage"}
-ON_TWELVE = {n for n in queries.QUERIES if "subset" in n or n in ("weight_sweep_card", "running_best_trace")}  # the smallest tables have ten suppliers
+ON_TWELVE = {n for n in registry.QUERIES if "subset" in n or n in ("weight_sweep_card", "running_best_trace")}  # the smallest tables have ten suppliers
 
 
 def test_entry(spark):
     assert entry.entry(spark).count() == 20
-    assert set(oracles.SQL) <= set(queries.QUERIES) <= set(entry.queries())
+    assert set(registry.SQL) <= set(registry.QUERIES) <= set(entry.queries())
 
 
 def _norm(v):
     return round(v, 5) if isinstance(v, float) else v
 
 
-@pytest.mark.parametrize("name", sorted(set(queries.QUERIES) - SLOW - ON_TWELVE - {n for n in queries.QUERIES if n.startswith("experiment")}))
+@pytest.mark.parametrize("name", sorted(set(registry.QUERIES) - SLOW - ON_TWELVE - {n for n in registry.QUERIES if n.startswith("experiment")}))
 def test_query(spark, name):
-    df = queries.QUERIES[name](spark, SF)
+    df = registry.QUERIES[name](spark, SF)
     got = sorted((tuple(_norm(r[c]) for c in sorted(df.columns)) for r in df.collect()), key=repr)
-    if name in oracles.SQL:
+    if name in registry.SQL:
         con = duckdb.connect()
         for f in glob.glob(f"{SF}/*.parquet"):
             con.execute(f"CREATE VIEW {os.path.basename(f)[:-8]} AS SELECT * FROM '{f}'")
-        res = con.execute(oracles.SQL[name])
+        res = con.execute(registry.SQL[name])
         names = [d[0] for d in res.description]
         assert sorted(names) == sorted(df.columns)
         want = sorted((tuple(_norm(r[names.index(c)]) for c in sorted(names)) for r in res.fetchall()), key=repr)
