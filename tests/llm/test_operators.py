@@ -283,6 +283,53 @@ def test_licenses(spark):
     assert [license_scan.increasing([3, 1, 2, 5, 4])[k] for k in range(3)] == [1, 2, 4]
 
 
+@pytest.mark.parametrize("coverage", [0.5, 0.65, 0.8, 0.95])
+def test_licenses_against_every_stretch(coverage):
+    """Edited templates among other words: what seeds and rough starts find is what alignments at every pair of equal words find."""
+    rng, scanner = random.Random(11), license_scan.Scanner(min_coverage=coverage)
+    common = sorted({w for t in scanner.templates.values() for w in t if len(w) < 5})
+
+    def everywhere(text, template):
+        slack, best = max(1, len(template) // 2), 0.0
+        for start in {i - k for i, w in enumerate(text) for k, x in enumerate(template) if w == x}:
+            pairs = license_scan.align(text[max(0, start - slack) : start + len(template) + slack], template)
+            best = max(best, len(pairs) / len(template))
+        return best
+
+    n_found = 0
+    for name in [n for n, t in scanner.templates.items() if len(t) < 60] * 4:
+        template = scanner.templates[name]
+        lost = set(rng.sample(range(len(template)), int(rng.uniform(0, 1.2 - coverage) * len(template))))
+        if rng.random() < 0.5:  # the seeds go first
+            seeds = {i for w, x in scanner.seeds.items() for n, at in x if n == name for i in at}
+            lost = set(sorted(seeds)[: len(lost)])
+        copy = [rng.choice(common) if i in lost and rng.random() < 0.5 else w for i, w in enumerate(template) if i not in lost or rng.random() < 0.5]
+        text = [rng.choice(common) for _ in range(30)] + copy + [rng.choice(common) for _ in range(30)]
+        hits: dict = {}
+        for i, w in enumerate(text):
+            for n, at in scanner.seeds.get(w, ()):
+                if n == name:
+                    hits.setdefault(n, []).append((i, at))
+        found: dict = {}
+        if len(hits.get(name, ())) >= scanner.left[name]:
+            scanner._align(name, text, hits[name], found)
+        best = everywhere(text, template)
+        n_found += name in found
+        assert (name in found) <= (best >= coverage - 1e-9) and (best < coverage + 2 / len(template) or name in found), (name, best, coverage)
+    assert n_found > 10
+
+
+def test_whole_licenses(spark, tmp_path):
+    templates = license_scan.TEMPLATES
+    cut = " ".join(templates["MIT-text"].split()[:60])
+    texts = ["Copyright 2020\n" + templates["BSD-3-Clause-text"], "x " * 50 + templates["MIT-text"].replace("Software", "Program", 3), cut]
+    got = license_scan.licenses(frame(spark, texts)).orderBy("doc_id").collect()
+    assert got[0]["best"] == "BSD-3-Clause-text" and "MIT-text" in got[1]["licenses"] and "MIT-text" not in got[2]["licenses"].split(",")
+    (tmp_path / "own").write_text("you may not eat this file")
+    more = license_scan.read_templates(spark, str(tmp_path))
+    assert license_scan.licenses(frame(spark, ["please: you may not eat this file"]), templates=more).first()["best"] == "own"
+
+
 def test_surrogates(spark):
     text = "Mr John Smith, call +1 (385) 555-1563 or a.b@x.example.com from 1.2.3.4; card 4111 1111 1111 1111. Mrs Smith too. Господин Иван Петров."
     out = {r["doc_id"]: r["text"] for r in surrogates.pseudonymise(frame(spark, [text, "again a.b@x.example.com", "a.c@x.example.com"]), "k").collect()}
