@@ -1,15 +1,19 @@
 """PII: keyed, type-consistent surrogates.
 
-Detected entities (mail addresses, phone numbers, card numbers, IPv4 addresses, access keys, secrets of four characters and more
-after password or token and a colon or equals sign, and names after a title) get replacements from HMAC-SHA256 of a key, the type, the entity and an attempt number.
-Letters stay letters of the same case and script, digits digits, separators stay. Cards keep issuer digit and check digit, phones
-their country code, addresses valid octets, mail addresses one surrogate domain for each domain; names come
+Detected entities (mail addresses and their domains, phone numbers, card and bank account numbers, national ids of the form 3-2-4 digits, IPv4 and IPv6
+addresses, access keys, secrets of four characters and more after password or token and a colon or equals sign, and names after a
+title) get replacements from HMAC-SHA512 of a key, the type, the entity and an attempt number.
+Letters stay letters of the same case and script (letters of other scripts than those below come from their own block of Unicode), digits
+digits, separators stay. Cards keep issuer digit and check digit, bank accounts country and check digits, phones their country code, addresses
+valid groups; a mail address has one surrogate in whatever case it is written, and one surrogate domain for each domain; names come
 from lists by script and, where title or first name tell it, gender, and each part of a name is replaced by itself,
-so "Mr John Smith" and "Mr Smith" stay one person. Equal entities get equal surrogates in all documents.
+so "Mr John Smith" and "Mr Smith" stay one person, also where "John Smith" or "Smith" recur in the same text without the title.
+Equal entities get equal surrogates in all documents.
 
 Collision checks keep different entities apart: of the entities that draw one surrogate, and of those that draw some
 original, only the smallest keeps or none, and the others draw again until no collision is left. Only these exceptions are carried
-to the documents: in a broadcast up to max_broadcast of them, by a join beyond. Null stays null. Extra columns are kept, but for n_entities.
+to the documents: in a broadcast up to max_broadcast of them, by a join beyond. Null stays null, an empty text empty. Equal rows get
+equal results, an empty table gives no rows. Extra columns are kept, but for n_entities.
 """
 
 from __future__ import annotations
@@ -17,6 +21,8 @@ from __future__ import annotations
 import hashlib
 import hmac
 import re
+from bisect import bisect_left
+from functools import cache
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -42,6 +48,9 @@ ALPHABETS = {"latin": "abcdefghijklmnopqrstuvwxyz", "cyrillic": "абвгдеж
 #: Every pattern is bounded or starts at a boundary, so a scan takes time in proportion to the text.
 PATTERN = re.compile(
     r"(?P<mail>(?<![\w.+-])[A-Za-z0-9_+][A-Za-z0-9._+-]{0,63}@(?:[A-Za-z0-9-]{1,63}\.){1,8}[A-Za-z]{2,24})"
+    r"|(?P<account>(?<![A-Za-z0-9])[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9]))"
+    r"|(?P<address6>(?<![\w:.])(?:(?:[0-9A-Fa-f]{1,4}:){7}[0-9A-Fa-f]{1,4}|(?:[0-9A-Fa-f]{1,4}:){1,6}(?::[0-9A-Fa-f]{1,4}){1,6})(?![\w:]))"
+    r"|(?P<national>(?<![\w.+-])\d{3}-\d{2}-\d{4}(?![\w-]))"
     r"|(?P<card>(?<![\d.-])\d{4}(?:[ -]?\d{4}){3}(?![\d-]))"
     r"|(?P<card2>(?<![\d.-])(?:\d{13,19}|\d{4}(?:[ -]\d{3,6}){2,4})(?![\d-]))"
     r"|(?P<address>(?<![\d.])(?:\d{1,3}\.){3}\d{1,3}(?![\d]))"
@@ -55,7 +64,10 @@ PATTERN = re.compile(
 
 
 def script(text: str) -> str:
+    """latin, greek or cyrillic; other if there are letters of none of them."""
     for c in text:
+        if c.isalpha() and ord(c) > 0x52F and not ("Ḁ" <= c <= "῿"):
+            return "other"
         if "Ͱ" <= c <= "Ͽ" or "ἀ" <= c <= "῿":
             return "greek"
         if "Ѐ" <= c <= "ӿ":
@@ -72,7 +84,7 @@ HINTS = ("@", "AKIA", *TITLES)
 KEY_WORDS = ("password", "token")
 
 
-def entities(text: str):
+def _titled(text: str):
     """(start, end, kind, entity) in order. The parts of a name are entities of kind given and a gender, or family.
 
     Every entity holds a digit, one of HINTS or, in any case, one of KEY_WORDS, so texts without any are not scanned further.
@@ -86,14 +98,57 @@ def entities(text: str):
             start = m.start() + 1  # no card, but what it holds may be a phone number
         elif kind == "name":
             parts, sex, at = m["name"].split(" "), TITLES[m["title"]], m.start("name")
-            if not parts[0][0].isupper():
+            if parts[0][0].islower():
                 continue
             for k, part in enumerate(parts):
                 first = k < len(parts) - 1
                 yield at, at + len(part), f"given {sex or gender(part) or 'mf'[_number('', 'sex', part, 0) % 2]}" if first else "family", part
                 at += len(part) + 1
+        elif kind == "mail":
+            middle = m.start() + m["mail"].index("@")
+            yield m.start(), middle, "mail", m["mail"].lower()
+            yield middle + 1, m.end(), "domain", m["mail"].partition("@")[2].lower()
+        elif kind == "account" and not _account(m["account"]) or kind == "address6" and not DIGIT.search(m["address6"]):
+            start = m.start() + 1
         else:
-            yield *m.span(kind), kind.rstrip("23"), m[kind]
+            yield *m.span(kind), kind.rstrip("236") + "6" * (kind == "address6"), m[kind]
+
+
+def entities(text: str) -> list[tuple[int, int, str, str]]:
+    """What _titled() finds, and the names among it wherever they recur in the text."""
+    found = list(_titled(text))
+    names = {e: k for _, _, k, e in found if k == "family" and len(e) > 2}
+    if not names:
+        return found
+    given = {e: k for _, _, k, e in found if k.startswith("given")}
+    taken, more = [(a, b) for a, b, _, _ in found], []
+    starts = [a for a, _ in taken]
+    for m in WORD.finditer(text):
+        kind = names.get(m[0])
+        if kind is None:
+            continue
+        if not _free(m.start(), m.end(), starts, taken):
+            continue
+        more.append((m.start(), m.end(), kind, m[0]))
+        before = LAST_WORD.search(text, max(0, m.start() - 42), m.start())
+        if before and before[1] in given and _free(before.start(1), before.end(1), starts, taken):
+            more.append((before.start(1), before.end(1), given[before[1]], before[1]))
+    return sorted({*found, *more})
+
+
+WORD = re.compile(r"[^\W\d_][\w'-]*")
+LAST_WORD = re.compile(r"(?<!\w)([^\W\d_][\w'-]{1,39}) \Z")
+
+
+def _free(a: int, b: int, starts: list[int], taken: list[tuple[int, int]]) -> bool:
+    i = bisect_left(starts, b) - 1
+    return i < 0 or taken[i][1] <= a
+
+
+def _account(text: str) -> bool:
+    """Whether the check digits of a bank account number are right."""
+    text = text.replace(" ", "")
+    return int("".join(str(int(c, 36)) for c in text[4:] + text[:4])) % 97 == 1
 
 
 def _number(key: str, kind: str, entity: str, attempt: int) -> int:
@@ -104,7 +159,7 @@ def _shaped(text: str, n: int, keep: int = 0) -> str:
     """text with other letters and digits; keep characters stay. Each n below _space(text) gives another one."""
     out = []
     for i, c in enumerate(text):
-        alphabet = ALPHABETS[script(c)]
+        alphabet = _alphabet(c)
         if i < keep or not (c.isdigit() or c.isalpha()):
             out.append(c)
         elif c.isdigit():
@@ -119,6 +174,17 @@ def _shaped(text: str, n: int, keep: int = 0) -> str:
     return "".join(out)
 
 
+@cache
+def _alphabet(c: str) -> str:
+    """The letters that may stand for a letter: those of its script, or of its 64 neighbours in Unicode, lower-cased where there are cases."""
+    known = ALPHABETS.get(script(c))
+    if known:
+        return known
+    first = ord(c) & ~63
+    near = {x.lower() for x in map(chr, range(first, first + 64)) if x.isalpha() and len(x.lower()) == 1}
+    return "".join(sorted(near)) or c
+
+
 #: Attempts that draw at random; those beyond count through the values that the format has, and then through longer ones.
 DRAWS = 8
 MOST = 1 << 30
@@ -128,7 +194,7 @@ def _space(text: str) -> int:
     """How many values _shaped has for a text, MOST at most."""
     size, hexadecimal = 1, all(x in "0123456789abcdefABCDEF" for x in text)
     for c in text:
-        size *= 10 if c.isdigit() else 1 if not c.isalpha() else 6 if hexadecimal and c.lower() in "abcdef" else len(ALPHABETS[script(c)])
+        size *= 10 if c.isdigit() else 1 if not c.isalpha() else 6 if hexadecimal and c.lower() in "abcdef" else len(_alphabet(c))
         if size > MOST:
             return MOST
     return size
@@ -153,17 +219,29 @@ def _counted(key: str, kind: str, entity: str, text: str, attempt: int) -> str:
 
 def _lap(kind: str, entity: str, attempt: int) -> int:
     """The first attempt after this one that has a longer value."""
-    text, end = _lettered(entity.partition("@")[0] if kind == "mail" else entity), DRAWS
+    text, end = _lettered(_varying(kind, entity)[0]), DRAWS
     while end <= attempt:
         end += _space(text)
         text += "z"
     return end
 
 
+def _varying(kind: str, entity: str) -> tuple[str, str]:
+    """The part of an entity that a surrogate replaces, and the rest: the local part of a mail address, a domain without its last name."""
+    if kind == "mail":
+        local, at, domain = entity.partition("@")
+        return local, at + domain
+    if kind == "domain":
+        host, dot, top = entity.rpartition(".")
+        return host, dot + top
+    return entity, ""
+
+
 def _pool(kind: str, value: str) -> str:
     """Equal for all values that one format has: letters and digits of the part that varies as classes."""
-    head, at, rest = value.partition("@") if kind == "mail" else (value, "", "")
-    return "".join("0" if c.isdigit() else (ALPHABETS[script(c)][-1].upper() if c.isupper() else ALPHABETS[script(c)][-1]) if c.isalpha() else c for c in head) + at + rest
+    head, rest = _varying(kind, value)
+    last = lambda c: _alphabet(c)[-1]
+    return "".join("0" if c.isdigit() else (last(c).upper() if c.isupper() else last(c)) if c.isalpha() else c for c in head) + rest
 
 
 def _luhn(digits: str) -> int:
@@ -185,10 +263,15 @@ TWO_DIGITS = "20 27 30 31 32 33 34 36 39 40 41 43 44 45 46 47 48 49 51 52 53 54
 
 def surrogate(key: str, kind: str, entity: str, attempt: int = 0) -> str:
     n = _number(key, kind, entity, attempt)
-    if kind == "mail":
-        local, _, domain = entity.partition("@")
-        host, _, top = domain.rpartition(".")
-        return f"{_counted(key, kind, entity, local, attempt)}@{_shaped(host, _number(key, 'domain', domain.lower(), 0))}.{top}"
+    if kind in ("mail", "domain"):  # a mail address with its own domain: the two parts are replaced one by one
+        part, rest = _varying(kind, entity)
+        return _counted(key, kind, entity, part, attempt) + rest
+    if kind == "account":
+        body = _shaped(entity[4:], n)
+        rest = int("".join(str(int(c, 36)) for c in body.replace(" ", "") + entity[:2] + "00")) % 97
+        return f"{entity[:2]}{98 - rest:02d}{body}"
+    if kind == "address6":
+        return "".join(f"{1 + (n >> 16 * i) % 0xFFFF:x}" if g not in (":", "") else g for i, g in enumerate(re.split("(:)", entity)))
     if kind == "card":
         out = _shaped(entity, n, 1)
         if _luhn(re.sub(r"\D", "", entity)) == 0:
@@ -202,6 +285,8 @@ def surrogate(key: str, kind: str, entity: str, attempt: int = 0) -> str:
         return entity[:4] + "".join("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"[(n >> 5 * i) % 32] for i in range(len(entity) - 4))
     if kind.startswith("given") or kind == "family":
         s = script(entity)
+        if s == "other":
+            return _counted(key, kind, entity, entity, attempt)
         more = _shaped(ALPHABETS[s][-1] * (attempt // 4), n >> 128)
         if kind == "family":
             a, b = FAMILY.get(s, (ONSETS, CODAS))
@@ -211,6 +296,12 @@ def surrogate(key: str, kind: str, entity: str, attempt: int = 0) -> str:
     return _counted(key, kind, entity, entity, attempt)
 
 
+def _cased(new: str, old: str) -> str:
+    """new with the capitals of old, letter by letter; all capitals beyond its end if old has no small letter."""
+    loud = old.isupper()
+    return "".join(c.upper() if (old[i].isupper() if i < len(old) else loud) else c for i, c in enumerate(new))
+
+
 def distinct_entities(docs: DataFrame) -> DataFrame:
     def run(batches):
         for batch in chunks(batches, 0):
@@ -241,7 +332,7 @@ def _next_free(pending: DataFrame, taken: DataFrame, key: str) -> DataFrame:
         import pandas as pd
 
         used, out = set(used["surrogate"]), []
-        for _, entity, kind, attempt in sorted((_space(_lettered(e.partition("@")[0])), e, k, a) for k, e, a in zip(rows["kind"], rows["entity"], rows["attempt"], strict=True)):
+        for _, entity, kind, attempt in sorted((_space(_lettered(_varying(k, e)[0])), e, k, a) for k, e, a in zip(rows["kind"], rows["entity"], rows["attempt"], strict=True)):
             end = _lap(kind, entity, attempt)
             attempt = next((a for a in range(attempt, end) if surrogate(key, kind, entity, a) not in used), end)
             used.add(surrogate(key, kind, entity, attempt))
@@ -256,13 +347,13 @@ def _next_free(pending: DataFrame, taken: DataFrame, key: str) -> DataFrame:
 def assign(found: DataFrame, key: str) -> DataFrame:
     """(kind, entity, attempt, surrogate): no two entities of a kind share a surrogate, and no surrogate is an original of its kind.
 
-    It ends for any number of entities: names grow with the attempt, mails and secrets take the next free value after DRAWS attempts, all others have 10^9 values and more.
+    It ends for any number of entities: names grow with the attempt, mails, domains, secrets and national ids take the next free value after DRAWS attempts, all others have 10^9 values and more.
     """
     found = written(found, "entities", few=True)
     originals = found.select("kind", F.col("entity").alias("surrogate"))
     pending, settled, attempts = found.withColumn("attempt", F.lit(0)), None, 0
     while True:
-        counted = F.col("kind").isin("mail", "secret")
+        counted = F.col("kind").isin("mail", "domain", "secret", "national")
         if attempts >= DRAWS and pending.filter(counted).first() is not None:
             pending = written(_next_free(pending.filter(counted), originals.unionByName(settled.select("kind", "surrogate")), key).unionByName(pending.filter(~counted)), "next", few=True)
         draws = written(drawn(pending, key), "draws", few=True)
@@ -306,8 +397,11 @@ def pseudonymise(docs: DataFrame, key: str, max_broadcast: int = 100_000) -> Dat
                 known = {(x["kind"], x["entity"]): x["attempt"] for x in own} if own else shared.value
                 parts, at, n_found = [], 0, 0
                 for a, b, kind, entity in entities(text or ""):
-                    parts += [text[at:a], surrogate(key, kind, entity, known.get((kind, entity), 0))]
-                    at, n_found = b, n_found + 1
+                    new = surrogate(key, kind, entity, known.get((kind, entity), 0))
+                    if kind in ("mail", "domain"):
+                        new = _cased(new.partition("@")[0], text[a:b])
+                    parts += [text[at:a], new]
+                    at, n_found = b, n_found + (kind != "domain")
                 texts.append(text if not n_found else "".join([*parts, text[at:]]))
                 counts.append(n_found)
             yield pa.RecordBatch.from_arrays([*(pa.array(texts, pa.string()) if c == "text" else batch.column(i) for i, c in enumerate(columns)), pa.array(counts, pa.int64())], names=[*columns, "n_entities"])
