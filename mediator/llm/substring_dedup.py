@@ -4,7 +4,7 @@ Words are runs of anything but ASCII white space, unchanged. A window is n (20)
 Every block of b = n/2 words at a multiple of b goes into the reference index; every rolling window of b words probes it.
 A window of n words always holds a whole block, so if it occurs elsewhere, the other occurrence's rolling windows hit each
 of its own blocks. Runs of words whose blocks were all hit, extended by up to b - 1 words to both sides, give the candidates; only these are
-compared as whole windows, by 80 bits of hash, and each occurrence but the first (smallest doc_id, then start) is a repeat.
+compared as whole windows, by 128 bits of hash, and each occurrence but the first (smallest doc_id, then start) is a repeat.
 Adjacent repeats together are the maximal repeats.
 
 The index is never broadcast: block and window hashes meet in buckets, packed by the chunk of documents they come from,
@@ -15,13 +15,11 @@ as documents of that id in an order of their own. Null and empty texts have no w
 
 from __future__ import annotations
 
-import gc
 import hashlib
-import time
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import NOT_SPACE, Words, as_bytes, chunks, mixed, packed, rolling, table, written
@@ -29,14 +27,6 @@ from .common import NOT_SPACE, Words, as_bytes, chunks, mixed, packed, rolling,
 LOWEST = -(2**63)
 
 
-def _released(spark: SparkSession) -> None:
-    """Lets Spark delete the shuffle files of a step whose result is written; what the first round frees, the second finds."""
-    for _ in range(2):
-        gc.collect()
-        spark.sparkContext._jvm.System.gc()
-        time.sleep(0.5)
-
-
 def _packed(bucket_of: np.ndarray, buckets: int):
     """Positions in order of their bucket, and where each bucket starts."""
     order = np.argsort(bucket_of, kind="stable")
@@ -52,6 +42,11 @@ def _in_docs(first: np.ndarray, n: int, total: int) -> np.ndarray:
     return ok[: max(0, total - n + 1)]
 
 
+def _keys(batch: pa.RecordBatch) -> np.ndarray:
+    """The two halves of each row's key, from the first two columns."""
+    return np.stack([batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1)], axis=1).astype("<i8")
+
+
 def _chunk_key(keys: np.ndarray) -> int:
     """Of the documents in a chunk; a task that runs again gives the same."""
     return int.from_bytes(hashlib.blake2b(keys.tobytes(), digest_size=8).digest(), "little", signed=True)
@@ -61,9 +56,9 @@ def _block_probe(n: int, block: int, buckets: int):
     """For each chunk and bucket the hashes and places of reference blocks, then of all other rolling windows; for each chunk a row with its documents."""
 
     def run(batches):
-        for batch in chunks(batches, 1, CHUNK):
-            keys = batch.column(0).to_numpy(zero_copy_only=False).astype("<i8")
-            words = Words(as_bytes(batch.column(1)), NOT_SPACE)
+        for batch in chunks(batches, 2, CHUNK):
+            keys = _keys(batch)
+            words = Words(as_bytes(batch.column(2)), NOT_SPACE)
             total = len(words.start)
             if total < n:
                 continue
@@ -80,7 +75,7 @@ def _block_probe(n: int, block: int, buckets: int):
             order, starts = _packed((h >> np.uint64(32)).astype(np.int64) % buckets * 2 + ~reference, 2 * buckets)
             low = h.astype("<u4")
             some = [(b, int(starts[2 * b]), int(starts[2 * b + 1]), int(starts[2 * b + 2])) for b in range(buckets) if starts[2 * b + 2] > starts[2 * b]]
-            yield _rows(_chunk_key(keys), keys, keys[:0], words.first, [(b, m - x, low[order[x:z]].tobytes(), b"", _gaps(at[order[x:m]]) + _gaps(at[order[m:z]])) for b, x, m, z in some], buckets, False)
+            yield _rows(_chunk_key(keys), keys, keys[:0, 0], words.first, [(b, m - x, low[order[x:z]].tobytes(), b"", _gaps(at[order[x:m]]) + _gaps(at[order[m:z]])) for b, x, m, z in some], buckets, False)
 
     return run
 
@@ -93,7 +88,7 @@ PROBES = "bucket int, chunk long, docs binary, ids binary, first binary, n_refer
 def _rows(chunk: int, docs, ids, first, some: list[tuple], buckets: int, in_all: bool) -> pa.RecordBatch:
     size = len(some)
     lists = [x.tobytes() for x in (docs.astype("<i8"), ids.astype("<i8"), first.astype("<u4"))]
-    short = [docs.astype("<u8").astype("<u4").tobytes(), *lists[1:]] if in_all else [b""] * 3  # half a key is enough to tell texts of one id apart
+    short = [docs[:, 0].astype("<u8").tobytes(), *lists[1:]] if in_all else [b""] * 3  # half a key is enough to tell texts of one id apart
     columns = [
         pa.array([x[0] for x in some] + [-1 - chunk % buckets], pa.int32()), pa.array([chunk] * (size + 1), pa.int64()), *(pa.array([y] * size + [x], pa.binary()) for x, y in zip(lists, short, strict=True)), pa.array([x[1] for x in some] + [0], pa.int32()), pa.array([x[2] for x in some] + [b""], pa.binary()), pa.array([x[3] for x in some] + [b""], pa.binary()), pa.array([x[4] for x in some] + [b""], pa.binary()),
     ]
@@ -174,19 +169,19 @@ def _to_documents(batches):
             if not row["places"]:
                 continue
             first = np.frombuffer(row["first"], dtype="<u4").astype(np.int64)
-            docs = np.frombuffer(row["docs"], dtype="<i8")
+            docs = np.frombuffer(row["docs"], dtype="<i8").reshape(-1, 2)
             places = np.sort(np.concatenate([_places(p, 0) for p in row["places"]]))
             of = np.searchsorted(first, places, side="right") - 1
             cut = np.concatenate([[0], np.flatnonzero(np.diff(of)) + 1, [len(of)]])
             ids = of[cut[:-1]]
-            yield pa.RecordBatch.from_arrays([pa.array(docs[ids], pa.int64()), pa.array([(places[a:b] - first[d]).astype("<u4").tobytes() for a, b, d in zip(cut[:-1].tolist(), cut[1:].tolist(), ids.tolist(), strict=True)], pa.binary())], names=["hit_row", "hit_at"])
+            yield pa.RecordBatch.from_arrays([pa.array(docs[ids, 0], pa.int64()), pa.array(docs[ids, 1], pa.int64()), pa.array([(places[a:b] - first[d]).astype("<u4").tobytes() for a, b, d in zip(cut[:-1].tolist(), cut[1:].tolist(), ids.tolist(), strict=True)], pa.binary())], names=["hit_row_a", "hit_row_b", "hit_at"])
 
 
 def _by_document(marks: DataFrame) -> DataFrame:
-    """(hit_row, hit_at): a chunk's rows are few and bounded by its size; rows with one key have the same text and marks."""
+    """(hit_row_a, hit_row_b, hit_at): a chunk's rows are few and bounded by its size; rows with one key have the same text and marks."""
     by_chunk = marks.groupBy("chunk").agg(F.first("docs", True).alias("docs"), F.first("first", True).alias("first"), F.collect_list("places").alias("places"))
-    found = by_chunk.mapInArrow(_to_documents, "hit_row long, hit_at binary")
-    return found.groupBy("hit_row").agg(F.collect_set("hit_at").alias("hit_at"))
+    found = by_chunk.mapInArrow(_to_documents, "hit_row_a long, hit_row_b long, hit_at binary")
+    return found.groupBy("hit_row_a", "hit_row_b").agg(F.collect_set("hit_at").alias("hit_at"))
 
 
 def _flags(parts: list[bytes] | None, size: int) -> np.ndarray:
@@ -207,13 +202,13 @@ def _whole(flags: np.ndarray, n: int, block: int) -> np.ndarray:
 
 
 def _candidates(n: int, block: int, buckets: int):
-    """For each chunk and bucket the 80-bit hashes and places of whole windows around hits; the documents with such windows in each row and in one of their own."""
+    """For each chunk and bucket the 128-bit hashes and places of whole windows around hits; the documents with such windows in each row and in one of their own."""
 
     def run(batches):
-        for batch in chunks(batches, 2, CHUNK):
-            keys, ids = (batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1))
-            words = Words(as_bytes(batch.column(2)), NOT_SPACE)
-            hits = batch.column(3).to_pylist()
+        for batch in chunks(batches, 3, CHUNK):
+            keys, ids = _keys(batch), batch.column(2).to_numpy(zero_copy_only=False)
+            words = Words(as_bytes(batch.column(3)), NOT_SPACE)
+            hits = batch.column(4).to_pylist()
             size = np.diff(words.first)
             total = len(words.start)
             if total < n:
@@ -226,7 +221,7 @@ def _candidates(n: int, block: int, buckets: int):
             at = np.flatnonzero(near)
             if not len(at):
                 continue
-            a, b = rolling(words.hashes(1), n, 2)[at], rolling(words.hashes(3), n, 2)[at].astype("<u2")
+            a, b = rolling(words.hashes(1), n, 2)[at], rolling(words.hashes(3), n, 5)[at]
             order, starts = _packed((mixed(a) >> np.uint64(20)).astype(np.int64) % buckets, buckets)
             some = [(k, int(starts[k]), int(starts[k + 1])) for k in range(buckets) if starts[k + 1] > starts[k]]
             own = np.unique(np.searchsorted(words.first, at, side="right") - 1)
@@ -249,11 +244,11 @@ def _repeats(batches):
         order = order[twice]
         if not len(order):
             return
-        b = np.concatenate([np.frombuffer(r["more"], dtype="<u2") for r in rows])
+        b = np.concatenate([np.frombuffer(r["more"], dtype="<u8") for r in rows])
         sizes = [len(r["hashes"]) // 8 for r in rows]
         some = np.zeros(len(a), dtype=bool)
         some[order] = True
-        ids, docs, starts = (np.zeros(len(a), dtype=np.int64) for _ in range(3))
+        ids, docs, starts = np.zeros(len(a), dtype=np.int64), np.zeros(len(a), dtype=np.uint64), np.zeros(len(a), dtype=np.int64)
         at = 0
         for r, size in zip(rows, sizes, strict=True):
             own = slice(at, at + size)
@@ -261,9 +256,9 @@ def _repeats(batches):
             if some[own].any():
                 first, place = np.frombuffer(r["first"], dtype="<u4").astype(np.int64), _places(r["places"], 0)
                 of = np.searchsorted(first, place, side="right") - 1
-                ids[own], docs[own], starts[own] = np.frombuffer(r["ids"], dtype="<i8")[of], np.frombuffer(r["docs"], dtype="<u4")[of], place - first[of]
+                ids[own], docs[own], starts[own] = np.frombuffer(r["ids"], dtype="<i8")[of], np.frombuffer(r["docs"], dtype="<u8")[of], place - first[of]
         order = order[np.lexsort((starts[order], docs[order], ids[order], b[order], a[order]))]
-        new = np.concatenate([[True], (np.diff(a[order]) != 0) | (np.diff(b[order].astype(np.int64)) != 0)])
+        new = np.concatenate([[True], (np.diff(a[order]) != 0) | (np.diff(b[order]) != 0)])
         lead = np.maximum.accumulate(np.where(new, np.arange(len(order)), 0))
         later = (docs[order] != docs[order][lead]) | (starts[order] != starts[order][lead])
         repeated = np.zeros(len(a), dtype=bool)
@@ -283,27 +278,18 @@ def _dealt(df: DataFrame, buckets: int) -> DataFrame:
 
 
 def repeats(rows: DataFrame, n: int = 20, bucket_bytes: int = 16_000_000) -> DataFrame:
-    """(hit_row, hit_at): for rows (row long, id long, text), the starts of windows that also start earlier, as arrays of packed pieces."""
+    """(hit_row_a, hit_row_b, hit_at): for rows (row_a long, row_b long, id long, text), the starts of windows that also start earlier, as arrays of packed pieces."""
     block = n // 2
-    spark = rows.sparkSession
     total = rows.agg(F.coalesce(F.sum(F.octet_length("text").cast("long")), F.lit(0))).first()[0]
     buckets = max(64, -(-total // bucket_bytes))
-    probes = rows.select("row", "text").mapInArrow(_block_probe(n, block, buckets), PROBES)
+    probes = rows.select("row_a", "row_b", "text").mapInArrow(_block_probe(n, block, buckets), PROBES)
     marks = written(_dealt(probes, buckets).mapInArrow(_hits, MARKS), "hits")
-    del probes
-    _released(spark)
-    around = rows.join(_by_document(marks), F.col("row") == F.col("hit_row")).select("row", "id", "text", "hit_at")
+    around = rows.join(_by_document(marks), (F.col("row_a") == F.col("hit_row_a")) & (F.col("row_b") == F.col("hit_row_b"))).select("row_a", "row_b", "id", "text", "hit_at")
     windows = around.mapInArrow(_candidates(n, block, buckets), PROBES)
     marks = written(_dealt(windows, buckets).mapInArrow(_repeats, MARKS), "repeats")
-    del around, windows
-    _released(spark)
     return _by_document(marks)
 
 
-def _with_key(docs: DataFrame, text: str = "text") -> DataFrame:
-    return docs.withColumn("dedup_row", F.xxhash64("doc_id", text))
-
-
 def covered(starts: list[bytes] | None, n_words: int, n: int) -> np.ndarray:
     """Which words a window at one of the starts covers."""
     flags = _flags(starts, n_words)
@@ -315,10 +301,9 @@ def covered(starts: list[bytes] | None, n_words: int, n: int) -> np.ndarray:
 
 
 def _marked(docs: DataFrame, n: int) -> DataFrame:
-    keyed = _with_key(docs)
-    rows = keyed.select(F.col("dedup_row").alias("row"), F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("id"), "text")
-    found = repeats(rows, n)
-    return keyed.join(found, keyed["dedup_row"] == found["hit_row"], "left")
+    keyed = docs.select("*", F.xxhash64("doc_id", "text").alias("row_a"), F.xxhash64(F.lit(7), "doc_id", "text").alias("row_b"))
+    found = repeats(keyed.select("row_a", "row_b", F.coalesce(F.col("doc_id").cast("long"), F.lit(LOWEST)).alias("id"), "text"), n)
+    return keyed.join(found, (F.col("row_a") == F.col("hit_row_a")) & (F.col("row_b") == F.col("hit_row_b")), "left")
 
 
 def remove_repeats(docs: DataFrame, n: int = 20) -> DataFrame:
