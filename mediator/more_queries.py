@@ -118,6 +118,26 @@ def match_conflict(spark, sf_dir):
     return _all([C.match(attributes, edges, **o).select(F.lit(n).alias("form"), "ga_id", "attr_id") for n, o in forms.items()])
 
 
+def cluster_elimination(spark, sf_dir):
+    """Attributes still considered and pairs of clusters compared in each round of matching, with and without leaving out clusters that have no similar partner."""
+    attributes, edges = _native(spark, sf_dir)
+    one = attributes.select(F.lit(0).cast("long").alias("cand_id"), "source_id").distinct()
+    rows = []
+    for prune in (True, False):
+        stats: list = []
+        C.match_many(one, attributes, edges, prune=prune, stats=stats)
+        rows += [(prune, *r) for r in stats]
+    return spark.createDataFrame(rows, "eliminated boolean, round int, n_attributes long, n_pairs long, n_merges long")
+
+
+def match_hosts(spark, sf_dir):
+    """Many small sources: web hosts by the field names and tags of their pages."""
+    u = build_universe(spark, sf_dir, "host")
+    attributes = written(u.attributes, "attributes")
+    found = C.match(attributes, written(similarity_join.edges(attributes, 0.75), "edges"))
+    return C.render(found, attributes).select("members")
+
+
 def match_supplier_first_round(spark, sf_dir):
     """Equal names of different suppliers: what the first round can merge at similarity 1."""
     u = build_universe(spark, sf_dir, "supplier")
@@ -384,6 +404,8 @@ QUERIES = {
     "match_null_schema": match_null_schema,
     "match_beta": match_beta,
     "match_conflict": match_conflict,
+    "cluster_elimination": cluster_elimination,
+    "match_hosts": match_hosts,
     "match_supplier_first_round": match_supplier_first_round,
     "false_gas": false_gas,
     "solution_feasibility": solution_feasibility,

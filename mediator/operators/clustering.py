@@ -68,16 +68,18 @@ def greedy_round(valid: DataFrame) -> DataFrame:
             return merged
 
 
-def match_many(candidates: DataFrame, attributes: DataFrame, edges: DataFrame, theta: float = 0.75, constraints: DataFrame | None = None, retire: str = "freeze", stop: str = "fixpoint", linkage: str = "max", prune: bool = True, max_rounds: int = 1000) -> DataFrame:
+def match_many(candidates: DataFrame, attributes: DataFrame, edges: DataFrame, theta: float = 0.75, constraints: DataFrame | None = None, retire: str = "freeze", stop: str = "fixpoint", linkage: str = "max", prune: bool = True, max_rounds: int = 1000, stats: list | None = None) -> DataFrame:
     """(cand, ga_id, attr_id, source_id, from_constraint) of all candidates (cand_id, source_id).
 
+    stats takes (round, attributes under consideration, pairs of clusters compared, merges) of each round.
+
     retire: "freeze" keeps finished clusters of two attributes or more, "drop" drops what did not merge in the last round
     unless it waits for a partner. stop: "fixpoint" when nothing merges, "flag" when no cluster waits for a merged one.
     prune: leave out clusters without a similar partner between rounds (the result is the same).
     """
     members = written(seed(candidates, attributes, constraints), "members")
     finished = None
-    for _ in range(max_rounds):
+    for n in range(1, max_rounds + 1):
         pairs = written(cluster_edges(members, edges, theta, linkage), "cluster-edges")
         if prune and retire == "freeze":
             met = pairs.select("cand", F.col("c1").alias("cluster")).unionAll(pairs.select("cand", F.col("c2").alias("cluster"))).distinct()
@@ -86,6 +88,8 @@ def match_many(candidates: DataFrame, attributes: DataFrame, edges: DataFrame, t
             members = written(members.join(met, ["cand", "cluster"], "left_semi").select(*MEMBERS), "members")
         valid = pairs.join(conflicts(members), ["cand", "c1", "c2"], "left_anti").select("cand", "c1", "c2", "sim")
         merges = written(greedy_round(valid), "round")
+        if stats is not None:
+            stats.append((n, members.count(), pairs.count(), merges.count()))
         merging = merges.select("cand").distinct()
         idle = members.join(merging, "cand", "left_anti").select(*MEMBERS)  # candidates in which nothing merges any more
         idle = idle.filter("seeded") if retire == "drop" and stop == "fixpoint" else idle
