@@ -8,8 +8,9 @@ shrunken log-odds of its bucket in the training rows, the others near zero, so w
 fit() reads at most max_rows labelled rows (the lowest hashes of doc_id), and no language, source or id enters a score.
 A fifth of them calibrates: a scale and shift of the logit, then for each language the threshold of best F1, nearest to
 0.3 among equals; languages with fewer than 20 such rows keep 0.3. Null labels are left out; for a label given
-more than once the largest counts. With no labelled rows every score is that of the prior. Null and empty texts score by the bias alone. score() ignores
-extra columns; keep_clean() keeps them.
+more than once the largest counts. Of rows that repeat a labelled id one is learned from, by the hash of its text; all are scored. Rows without an id have no label and are scored.
+With no labelled rows every score is that of the prior. Null and empty texts score by the bias alone. An empty table gives no rows. score()
+ignores extra columns; keep_clean() keeps them.
 """
 
 from __future__ import annotations
@@ -173,6 +174,8 @@ def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 6000, seed: int = 4)
     known = labels.filter(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull()).filter(~in_held_out()).groupBy(F.col("doc_id").alias("label_id")).agg(F.max("toxic").alias("toxic"))
     sample = known.orderBy(F.xxhash64("label_id"), "label_id").limit(max_rows)
     rows = docs.select("doc_id", "text", "lang").join(F.broadcast(sample), F.col("doc_id") == F.col("label_id")).select("doc_id", "text", "lang", "toxic")
+    one = F.min_by(F.struct("text", "lang", "toxic"), F.struct(F.xxhash64("text"), F.col("lang").isNull(), "lang"))  # of rows that repeat an id, so that max_rows holds
+    rows = rows.groupBy("doc_id").agg(one.alias("row")).select("doc_id", "row.*")
 
     def tokenised(batches):
         for batch in chunks(batches, 1, 1_000_000):

@@ -10,7 +10,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from mediator.llm import decontamination, license_scan, line_dedup, multi_index, queries, resharding, sentencepiece_codec, simhash, substring_dedup, surrogates
+from mediator.llm import decontamination, license_scan, line_dedup, multi_index, queries, resharding, sentencepiece_codec, simhash, substring_dedup, surrogates, toxicity
 
 SF = "/root/testdata/sf0.001"
 
@@ -171,6 +171,53 @@ def test_resharding(spark, tmp_path):
     assert spark.read.parquet(str(tmp_path / "new")).count() == sum(len(by[s]) for s in affected)
 
 
+def test_resharding_moves_the_fewest_bytes(spark):
+    """Shards of equal size, each way of more or fewer shards: no plan can move less than what old shards hold beyond their share."""
+    rng = random.Random(9)
+    docs = frame(spark, ["x" * rng.randrange(50, 150) for _ in range(6000)])
+    for old_shards, shards in ((4, 6), (6, 4), (5, 5)):
+        old = F.pmod(F.xxhash64("doc_id"), F.lit(old_shards * 3)).cast("int")
+        old = F.when(old >= old_shards, 0).otherwise(old) if old_shards == shards else F.pmod(old, F.lit(old_shards))
+        plan = resharding.reshard(docs, old, old_shards, shards).collect()
+        held = collections.Counter()
+        for r in plan:
+            held[r["old"]] += r["size"]
+        share = sum(held.values()) / shards
+        least = sum(max(0, held[i] - share) if i < shards else held[i] for i in range(old_shards))
+        assert least * 0.999 <= sum(r["size"] for r in plan if r["old"] != r["shard"]) <= least * 1.01 + 20 * 150
+
+
+def _auc(scores, y):
+    order = np.argsort(np.argsort(scores, kind="stable"), kind="stable") + 1
+    n = y.sum()
+    return (order[y == 1].sum() - n * (n + 1) / 2) / (n * (len(y) - n))
+
+
+def test_toxicity_of_rows_held_out(spark, monkeypatch):
+    """Quality on rows that training never saw, and what training adds to the start from log-odds."""
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+
+    def held_out():
+        rows = toxicity.score(docs, labels).filter("held_out").join(labels.select("doc_id", "toxic"), "doc_id").filter("toxic IS NOT NULL").collect()
+        return np.array([r["score"] for r in rows]), np.array([r["toxic"] for r in rows]), np.array([r["predicted"] for r in rows])
+
+    score, toxic, predicted = held_out()
+    hit = ((predicted == 1) & (toxic == 1)).sum()
+    trained = _auc(score, toxic)
+    assert len(toxic) > 900 and trained >= 0.95 and 2 * hit / (predicted.sum() + toxic.sum()) >= 0.88
+    monkeypatch.setattr(toxicity.Model, "train", toxicity.Model._start)
+    score, toxic, _ = held_out()
+    assert _auc(score, toxic) < trained - 0.01
+
+
+def test_repeated_labelled_rows_are_learned_once(spark):
+    rows = [(i, "vile awful words" if i % 2 else "kind words here", "en") for i in range(80)]
+    labels = spark.createDataFrame([(i, 1, i % 2) for i in range(80)], "doc_id long, quality int, toxic int")
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    more = docs.unionAll(spark.createDataFrame([(1, "vile awful words", "en")] * 50, docs.schema))
+    assert toxicity.fit(docs, labels).score([b"vile awful words"])[0] == toxicity.fit(more, labels).score([b"vile awful words"])[0]
+
+
 def test_multi_index_recall(spark):
     got = collections.defaultdict(list)
     for r in multi_index.op5_multi_index(spark, "/root/testdata/sf0.1").orderBy("query_id", "rank").collect():
