@@ -334,7 +334,7 @@ def _next_free(pending: DataFrame, taken: DataFrame, key: str) -> DataFrame:
         used, out = set(used["surrogate"]), []
         for _, entity, kind, attempt in sorted((_space(_lettered(_varying(k, e)[0])), e, k, a) for k, e, a in zip(rows["kind"], rows["entity"], rows["attempt"], strict=True)):
             end = _lap(kind, entity, attempt)
-            attempt = next((a for a in range(attempt, end) if surrogate(key, kind, entity, a) not in used), end)
+            attempt = next((a for a in range(attempt, end) if (new := surrogate(key, kind, entity, a)) not in used and new != entity), end)
             used.add(surrogate(key, kind, entity, attempt))
             out.append((kind, entity, attempt))
         return pd.DataFrame(out, columns=["kind", "entity", "attempt"])
@@ -345,19 +345,20 @@ def _next_free(pending: DataFrame, taken: DataFrame, key: str) -> DataFrame:
 
 
 def assign(found: DataFrame, key: str) -> DataFrame:
-    """(kind, entity, attempt, surrogate): no two entities of a kind share a surrogate, and no surrogate is an original of its kind.
+    """(kind, entity, attempt, surrogate): no two entities of a kind share a surrogate, and no surrogate is an original of its kind (mail addresses, whose domains are replaced by themselves: not its own).
 
     It ends for any number of entities: names grow with the attempt, mails, domains, secrets and national ids take the next free value after DRAWS attempts, all others have 10^9 values and more.
     """
     found = written(found, "entities", few=True)
-    originals = found.select("kind", F.col("entity").alias("surrogate"))
+    # mail addresses change their domain too, so only an address' own local part is none for it
+    originals = found.filter("kind <> 'mail'").select("kind", F.col("entity").alias("surrogate"))
     pending, settled, attempts = found.withColumn("attempt", F.lit(0)), None, 0
     while True:
         counted = F.col("kind").isin("mail", "domain", "secret", "national")
         if attempts >= DRAWS and pending.filter(counted).first() is not None:
             pending = written(_next_free(pending.filter(counted), originals.unionByName(settled.select("kind", "surrogate")), key).unionByName(pending.filter(~counted)), "next", few=True)
         draws = written(drawn(pending, key), "draws", few=True)
-        free = draws.join(originals, ["kind", "surrogate"], "left_anti")
+        free = draws.filter("surrogate <> entity").join(originals, ["kind", "surrogate"], "left_anti")
         if settled is not None:
             free = free.join(settled.select("kind", "surrogate"), ["kind", "surrogate"], "left_anti")
         won = free.groupBy("kind", "surrogate").agg(F.min("entity").alias("entity"), F.min_by("attempt", "entity").alias("attempt")).select("kind", "entity", "attempt", "surrogate")

@@ -18,7 +18,7 @@ def test_corpus(spark, most):
     out = {r["doc_id"]: r["text"] for r in surrogates.pseudonymise(docs, "k", max_broadcast=most).collect()}
     given = {(r["kind"], r["entity"]): r["surrogate"] for r in surrogates.assign(surrogates.distinct_entities(docs), "k").collect()}
     assert len({(k, s) for (k, _), s in given.items()}) == len(given) > 2 * 676
-    assert not {(k, s) for (k, _), s in given.items()} & set(given)
+    assert not {(k, s) for (k, _), s in given.items() if k != "mail"} & set(given) and not [e for (_, e), s in given.items() if e == s]
     assert len({s for (k, _), s in given.items() if k == "domain" and s.endswith(".io")}) == 676
     for d, text in texts.items():
         parts, at = [], 0
