@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import math
 
-from .oracles import _COLUMNS, _ENUM, _HASH, _NATIVE, _NUMBERS, _PAIRS, _Q, _TUPLES, _W, _ZERO, GRAMS, SIZES, _cands, _components, _jaccard, _scores, _signature
+from .oracles import _COLUMNS, _ENUM, _HASH, _NATIVE, _NUMBERS, _PAIRS, _Q, _TUPLES, _W, _ZERO, GRAMS, SIZES, _cands, _components, _jaccard, _scores, _signature, _wsum
 
 
 def _at(theta: float, extra: str = "") -> str:
@@ -93,6 +93,17 @@ def _aggregates() -> str:
     return f"WITH {_TUPLES['supplier']}, {_cands(SIZES)}, {_NUMBERS['acctbal']}, j AS (SELECT DISTINCT t.s AS s, q FROM t JOIN ch USING (s)), e AS (SELECT min(q) AS low, max(q) AS high, sum(q) AS every FROM j), r AS (SELECT c, q, every, {x} AS x FROM cand JOIN j USING (s), e) {rows}"
 
 
+def _top_all() -> str:
+    """The best of the sets of the one to four largest of all suppliers."""
+    return f"""WITH {_TUPLES['supplier']}, {_NUMBERS['acctbal']}, src AS (SELECT s, count(*) AS n FROM t GROUP BY s), top AS (SELECT s, n, row_number() OVER (ORDER BY n DESC, s) AS p FROM src),
+e AS (SELECT min(q) AS low, max(q) AS high FROM src JOIN ch USING (s)), mem AS (SELECT m AS c, s, n, q FROM top JOIN ch USING (s), range(1, 5) AS r(m) WHERE p <= m),
+un AS (SELECT c, count(DISTINCT k) AS u FROM mem JOIN t USING (s) GROUP BY c), al AS (SELECT sum(n) AS total FROM src), au AS (SELECT count(DISTINCT k) AS u FROM t),
+sc AS (SELECT mem.c AS c, sum(n) / CAST(max(al.total) AS DOUBLE) AS card, max(un.u) / CAST(max(au.u) AS DOUBLE) AS coverage,
+  CASE WHEN count(*) = 1 THEN 1.0 ELSE greatest(0.0, least(1.0, (count(*) - sum(n) / CAST(max(un.u) AS DOUBLE)) / (count(*) - 1))) END AS redundancy,
+  sum((q - low) * n) / (sum(n) * max(high - low)) AS acctbal, string_agg(s, ',' ORDER BY CAST(s AS BIGINT)) AS sources FROM mem JOIN un ON mem.c = un.c, al, au, e GROUP BY mem.c)
+SELECT sources, round({_Q}, 6) AS q FROM sc ORDER BY round({_Q}, 6) DESC, sources LIMIT 1"""
+
+
 # Signatures ------------------------------------------------------------------------------------------------------------------
 
 
@@ -119,6 +130,34 @@ def _sketches() -> str:
     return f"WITH {_TUPLES['supplier']}, {_cands(SIZES)} SELECT c AS cand_id, count(DISTINCT k) AS n, true AS within FROM cand JOIN t USING (s) GROUP BY c"
 
 
+_DRAWN = """src0 AS (SELECT DISTINCT s FROM t), n0 AS (SELECT count(*) AS n FROM src0),
+sz AS (SELECT k * CAST(pow(10, e) AS BIGINT) AS size, d FROM (VALUES (1), (2), (5)) a(k), range(0, 12) b(e), range(0, 3) c(d), n0 WHERE k * pow(10, e) < n UNION ALL SELECT n, 0 FROM n0),
+numbered AS (SELECT row_number() OVER (ORDER BY size, d) - 1 AS c, size FROM sz),
+cand AS (SELECT c, s FROM (SELECT c, size, s, row_number() OVER (PARTITION BY c ORDER BY md5(CAST(c AS VARCHAR) || ':' || s), s) AS p FROM numbered, src0) WHERE p <= size)"""
+
+
+def _scores_all(kind: str, prefix: str = "") -> str:
+    return _scores(kind, prefix).replace(_cands(SIZES, prefix), _DRAWN)
+
+
+def _wsum_all() -> str:
+    parts = {name: _wsum(name, x).replace(_cands(SIZES), _DRAWN) for name, x in (("acctbal", "q - low"), ("delay", "high - q"))}
+    return f"SELECT a.cand_id AS cand_id, a.value AS acctbal, b.value AS delay FROM ({parts['acctbal']}) a JOIN ({parts['delay']}) b ON a.cand_id = b.cand_id"
+
+
+def _errors(kind: str, corrections: dict[str, str], labelled: bool = False) -> str:
+    """Worst error over drawn sets, 4,096 bitmaps; corrections: name -> estimate from r and used."""
+    every = " UNION ALL ".join(f"SELECT '{name}' AS correction, abs({value} - n) / n AS error FROM r JOIN ex USING (c)" for name, value in corrections.items())
+    head = "correction, " if labelled else ""
+    return f"""WITH {_TUPLES[kind]}, {_DRAWN}, {_signature(4096)}, u AS (SELECT c, bucket, bit_or(bits) AS bits FROM cand JOIN sig USING (s) GROUP BY c, bucket),
+r AS (SELECT c, CAST(sum({_ZERO}) AS DOUBLE) AS r, count(*) AS used FROM u GROUP BY c), ex AS (SELECT c, count(DISTINCT k) AS n FROM cand JOIN t USING (s) GROUP BY c), e AS ({every})
+SELECT {head}count(*) AS n, round(max(error), 6) AS worst, max(error) <= 0.07 AS within FROM e{' GROUP BY correction' if labelled else ''}"""
+
+
+_RAW = f"{4096 / 0.77351!r} * pow(2.0, r / 4096.0)"
+_LESS = f"{4096 / 0.77351!r} * (pow(2.0, r / 4096.0) - pow(2.0, -1.75 * r / 4096.0))"
+
+
 # Workload --------------------------------------------------------------------------------------------------------------------
 
 _EXPONENT = math.log(100) / math.log(700)
@@ -182,6 +221,15 @@ SQL = {
     "pcsa_hosts": _by_source("host"),
     "approx_distinct_hll": _sketches(),
     "approx_distinct_theta": _sketches(),
+    "data_qefs_all_suppliers": _scores_all("supplier"),
+    "data_qefs_all_users": _scores_all("user"),
+    "data_qefs_all_document_sources": _scores_all("document", "src"),
+    "wsum_all_suppliers": _wsum_all(),
+    "pcsa_error_all_suppliers": _errors("supplier", {"none": _RAW, "bias": _LESS, "hybrid": _hybrid(4096)}, True),
+    "pcsa_error_all_users": _errors("user", {"hybrid": _hybrid(4096)}),
+    "pcsa_error_all_documents": _errors("document", {"hybrid": _hybrid(4096)}),
+    "pcsa_error_all_hosts": _errors("host", {"hybrid": _hybrid(4096)}),
+    "top_cardinality_all_suppliers": _top_all(),
     "tuple_sample": f"WITH {_TUPLES['supplier']} SELECT s AS source_id, count(*) AS n_sampled, count(*) * 10 AS n_estimate FROM t WHERE {_HASH.format(chr(39) + 'sample:' + chr(39) + ' || k')} % 10 = 0 GROUP BY s",
     "zipf_cardinalities": f"WITH {_drawn(700)} SELECT s AS source_id, CAST(drawn AS INTEGER) AS drawn FROM src",
     "general_specialty_draw": f"WITH {_drawn(40)} SELECT i % 2 = 1 AS specialty_source, CAST(sum(CASE WHEN k < half THEN 1 ELSE 0 END) AS BIGINT) AS n_general, CAST(sum(CASE WHEN k >= half THEN 1 ELSE 0 END) AS BIGINT) AS n_specialty FROM t GROUP BY 1",

@@ -447,7 +447,7 @@ def _drawn_sets(spark, sources, draws=3):
     sizes = [k * 10**e for e in range(len(str(n))) for k in (1, 2, 5) if k * 10**e < n]
     sets = [(i, k) for i, k in enumerate([k for k in sizes for _ in range(draws)] + [n])]
     wanted = F.broadcast(spark.createDataFrame(sets, "cand_id long, size long"))
-    place = F.row_number().over(W.partitionBy("cand_id").orderBy(F.xxhash64("cand_id", "source_id"), "source_id"))
+    place = F.row_number().over(W.partitionBy("cand_id").orderBy(F.md5(F.concat_ws(":", "cand_id", "source_id").cast("binary")), "source_id"))
     return sources.select("source_id").crossJoin(wanted).withColumn("place", place).filter("place <= size").select("cand_id", "source_id")
 
 
