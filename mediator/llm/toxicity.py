@@ -8,7 +8,7 @@ shrunken log-odds of its bucket in the training rows, the others near zero, so w
 fit() reads at most max_rows labelled rows (the lowest hashes of doc_id), and no language, source or id enters a score.
 A fifth of them calibrates: a scale and shift of the logit, then for each language the threshold of best F1, nearest to
 0.3 among equals; languages with fewer than 20 such rows keep 0.3. Null labels are left out; for a label given
-more than once the largest counts. Of rows that repeat a labelled id one is learned from, by the hash of its text; all are scored. Rows without an id have no label and are scored.
+more than once the largest counts. Of rows that repeat a labelled id one is learned from, that of the least words' hashes; all are scored. Rows without an id have no label and are scored.
 With no labelled rows every score is that of the prior. Null and empty texts score by the bias alone. An empty table gives no rows. score()
 ignores extra columns; keep_clean() keeps them.
 """
@@ -169,22 +169,30 @@ def in_held_out():
     return F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(4)) == 2
 
 
+TOKENS = pa.schema([("doc_id", pa.int64()), ("a", pa.binary()), ("b", pa.binary()), ("lang", pa.string()), ("toxic", pa.int32())])
+
+
 def fit(docs: DataFrame, labels: DataFrame, max_rows: int = 6000, seed: int = 4) -> Model:
-    """Trained on labelled rows that are not held out."""
+    """Trained on labelled rows that are not held out; a task sends each of at most max_rows ids once, however often rows repeat it."""
     known = labels.filter(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull()).filter(~in_held_out()).groupBy(F.col("doc_id").alias("label_id")).agg(F.max("toxic").alias("toxic"))
     sample = known.orderBy(F.xxhash64("label_id"), "label_id").limit(max_rows)
     rows = docs.select("doc_id", "text", "lang").join(F.broadcast(sample), F.col("doc_id") == F.col("label_id")).select("doc_id", "text", "lang", "toxic")
-    one = F.min_by(F.struct("text", "lang", "toxic"), F.struct(F.xxhash64("text"), F.col("lang").isNull(), "lang"))  # of rows that repeat an id, so that max_rows holds
-    rows = rows.groupBy("doc_id").agg(one.alias("row")).select("doc_id", "row.*")
 
     def tokenised(batches):
+        mine: dict[int, tuple] = {}  # of rows that repeat an id the one with the least tokens
         for batch in chunks(batches, 1, 1_000_000):
             a, b, start = tokens(as_bytes(batch.column(1)))
             cut = [*start.tolist(), len(a)]
-            packed = [[x[s:e].tobytes() for s, e in zip(cut[:-1], cut[1:], strict=True)] for x in (a, b)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(packed[0], pa.binary()), pa.array(packed[1], pa.binary()), batch.column(2), batch.column(3).cast(pa.int32())], names=["doc_id", "a", "b", "lang", "toxic"])
-
-    found = sorted(rows.mapInArrow(tokenised, "doc_id long, a binary, b binary, lang string, toxic int").collect(), key=lambda r: (r["doc_id"], r["a"]))
+            others = zip(*(batch.column(i).to_pylist() for i in (0, 2, 3)), strict=True)
+            for s, e, (doc_id, lang, toxic) in zip(cut[:-1], cut[1:], others, strict=True):
+                row = (a[s:e].tobytes(), b[s:e].tobytes(), lang or "", toxic, lang)
+                if doc_id not in mine or row[:3] < mine[doc_id][:3]:
+                    mine[doc_id] = row
+        for doc_id, (a, b, _, toxic, lang) in mine.items():
+            yield pa.RecordBatch.from_pydict({"doc_id": [doc_id], "a": [a], "b": [b], "lang": [lang], "toxic": [toxic]}, TOKENS)
+
+    sent = sorted(rows.mapInArrow(tokenised, "doc_id long, a binary, b binary, lang string, toxic int").collect(), key=lambda r: (r["doc_id"], r["a"], r["b"], r["lang"] or ""), reverse=True)
+    found = sorted({r["doc_id"]: r for r in sent}.values(), key=lambda r: r["doc_id"])
     model = Model(seed)
     if not found:
         return model
