@@ -26,8 +26,9 @@ def test_all_suppliers_are_candidates(spark):
 
 
 def test_sets_are_drawn_from_all(spark):
-    sources = queries._all_suppliers(spark, SF).sources
+    sources = queries._all_suppliers(spark, SF.replace("sf0.001", "sf0.01")).sources
     rows = queries._drawn_sets(spark, sources).collect()
-    sizes = [len({r["source_id"] for r in rows if r["cand_id"] == k}) for k in range(10)]
-    assert sizes == [1, 1, 1, 2, 2, 2, 5, 5, 5, 10] and len(rows) == sum(sizes)
-    assert len({frozenset(r["source_id"] for r in rows if r["cand_id"] == k) for k in range(6, 9)}) == 3
+    sets = [frozenset(r["source_id"] for r in rows if r["cand_id"] == k) for k in range(19)]
+    assert [len(s) for s in sets] == [n for n in (1, 2, 5, 10, 20, 50) for _ in range(3)] + [100] and len(rows) == sum(map(len, sets))
+    assert len(set(sets)) == 19  # the draws of one size differ
+    assert len(frozenset().union(*sets[:18])) > 80
