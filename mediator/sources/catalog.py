@@ -51,6 +51,11 @@ def attributes_frame(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame([(i, *r) for i, r in enumerate(rows)], ATTRIBUTES)
 
 
+def hashed_id(*columns: str) -> Column:
+    """An id without an order over all rows, for sources whose number grows with the data: 62 bits, so ten million attributes meet with a chance of one in 90,000."""
+    return F.xxhash64(*columns).bitwiseAND(F.lit((1 << 62) - 1))
+
+
 def cardinalities(tuples: DataFrame) -> DataFrame:
     return tuples.groupBy("source_id").agg(F.count_distinct("tuple_key").alias("cardinality"))
 
@@ -106,8 +111,7 @@ def user_universe(spark: SparkSession, sf_dir: str) -> Universe:
     events = table(spark, sf_dir, "events").select(F.col("user_id").cast("string").alias("source_id"), "event_type", "props", "value")
     tuples = events.select("source_id", F.concat_ws("|", "event_type", "props").alias("tuple_key")).distinct()
     kinds = events.select("source_id", F.col("event_type").alias("name")).unionAll(events.select("source_id", F.explode(F.json_object_keys("props")).alias("name"))).distinct()
-    order = W.partitionBy(F.lit(0)).orderBy(F.col("source_id").cast("long"), "name")
-    attributes = kinds.select((F.row_number().over(order) - 1).cast("long").alias("attr_id"), "source_id", F.lit(0).alias("pos"), "name", F.array("name").alias("members"), F.lit("string").alias("data_type"))
+    attributes = kinds.select(hashed_id("source_id", "name").alias("attr_id"), "source_id", F.lit(0).alias("pos"), "name", F.array("name").alias("members"), F.lit("string").alias("data_type"))
     return Universe(describe(tuples, "user", events.groupBy("source_id").agg(F.avg("value").alias("value"))), attributes, tuples)
 
 
@@ -115,8 +119,7 @@ def document_universe(spark: SparkSession, sf_dir: str) -> Universe:
     docs = table(spark, sf_dir, "documents").select("doc_id", "lang", F.col("source").alias("source_id"), F.md5("text").alias("tuple_key"))
     quality = docs.join(table(spark, sf_dir, "labels").select("doc_id", "quality"), "doc_id").groupBy("source_id").agg(F.avg("quality").alias("quality"))
     langs = docs.select("source_id", F.col("lang").alias("name")).distinct()
-    order = W.partitionBy(F.lit(0)).orderBy("source_id", "name")
-    attributes = langs.select((F.row_number().over(order) - 1).cast("long").alias("attr_id"), "source_id", F.lit(0).alias("pos"), "name", F.array("name").alias("members"), F.lit("string").alias("data_type"))
+    attributes = langs.select(hashed_id("source_id", "name").alias("attr_id"), "source_id", F.lit(0).alias("pos"), "name", F.array("name").alias("members"), F.lit("string").alias("data_type"))
     tuples = docs.select("source_id", "tuple_key").distinct()
     return Universe(describe(tuples, "corpus", quality), attributes, tuples)
 
@@ -125,8 +128,7 @@ def host_universe(spark: SparkSession, sf_dir: str) -> Universe:
     """Hosts as sources: page paths as tuples, field names of forms and tags as attributes."""
     pages = table(spark, sf_dir, "pages").select(F.regexp_extract("url", r"^https?://([^/?#]+)", 1).alias("source_id"), F.regexp_extract("url", r"^https?://[^/?#]+([^?#]*)", 1).alias("tuple_key"), "html")
     fields = pages.select("source_id", F.explode(F.array_distinct(F.regexp_extract_all("html", F.lit(r"(?:name=\"([\w-]+)\"|<([a-z][a-z0-9]*))"), 2))).alias("name")).filter("name <> ''").distinct()
-    order = W.partitionBy(F.lit(0)).orderBy("source_id", "name")
-    attributes = fields.select((F.row_number().over(order) - 1).cast("long").alias("attr_id"), "source_id", F.lit(0).alias("pos"), "name", F.array("name").alias("members"), F.lit("string").alias("data_type"))
+    attributes = fields.select(hashed_id("source_id", "name").alias("attr_id"), "source_id", F.lit(0).alias("pos"), "name", F.array("name").alias("members"), F.lit("string").alias("data_type"))
     tuples = pages.select("source_id", "tuple_key").distinct()
     return Universe(describe(tuples, "host", pages.groupBy("source_id").agg(F.count(F.lit(1)).alias("pages"))), attributes, tuples)
 
