@@ -99,7 +99,7 @@ class RunStore:
             with _sorted_buckets(self.spark):
                 new = Run(self.fresh(own.rows()), 0)
                 known = own.rows().join(new.rows().hint("merge"), ["a", "b"], "left_anti")
-                self.again.append(written(known, "again"))
+                self.again.append(written(known, "again", few=True))
             own.discard()
         self._put(new, 0)
 

@@ -97,7 +97,8 @@ class Pieces:
 
 
 class Codec:
-    KEPT = 500_000
+    #: Spans in each of two generations, and pairs of pieces, that a worker remembers: some 100 MB in all.
+    KEPT, PAIRS = 200_000, 500_000
 
     def __init__(self, model: bytes):
         self.pieces = Pieces(model)
@@ -127,7 +128,7 @@ class Codec:
         return parts
 
     def follows(self, a: int, b: int) -> bool:
-        if len(self.pairs) >= 1_000_000:
+        if len(self.pairs) >= self.PAIRS:
             self.pairs.clear()
         x, y = self.pieces.text[a], self.pieces.text[b]
         known = self.pairs[a << self.bits | b] = self.merged(x + y) == [x, y]
