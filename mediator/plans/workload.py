@@ -41,6 +41,8 @@ NOISE_FIRST = "amber brisk copper diesel eastern frozen gravel humid iron junipe
 NOISE_SECOND = "axle barn cactus ditch engine ferry garlic hinge igloo jar kiln ladle mower noodle onion pump quilt radish shovel tractor valve wagon yarn zipper acorn bucket clutch drizzle fern gutter".split()
 SIGNATURE_BITMAPS = 4096
 SOURCES = 700
+#: Tasks that draw tuples.
+DRAWERS = 64
 
 
 def _noise(rng):
@@ -91,13 +93,19 @@ def drawn_sources(spark: SparkSession, n: int, scale: float, low: int = 10_000,
 
 
 def drawn_tuples(sources: DataFrame, pool: int, special: float = 0.1) -> DataFrame:
-    """Distinct (source_id, tuple_key): sources with an even number draw from the General half of the pool, odd ones a share from the Specialty half."""
+    """Distinct (source_id, tuple_key): sources with an even number draw from the General half of the pool, odd ones a share from the Specialty half.
+
+    All draws of a source are in one task, so neither the distinct ones nor what is counted of them for each source needs a shuffle."""
     half = pool // 2
-    draws = sources.select("source_id", "number", F.explode(F.sequence(F.lit(1), F.col("drawn"))).alias("i"))
+    draws = sources.repartition(DRAWERS, "source_id").select("source_id", "number", F.explode(F.sequence(F.lit(1), F.col("drawn"))).alias("i"))
     h = synopsis.hash60(F.concat_ws(":", "source_id", "i"))
     rare = (F.col("number") % 2 == 1) & (F.shiftright(h, 40) % 1000 < int(special * 1000))
     key = (h.bitwiseAND(F.lit((1 << 40) - 1)) % half) + F.when(rare, F.lit(half)).otherwise(0)
-    return draws.select("source_id", key.cast("string").alias("tuple_key")).distinct()
+    return draws.select("source_id", key.alias("tuple_key")).distinct().withColumn("tuple_key", F.col("tuple_key").cast("string"))
+
+
+def _described(frame: DataFrame, counts: DataFrame) -> DataFrame:
+    return frame.join(counts, "source_id").select("source_id", F.lit("synthetic").alias("kind"), "cardinality", F.lit(True).alias("cooperative"), F.create_map(F.lit("mttf"), F.col("mttf")).alias("characteristics"))
 
 
 def universe(spark: SparkSession, n: int = 200, scale: float = 0.01, seed: int = 1) -> Universe:
@@ -107,16 +115,16 @@ def universe(spark: SparkSession, n: int = 200, scale: float = 0.01, seed: int =
     paired = [(r, g) for r, g in zip(rows, gold, strict=True) if r[0] in keep]
     frame = drawn_sources(spark, n, scale)
     tuples = drawn_tuples(frame, int(4_000_000 * scale))
-    counts = tuples.groupBy("source_id").agg(F.count(F.lit(1)).alias("cardinality"))
-    sources = frame.join(counts, "source_id").select("source_id", F.lit("synthetic").alias("kind"), "cardinality", F.lit(True).alias("cooperative"), F.create_map(F.lit("mttf"), F.col("mttf")).alias("characteristics"))
+    sources = _described(frame, tuples.groupBy("source_id").agg(F.count(F.lit(1)).alias("cardinality")))
     attributes = attributes_frame(spark, [r for r, _ in paired])
-    return Universe(sources, attributes, tuples, {"gold": {i: g for i, (_, g) in enumerate(paired)}, "clean": [s for s, c in zip(ids, clean, strict=False) if c]})
+    return Universe(sources, attributes, tuples, {"frame": frame, "gold": {i: g for i, (_, g) in enumerate(paired)}, "clean": [s for s, c in zip(ids, clean, strict=False) if c]})
 
 
 def stored(u: Universe, b: int = SIGNATURE_BITMAPS) -> Universe:
-    """The universe with its numbers and signatures in the shared folder: tuples are read once, whatever is solved afterwards."""
-    signatures = written(synopsis.build(u.tuples, b, portable=False), "signatures")
-    return Universe(written(u.sources, "sources"), u.attributes, u.tuples, u.extra | {"signatures": signatures})
+    """The universe with its numbers and signatures in the shared folder: tuples are drawn once, for both, whatever is solved afterwards."""
+    built = written(synopsis.build(u.tuples, b, portable=False, counted=True), "signatures")
+    sources = _described(u.extra["frame"], built.groupBy("source_id").agg(F.sum("n").alias("cardinality")))
+    return Universe(written(sources, "sources"), u.attributes, u.tuples, u.extra | {"signatures": built.drop("n")})
 
 
 def first(u: Universe, n: int) -> Universe:
