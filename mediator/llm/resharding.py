@@ -1,8 +1,9 @@
 """Minimum-cost-flow resharding.
 
 From the bytes in old shards and the capacities of new ones, a flow problem of that size is solved for the transfers
-that move the fewest bytes. Equal texts in one old shard form a group that moves as one; a group above a thousandth of
-a shard, in bytes or rows, is dealt into several. Units of more than a thousandth of a shard are placed one by one
+that move the fewest bytes, over all rows. Its flows are then filled with units, large ones first; what rounding to whole
+large units leaves is solved as a flow problem once more, for the small ones. Equal texts in one old shard form a group that moves as one; a group above a thousandth of
+a shard, in bytes or rows, is dealt into several. Units of more than a thousandth of a shard are put into flows one by one
 (at most a thousand for each shard, so the driver holds a bounded list), the others by cuts of their running
 total of bytes. Rows without an id are placed like others, repeated rows each get a slot of their own; an empty table gives
 no rows. Null text: size 1, checksum of the empty text. Extra columns are ignored by assign() and kept by rewrite(), which sets shard and slot anew.
@@ -79,18 +80,29 @@ def min_cost_flow(supply: list[int], room: list[int], cost) -> dict[tuple[int, i
     return flows
 
 
-def place_large(large: list[tuple[int, int]], shards: int, total: int) -> tuple[list[int], list[int]]:
-    """Each large (old, bytes), largest first, to its own shard if it fits there, else to the emptiest; then the room left.
+def place_large(large: list[tuple[int, int]], flows: dict[tuple[int, int], int], room: list[int]) -> tuple[list[int], list[int]]:
+    """Each large (old, bytes), largest first, into the flow that takes it, its own shard's or else the widest; where none takes it
+    whole, to its own shard if it fits there, else to the emptiest, and its bytes leave the widest flows. Then the room left.
 
     Rooms add up to what is still to come, levelled if a single unit overfills its shard.
     """
-    level = -(-total // shards)
+    total, shards = sum(room), len(room)
     used, chosen = [0] * shards, [0] * len(large)
+    left: dict[int, dict[int, int]] = {}
+    for (i, j), amount in flows.items():
+        left.setdefault(i, {})[j] = amount
     for k in sorted(range(len(large)), key=lambda k: (-large[k][1], k)):
         old, size = large[k]
-        j = old if old < shards and used[old] + size <= level else min(range(shards), key=lambda j: (used[j], j))
+        own = left.setdefault(old, {})
+        widest = sorted(own, key=lambda j: (j != old, -own[j], j))
+        j = next((j for j in widest if own[j] >= size and used[j] + size <= room[j]), None)
+        if j is None:
+            j = old if old < shards and used[old] + size <= room[old] else min(range(shards), key=lambda j: (used[j], j))
         chosen[k] = j
         used[j] += size
+        for x in [j, *sorted(own, key=lambda x: (-own[x], x))]:
+            part = min(size, own.get(x, 0))
+            own[x], size = own.get(x, 0) - part, size - part
     rest = total - sum(used)
     low, high = 0, max(used, default=0) + total + 1
     while low < high:
@@ -119,11 +131,15 @@ def assign(rows: DataFrame, old_shards: int, shards: int, fine: int = 1000) -> D
     units = units_of.groupBy("old", "grp", "part").agg(F.sum("size").alias("bytes")).withColumn("bucket", F.pmod(F.xxhash64("grp", "part"), F.lit(buckets)))
     units = written(units, "unit-sizes", few=True)
     large = units.filter(F.col("bytes") > limit).select("old", "grp", "part", "bytes").orderBy("old", "grp", "part").collect()
-    chosen, room = place_large([(r["old"], r["bytes"]) for r in large], shards, total)
-    small = units.filter(F.col("bytes") <= limit)
-    sizes = {r["old"]: r["s"] for r in small.groupBy("old").agg(F.sum("bytes").alias("s")).collect()}
+    sizes = {r["old"]: r["s"] for r in units.groupBy("old").agg(F.sum("bytes").alias("s")).collect()}
     supply = [sizes.get(i, 0) for i in range(old_shards)]
-    flows = min_cost_flow(supply, room, lambda i, j: 0 if i == j else 1)
+    price = lambda i, j: 0 if i == j else 1
+    room = [total // shards + (j < total % shards) for j in range(shards)]
+    chosen, room = place_large([(r["old"], r["bytes"]) for r in large], min_cost_flow(supply, room, price), room)
+    small = units.filter(F.col("bytes") <= limit)
+    for r in large:
+        supply[r["old"]] -= r["bytes"]
+    flows = min_cost_flow(supply, room, price)
     cuts: list[list[int]] = []
     targets: list[list[int]] = []
     for i in range(old_shards):
